@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import mixing, sp_codec, token_io
+from . import langid, mixing, ngram_join, quality, sp_codec, token_io
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -45,3 +45,18 @@ def op5_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
 @_query()
 def op10_sentencepiece_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sp_codec.round_trip_digests(table(spark, sf_dir, "documents"), tokenizer_file("piece_bpe_32k.model"))
+
+
+@_query()
+def op2_quality_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+@_query()
+def op4_language_profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.identify(table(spark, sf_dir, "documents"))
+
+
+@_query()
+def op6_ngram_components(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.components(table(spark, sf_dir, "documents"))
