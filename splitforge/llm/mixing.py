@@ -23,7 +23,7 @@ from .common import WORD_PATTERN, materialise
 WEIGHTS = (5, 2, 1)
 MAX_EPOCHS = 3
 #: Documents of a key bucket on average; only one bucket a source is ordered by row.
-BUCKET_ROWS = 4096
+BUCKET_ROWS = 512
 
 
 def uniform(doc_id: Column) -> Column:
