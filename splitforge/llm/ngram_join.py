@@ -1,13 +1,14 @@
 """N-gram Jaccard join of documents with a prefix tree.
 
-A document's set holds its distinct shingles as 64-bit numbers whose top bits are a
-frequency class, so ascending order is a global order with the rare ones first.
+A document's set holds its distinct shingles as 64-bit numbers whose top bits say how often
+they occur, so ascending order is a global order: those of one set before shared ones.
 Two sets of Jaccard >= t share one of their first n - ceil(t n) + 1 numbers.
 
 1. One pass counts shingles in a sketch of fixed size (classes) and digests each set:
    equal sets become one.
-2. Numbers that two sets hold among their first ones are found by dealing numbers to
-   blocks; a bitmap of fixed size brings them back (false hits only add work).
+2. Which shingles two sets hold is looked up, for a fixed share of all shingles, by dealing them
+   to blocks; a bitmap of fixed size brings it back (false hits only add work). Most sets hold enough
+   shingles of their own to have no shared one among their first: they link with nothing.
 3. Sets that share a number meet in the block of that number's smallest holder. Large
    blocks are cut in parts that share a few members; each part's sets form a tree
    whose paths are shared beginnings, and a set walks it with the overlap so far,
@@ -35,6 +36,9 @@ from .components import connected_components
 #: Counters of the frequency sketch and bits of the bitmap: fixed sizes, whatever the data.
 SKETCH_LOG2, BITMAP_LOG2 = 18, 27
 SKETCH_BLOCK = 4096
+#: Share of all shingles whose sharing is looked up. A set's first n - ceil(t n) + 1 numbers lie among
+#: them unless it is short or largely shared; those of short sets are looked up as well.
+REGION = 0.32
 #: Sets of a part that one task compares at once.
 PART_SETS = 256
 #: Members that all parts of a block share.
@@ -116,11 +120,24 @@ def _frequency_classes(rows: DataFrame) -> np.ndarray:
     return np.where(excess <= 1, 0, np.clip(np.ceil(2 * np.log2(np.maximum(excess, 1))), 1, 63)).astype(np.uint64)
 
 
-def _ordered(grams: np.ndarray, before: np.ndarray, classes: np.ndarray) -> np.ndarray:
-    """The sets as ordered numbers: class above 58 bits of the shingle."""
-    keys = (classes[grams >> np.uint64(64 - SKETCH_LOG2)] << np.uint64(58)) | (mix64(grams) >> np.uint64(6))
+def _region(grams: np.ndarray) -> np.ndarray:
+    """Whether a shingle is among those whose sharing is looked up (a fixed share of all)."""
+    return mix64(grams + np.uint64(5)) < np.uint64(int(REGION * 2**64))
+
+
+def _ordered(grams: np.ndarray, before: np.ndarray, classes: np.ndarray, shared: Bits | None) -> tuple[np.ndarray, np.ndarray]:
+    """The sets as numbers in the global order: looked up and held by one set only; looked up
+    and held by several, the rarer classes first; the rest. ``shared`` None: all count as held by one."""
+    region = _region(grams)
+    rank = np.where(region, np.uint64(0), np.uint64(127))
+    if shared is not None:
+        held = np.flatnonzero(region)
+        held = held[shared.has(grams[held])]
+        rank[held] = np.uint64(1) + classes[grams[held] >> np.uint64(64 - SKETCH_LOG2)]
+    keys = (rank << np.uint64(57)) | (mix64(grams) >> np.uint64(7))
     owner = np.repeat(np.arange(len(before) - 1), np.diff(before))
-    return keys[np.lexsort((keys, owner))]
+    order = np.lexsort((keys, owner))
+    return keys[order], order
 
 
 def needed(n: np.ndarray | int, percent: int) -> np.ndarray | int:
@@ -247,36 +264,44 @@ def components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     profile = profile.where("block is null").select("doc_id", "d1", "d2", "n")
     total = profile.agg(F.sum("n")).first()[0] or 0
     blocks = 64
-    while blocks < total // (1 << 22):
+    while blocks < total // (1 << 23):
         blocks *= 2
     layout = Bits(blocks, BITMAP_LOG2)
     layout.bits = np.zeros(0, np.uint8)
 
-    def ordered(batch: pa.RecordBatch) -> Iterator[tuple]:
-        for row, end, data, offsets in text_chunks(batch):
-            grams, before = shingle_sets(data, offsets, size)
-            first, _ = _digests(grams, before)
-            n = np.diff(before)
-            keys = _ordered(grams, before, sent.value)
-            owner = np.repeat(np.arange(end - row), n)
-            place = np.arange(len(keys)) - before[owner]
-            early = place < (n - needed(n, percent) + 1)[owner]
-            yield row, first, n, before, keys, owner, early
-
-    def early_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            found = [(keys[early], (first >> np.uint64(32)).astype(np.uint32)[owner[early]]) for _, first, _, _, keys, owner, early in ordered(batch)]
-            if found:
-                yield key_rows(np.concatenate([k for k, _ in found]), np.concatenate([o for _, o in found]), layout)
+    def prefix(n: np.ndarray, owner: np.ndarray, before: np.ndarray) -> np.ndarray:
+        return np.arange(len(owner)) - before[owner] < (n - needed(n, percent) + 1)[owner]
 
-    hits = spark.sparkContext.broadcast(shared_keys_bitmap(docs.mapInArrow(early_keys, "block int, keys binary, owners binary"), blocks, BITMAP_LOG2))
+    def lookups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """All shingles of the region, and those after them that a short set's prefix needs."""
+        for batch in batches:
+            held: list[tuple[np.ndarray, np.ndarray]] = []
+            for _, _, data, offsets in text_chunks(batch):
+                grams, before = shingle_sets(data, offsets, size)
+                first, _ = _digests(grams, before)
+                n = np.diff(before)
+                owner = np.repeat(np.arange(len(n)), n)
+                keys, order = _ordered(grams, before, sent.value, None)
+                use = (keys < np.uint64(1 << 57)) | prefix(n, owner, before)
+                held.append((grams[order][use], (first >> np.uint64(32)).astype(np.uint32)[owner[use]]))
+            if held:
+                yield key_rows(np.concatenate([k for k, _ in held]), np.concatenate([o for _, o in held]), layout)
+
+    shared_bits = shared_keys_bitmap(docs.mapInArrow(lookups, "block int, keys binary, owners binary"), blocks, BITMAP_LOG2)
+    hits = spark.sparkContext.broadcast(shared_bits)  # 2**BITMAP_LOG2 bits
 
     def candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Sets with a shared shingle among their first ones."""
         for batch in batches:
             ids = batch.column(0)
-            for row, first, n, before, keys, owner, early in ordered(batch):
-                at = np.flatnonzero(early)
-                at = at[hits.value.has(keys[at])]
+            for row, _, data, offsets in text_chunks(batch):
+                grams, before = shingle_sets(data, offsets, size)
+                first, _ = _digests(grams, before)
+                n = np.diff(before)
+                owner = np.repeat(np.arange(len(n)), n)
+                keys, order = _ordered(grams, before, sent.value, hits.value)
+                at = np.flatnonzero(prefix(n, owner, before) & (keys >= np.uint64(1 << 57)))
+                at = at[(keys[at] < np.uint64(127 << 57)) | hits.value.has(grams[order[at]])]
                 shared = np.bincount(owner[at], minlength=len(n))
                 cut = np.cumsum(shared) - shared
                 use = np.flatnonzero(shared)
@@ -292,9 +317,11 @@ def components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     found = materialise(docs.mapInArrow(candidates, "doc_id long, d1 long, n long, shared array<long>, tokens binary").where("doc_id is not null"), "candidates")
     # One row for each distinct set: that of its smallest document.
     chosen = found.groupBy("d1", "n").agg(F.min("doc_id").alias("doc_id"))
-    keys = found.select("d1", F.explode("shared").alias("token")).distinct()
-    holders = keys.groupBy("token").agg(F.min("d1").alias("block"), F.max("d1").alias("most")).where("block < most")
-    members = keys.join(holders, "token").select("block", F.col("d1").alias("set_id")).distinct()
+    # Sets meet where they share a number and their sizes allow a link: sizes differ by one step at most.
+    step = F.floor(F.log(F.col("n").cast("double")) / float(np.log(100.0 / percent) + 1e-9))
+    keys = found.withColumn("step", F.explode(F.array(step, step + 1))).select("d1", "step", F.explode("shared").alias("token")).distinct()
+    holders = keys.groupBy("token", "step").agg(F.min("d1").alias("block"), F.max("d1").alias("most")).where("block < most")
+    members = keys.join(holders, ["token", "step"]).select("block", F.col("d1").alias("set_id")).distinct()
     members = materialise(members, "members")
     counts = members.groupBy("block").agg(F.count("*").alias("sets"))
     sets = found.join(chosen, ["d1", "n", "doc_id"], "left_semi").select(F.col("d1").alias("set_id"), "n", "tokens").dropDuplicates(["set_id"])
@@ -315,7 +342,6 @@ def components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     if not large.isEmpty():
         labelled = materialise(_component_labels(large, edges).join(sets.select("set_id", "n"), "set_id"), "labelled")
         most = labelled.groupBy("block", "label").agg(F.count("*").alias("rows")).groupBy("block").agg(F.max_by("label", F.struct("rows", "label")).alias("main"))
-        step = F.floor(F.log(F.col("n").cast("double")) / float(np.log(100.0 / percent) + 1e-9))
         labelled = labelled.join(most, "block").withColumn("step", step).withColumn("query", F.col("label") != F.col("main")).drop("main")
         steps = labelled.groupBy("block", "step").agg(F.count("*").alias("rows"))
         steps = steps.withColumn("parts", F.ceil(F.col("rows") / PART_SETS)).drop("rows")
