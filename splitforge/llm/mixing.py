@@ -32,12 +32,14 @@ def uniform(doc_id: Column) -> Column:
     return (F.conv(F.substring(F.md5(text.cast("binary")), 1, 13), 16, 10).cast("double") + 0.5) / float(1 << 52)
 
 
-def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: int = MAX_EPOCHS, keep: tuple[str, ...] = ()) -> DataFrame:
-    """doc_id, source, size, source_size, target, epochs, drawn, taken (words the mix takes) and ``keep``."""
-    size = F.coalesce(F.regexp_count("text", F.lit(WORD_PATTERN)), F.lit(0)).cast("long")
-    base = docs.select(
-        F.col("doc_id"), F.col("source").alias("source"), size.alias("size"), F.length("text").alias("chars"), *[F.col(c).alias(f"keep_{c}") for c in keep]
-    )
+def word_count(text: Column) -> Column:
+    """Size of a text: its words; 0 for null."""
+    return F.coalesce(F.regexp_count(text, F.lit(WORD_PATTERN)), F.lit(0)).cast("long")
+
+
+def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: int = MAX_EPOCHS) -> DataFrame:
+    """doc_id, source, size, source_size, target, epochs, drawn and taken (words the mix takes)."""
+    base = docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), F.length("text").alias("chars"))
     mean = (F.col("chars") - F.col("size") + 1) / F.greatest(F.col("size"), F.lit(1))
     quality = F.coalesce(F.greatest(F.lit(0.1), 1.0 / (1.0 + F.abs(mean - 5.0) / 5.0)), F.lit(0.1))
     base = materialise(base.withColumn("key", -F.log(uniform(F.col("doc_id"))) / quality).drop("chars"), "mix")
@@ -79,7 +81,7 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: int = M
     others = rows.where(~at_edge).withColumn("drawn", F.coalesce((F.col("size") > 0) & (F.col("bucket") < F.col("edge")), F.lit(False)))
     taken = F.col("size") * (F.col("epochs") + F.col("drawn").cast("long"))
     return inside.unionByName(others).select(
-        "doc_id", "source", "size", "source_size", "target", F.col("epochs").cast("int").alias("epochs"), "drawn", taken.cast("long").alias("taken"), *[F.col(f"keep_{c}").alias(c) for c in keep]
+        "doc_id", "source", "size", "source_size", "target", F.col("epochs").cast("int").alias("epochs"), "drawn", taken.cast("long").alias("taken")
     )
 
 

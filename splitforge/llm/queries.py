@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import ann, embed_dedup, langid, mixing, ngram_join, quality, sp_codec, substring_dedup, token_io
+from . import ann, embed_dedup, langid, mixing, ngram_join, quality, secret_scan, sp_codec, substring_dedup, token_io
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -76,3 +76,8 @@ def op3_curve_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
 @_query()
 def op7_binary_code_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embed_dedup.link(table(spark, sf_dir, "embeddings"))
+
+
+@_query()
+def op9_secret_findings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_scan.findings(table(spark, sf_dir, "documents"))

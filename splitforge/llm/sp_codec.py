@@ -30,6 +30,8 @@ _LATIN = "A-Za-zÀ-ÖØ-öø-ÿ"
 _PUNCTUATION = ".,!?;:|$%&*#\"()="
 #: Segments kept by a worker before its cache starts anew.
 CACHE_SEGMENTS = 400_000
+#: Documents whose ids are held at once.
+ROWS = 256
 
 
 class Table:
@@ -226,22 +228,28 @@ def decode_documents(docs: DataFrame, model_path: str, ids: str = "ids", text: s
     return docs.mapInArrow(run, schema)
 
 
-def round_trip_digests(docs: DataFrame, model_path: str, with_text: bool = False) -> DataFrame:
-    """Per document: doc_id, n_tokens, ids_sha256, decoded_sha256 of encoding and decoding it."""
+def round_trip_digests(docs: DataFrame, model_path: str, keep: tuple[str, ...] = (), with_ids: bool = False) -> DataFrame:
+    """Per document: doc_id, ``keep``, n_tokens, ids_sha256, decoded_sha256 of encoding and decoding it (and the ids)."""
+    rows = docs.select(docs["doc_id"].cast("long").alias("doc_id"), *keep, docs["text"].alias("__text"))
+    names = ["doc_id", *keep, "n_tokens", "ids_sha256", "decoded_sha256", *["ids"] * with_ids]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(model_path)
         for batch in batches:
-            sizes, first, second = [], [], []
-            for t in batch.column(1):
-                ids = own.encode(t.as_py())
-                sizes.append(len(ids))
-                first.append(hashlib.sha256(own.decimals.join(ids)[:-1]).hexdigest())
-                second.append(hashlib.sha256(own.decode_bytes(ids)).hexdigest())
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(sizes, pa.int64()), pa.array(first, pa.string()), pa.array(second, pa.string())],
-                names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"],
-            )
-
-    schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
-    return docs.select(docs["doc_id"].cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
+            texts = batch.column(len(keep) + 1)
+            for first in range(0, len(texts), ROWS):
+                found = [own.encode(t.as_py()) for t in texts[first : first + ROWS]]
+                out = [
+                    *[c[first : first + ROWS] for c in batch.columns[:-1]],
+                    pa.array(list(map(len, found)), pa.int64()),
+                    pa.array([hashlib.sha256(own.decimals.join(ids)[:-1]).hexdigest() for ids in found], pa.string()),
+                    pa.array([hashlib.sha256(own.decode_bytes(ids)).hexdigest() for ids in found], pa.string()),
+                ]
+                if with_ids:
+                    offsets = np.cumsum([0, *map(len, found)]).astype(np.int32)
+                    out.append(pa.ListArray.from_arrays(offsets, np.concatenate(found).astype(np.int32)))
+                yield pa.RecordBatch.from_arrays(out, names=names)
+
+    digests = [T.StructField("n_tokens", T.LongType()), T.StructField("ids_sha256", T.StringType()), T.StructField("decoded_sha256", T.StringType())]
+    schema = T.StructType([*rows.schema.fields[:-1], *digests, *[T.StructField("ids", T.ArrayType(T.IntegerType()))] * with_ids])
+    return rows.mapInArrow(run, schema)

@@ -25,6 +25,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -52,15 +53,15 @@ def _text_digest(words: np.ndarray, before: np.ndarray) -> np.ndarray:
     return mix64(total[before[1:]] - total[before[:-1]] + np.diff(before).astype(np.uint64))
 
 
-def _scan(batch: pa.RecordBatch, size: int) -> Iterator[tuple]:
+def _scan(batch: pa.RecordBatch, size: int, windows: bool = True) -> Iterator[tuple]:
     """Per run of rows: first row, end row, bytes, word spans, windows by document."""
     for row, end, data, offsets in text_chunks(batch):
         starts, ends, before = word_spans(data, offsets)
         words = word_hashes(data, starts, ends)
         owner = window_owner(before, size, len(words))
         digest = _text_digest(words, before)
-        anchors = _anchors(words, size) if len(owner) else np.zeros(0, np.uint64)
-        inside = np.flatnonzero(owner >= 0)
+        anchors = _anchors(words, size) if windows and len(owner) else np.zeros(0, np.uint64)
+        inside = np.flatnonzero(owner >= 0) if windows else np.zeros(0, np.int64)
         yield row, end, data, starts, ends, before, words, digest, inside, owner[inside], anchors[inside]
 
 
@@ -82,7 +83,22 @@ def deduplicate(docs: DataFrame, size: int = 13, with_text: bool = False) -> Dat
     """doc_id, n_words, n_removed, kept_sha256, factors (and the kept text) per row of ``docs`` (doc_id, text)."""
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    blocks = 64
+
+    def outline(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for row, end, _, _, _, before, _, digest, _, _, _ in _scan(batch, size, windows=False):
+                yield pa.RecordBatch.from_arrays(
+                    [batch.column(0)[row:end], pa.array(np.diff(before), pa.int64()), pa.array(digest.view(np.int64), pa.int64())], names=["doc_id", "n_words", "digest"]
+                )
+
+    found = materialise(docs.mapInArrow(outline, "doc_id long, n_words long, digest long"), "outline")
+    whole = found.where("doc_id is not null").groupBy("digest", "n_words").agg(F.min("doc_id").alias("least"))
+    # Later copies of a whole text, one row an id.
+    copies = found.join(whole, ["digest", "n_words"]).where("doc_id > least")
+    copies = materialise(copies.groupBy("doc_id").agg(F.min(F.struct("digest", "least")).alias("copy")), "copies")
+    total, blocks = found.agg(F.sum("n_words")).first()[0] or 0, 64
+    while blocks < total // (1 << 22):
+        blocks *= 2
     layout = Bits(blocks, BITMAP_LOG2)
     layout.bits = np.zeros(0, np.uint8)
 
@@ -99,66 +115,72 @@ def deduplicate(docs: DataFrame, size: int = 13, with_text: bool = False) -> Dat
 
     hits = spark.sparkContext.broadcast(shared_keys_bitmap(docs.mapInArrow(anchor_keys, "block int, keys binary, owners binary"), blocks, BITMAP_LOG2))
 
-    names = ["doc_id", "n_words", "sha", "digest", "text", "at", "keys"]
-
-    def candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = batch.column(1)
-            for row, end, data, starts, ends, before, words, digest, inside, owner, anchors in _scan(batch, size):
-                pick = hits.value.has(anchors)
+            valid, ids = np.asarray(batch.column(0).is_valid()), np.asarray(batch.column(0).fill_null(0))
+            least: dict[int, int] = {}  # of equal texts in a batch only the least id is a reference
+            parts = []
+            for row, end, _, _, _, before, words, digest, inside, owner, anchors in _scan(batch, size):
+                for text, doc, sound in zip(digest.tolist(), ids[row:end].tolist(), valid[row:end].tolist(), strict=True):
+                    if sound and least.get(text, doc) >= doc:
+                        least[text] = doc
+                pick = hits.value.has(anchors) & valid[row:end][owner]
                 where, of = inside[pick], owner[pick]
-                keys = window_hashes(words, size)[where] if len(where) else np.zeros(0, np.uint64)
-                bounds = np.searchsorted(of, np.arange(end - row + 1))
-                counts = np.diff(before)
-                raw = data.tobytes()
-                shas, kept, at, key = [], [], [], []
+                if len(where):
+                    parts.append((window_hashes(words, size)[where], ids[row + of], (where - before[of]).astype(np.int32), digest[of]))
+            if not parts:
+                continue
+            keys, docs_of, at, text = (np.concatenate(x) for x in zip(*parts, strict=True))
+            texts, which = np.unique(text, return_inverse=True)
+            own = np.array([least[x] for x in texts.tolist()], np.int64)[which] == docs_of
+            keys, docs_of, at = keys[own], docs_of[own], at[own]
+            if not len(keys):
+                continue
+            block = layout.block_of(keys)
+            order = np.argsort(block, kind="stable")
+            cut = np.flatnonzero(np.diff(block[order])) + 1
+            for piece in np.split(order, cut):
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array([block[piece[0]]], pa.int32()), *[pa.array([x[piece].tobytes()], pa.binary()) for x in (keys, docs_of, at)]], names=["block", "keys", "docs", "at"]
+                )
+
+    def references(key: tuple, group: pa.Table) -> pa.Table:
+        """Windows of one block that start in a smaller document, with their first place."""
+        keys, of, at = (np.frombuffer(b"".join(group.column(c).to_pylist()), t) for c, t in (("keys", np.uint64), ("docs", np.int64), ("at", np.int32)))
+        order = np.lexsort((at, of, keys))
+        keys, of, at = keys[order], of[order], at[order]
+        new = np.ones(len(keys), bool)
+        new[1:] = keys[1:] != keys[:-1]
+        first = np.flatnonzero(new)[np.cumsum(new) - 1]
+        later = of > of[first]
+        first = first[later]
+        return pa.table([pa.array(of[later], pa.int64()), pa.array(at[later], pa.int32()), pa.array(of[first], pa.int64()), pa.array(at[first], pa.int32())], names=["doc_id", "at", "of", "place"])
+
+    known = docs.mapInArrow(windows, "block int, keys binary, docs binary, at binary").groupBy("block").applyInArrow(references, "doc_id long, at int, of long, place int")
+    known = known.join(copies.select("doc_id"), "doc_id", "left_anti")
+    known = known.groupBy("doc_id").agg(F.collect_list(F.struct("at", "of", "place")).alias("known"))
+
+    # What is known of an id meets there first; its text comes compressed, and only if a window of it may be known.
+    def texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        squeeze = zstandard.ZstdCompressor(level=3)
+        for batch in batches:
+            for row, end, data, starts, ends, before, _, digest, _, owner, anchors in _scan(batch, size):
+                use = np.bincount(owner[hits.value.has(anchors)], minlength=end - row) > 0
+                column = batch.column(1)
+                column, raw = batch.column(1), data.tobytes()
+                kept, shas = [], []
                 for d in range(end - row):
                     s, e = before[d], before[d + 1]
                     joined = b" ".join([raw[a:b] for a, b in zip(starts[s:e].tolist(), ends[s:e].tolist(), strict=True)])
                     shas.append(hashlib.sha256(joined).hexdigest())
-                    i, j = bounds[d], bounds[d + 1]
-                    # A text with windows may be a copy, so it is kept until copies are known.
-                    kept.append(texts[row + d].as_py() if i < j or with_text else None)
-                    at.append((where[i:j] - s).astype(np.int32).tobytes() if i < j else None)
-                    key.append(keys[i:j].tobytes() if i < j else None)
+                    kept.append(squeeze.compress(column[row + d].as_py().encode()) if (use[d] or with_text) and column[row + d].is_valid else None)
                 yield pa.RecordBatch.from_arrays(
-                    [
-                        batch.column(0)[row:end], pa.array(counts, pa.int64()), pa.array(shas, pa.string()), pa.array(digest.view(np.int64), pa.int64()),
-                        pa.array(kept, pa.string()), pa.array(at, pa.binary()), pa.array(key, pa.binary()),
-                    ],
-                    names=names,
-                )
-
-    schema = "doc_id long, n_words long, sha string, digest long, text string, at binary, keys binary"
-    found = materialise(docs.mapInArrow(candidates, schema), "windows")
-    whole = found.where("doc_id is not null").groupBy("digest", "n_words").agg(F.min("doc_id").alias("least"))
-    # Later copies of a whole text, one row an id.
-    copies = found.select("doc_id", "digest", "n_words").join(whole, ["digest", "n_words"]).where("doc_id > least")
-    copies = copies.groupBy("doc_id").agg(F.min(F.struct("digest", "least")).alias("copy"))
-    owners = found.where("keys is not null and doc_id is not null").select("doc_id", "at", "keys")
-    owners = owners.join(copies.select("doc_id"), "doc_id", "left_anti")
-
-    def explode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            at = [np.frombuffer(x, np.int32) for x in batch.column(1).to_pylist()]
-            keys = [np.frombuffer(x, np.int64) for x in batch.column(2).to_pylist()]
-            ids = np.repeat(np.asarray(batch.column(0)), [len(x) for x in at])
-            for k in range(0, len(ids), 200_000):
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.concatenate(keys)[k : k + 200_000], pa.int64()), pa.array(ids[k : k + 200_000], pa.int64()), pa.array(np.concatenate(at)[k : k + 200_000], pa.int32())],
-                    names=["key", "doc_id", "at"],
+                    [batch.column(0)[row:end], pa.array(np.diff(before), pa.int64()), pa.array(shas, pa.string()), pa.array(digest.view(np.int64), pa.int64()), pa.array(kept, pa.binary())],
+                    names=["doc_id", "n_words", "sha", "digest", "text"],
                 )
 
-    windows = owners.mapInArrow(explode, "key long, doc_id long, at int")
-    # The reference index: the first place of each window held by two documents.
-    place = F.struct("doc_id", "at")
-    index = windows.groupBy("key").agg(F.min(place).alias("ref"), F.max("doc_id").alias("most")).where("ref.doc_id < most")
-    known = windows.join(index.select("key", "ref"), "key").where("doc_id > ref.doc_id")
-    known = known.groupBy("doc_id").agg(F.collect_list(F.struct("at", F.col("ref.doc_id").alias("of"), F.col("ref.at").alias("place"))).alias("known"))
-
-    # What is known of an id meets there first, so texts are shuffled once.
     extra = copies.join(known, "doc_id", "full")
-    rows = found.select("doc_id", "n_words", "sha", "digest", "text").join(extra, "doc_id", "left")
+    rows = docs.mapInArrow(texts, "doc_id long, n_words long, sha string, digest long, text binary").join(extra, "doc_id", "left")
     rows = rows.select("doc_id", "n_words", "sha", F.when(F.col("digest") == F.col("copy.digest"), F.col("copy.least")).alias("copy_of"), "text", "known")
     out_names = ["doc_id", "n_words", "n_removed", "kept_sha256", "factors", *["kept"] * with_text]
     nothing = hashlib.sha256(b"").hexdigest()
@@ -200,8 +222,8 @@ def deduplicate(docs: DataFrame, size: int = 13, with_text: bool = False) -> Dat
     return rows.mapInArrow(cut, schema + ", kept string" * with_text)
 
 
-def _kept_words(text: str | None, gone: np.ndarray) -> bytes:
-    data = np.frombuffer((text or "").encode(), np.uint8)
-    raw = data.tobytes()
+def _kept_words(text: bytes | None, gone: np.ndarray) -> bytes:
+    raw = zstandard.ZstdDecompressor().decompress(text) if text else b""
+    data = np.frombuffer(raw, np.uint8)
     starts, ends, _ = word_spans(data, np.array([0, len(data)]))
     return b" ".join([raw[s:e] for s, e, g in zip(starts.tolist(), ends.tolist(), gone.tolist(), strict=True) if not g])

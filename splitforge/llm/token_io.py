@@ -12,7 +12,8 @@ Null or empty text has the end id only; null ids sort first; repeated rows stay.
 from __future__ import annotations
 
 import zlib
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
+from itertools import filterfalse, islice
 
 import numpy as np
 import pyarrow as pa
@@ -26,7 +27,8 @@ from .common import drop_path, materialise, scratch_path
 #: Ids a block holds before the next document opens a new one.
 BLOCK_IDS = 1 << 18
 COUNT_BLOCK = 1024
-CACHE_CHUNKS = 400_000
+#: Text chunks a worker keeps; texts whose new chunks are encoded together.
+CACHE_CHUNKS, GROUP_TEXTS = 1_000_000, 64
 #: Fixed value: white space as the pre-tokenizer's pattern means it.
 _WHITE = "\\t-\\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
 _LATIN = "A-Za-z\\xc0-\\xd6\\xd8-\\xf6\\xf8-\\xff"
@@ -35,7 +37,14 @@ _STOPS = ".,!?;:|$%&*#\"()="
 _LENGTHS = (np.arange(256)[:, None] >> np.array([0, 2, 4, 6]) & 3) + 1  # control byte -> four sizes
 
 
-class ByteTokenizer(dict):
+def byte_letters() -> dict[int, str]:
+    """The visible letter that byte-level vocabularies write for each byte: itself where it is printable, else 256 and up."""
+    shown = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    hidden = [b for b in range(256) if b not in shown]
+    return {b: chr(b) if b in shown else chr(256 + hidden.index(b)) for b in range(256)}
+
+
+class ByteTokenizer:
     """A tokenizers file with a worker's cache of text chunks, cut at places where its pattern always cuts."""
 
     def __init__(self, path: str):
@@ -45,25 +54,55 @@ class ByteTokenizer(dict):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        super().__init__()
+        self.seen: dict[str, bytes] = {}
         self.library = Tokenizer.from_file(path)
         self.added = [t.content for t in self.library.get_added_tokens_decoder().values()]
         self.size = self.library.get_vocab_size(with_added_tokens=True)
+        self.kind = np.uint16 if self.size <= 1 << 16 else np.uint32
+        self.word = re.compile(f" ?[{_LATIN}]+")
+        self.merger = Tokenizer(self.library.model)
+        self.letters = byte_letters()
+        self.line_end = self.library.encode("\n", add_special_tokens=False).ids[-1]
         self.pattern = re.compile(f" ?[{_LATIN}]+(?=[{re.escape(_STOPS)} \\n])| ?[^{_WHITE}]+|[{_WHITE}]+(?![^{_WHITE}])|[{_WHITE}]")
 
-    def __missing__(self, chunk: str) -> bytes:
-        out = np.array(self.library.encode(chunk, add_special_tokens=False).ids, np.uint32).tobytes()
-        self[chunk] = out
-        return out
+    def _learn(self, chunks: set[str]) -> None:
+        """Encode new chunks. Plain words, which the pattern never cuts, go to the library's merge model in
+        one call, with a line end as a token of its own between them."""
+        words = [c for c in chunks if self.word.fullmatch(c)]
+        if words:
+            plain, other = [c for c in words if c.isascii()], [c for c in words if not c.isascii()]
+            words = plain + other
+            parts = [self.letters[10]] * (2 * len(words))
+            shown = "\n".join(plain).replace(" ", self.letters[32]).split("\n") if plain else []
+            parts[::2] = shown + [c.encode().decode("latin-1").translate(self.letters) for c in other]
+            found = self.merger.encode_batch_fast([parts], is_pretokenized=True, add_special_tokens=False)[0].ids
+            ids = np.array(found, self.kind)
+            ends = np.flatnonzero(ids == self.line_end)
+            if len(ends) == len(words):
+                raw, width = ids.tobytes(), ids.itemsize
+                start = 0
+                for chunk, end in zip(words, (ends * width).tolist(), strict=True):
+                    self.seen[chunk] = raw[start:end]
+                    start = end + width
+        for chunk in filterfalse(self.seen.__contains__, chunks):
+            self.seen[chunk] = np.array(self.library.encode(chunk, add_special_tokens=False).ids, self.kind).tobytes()
 
     def encode(self, text: str | None) -> np.ndarray:
-        if not text:
-            return np.zeros(0, np.uint32)
-        if any(a in text for a in self.added):
-            return np.array(self.library.encode(text, add_special_tokens=False).ids, np.uint32)
-        if len(self) > CACHE_CHUNKS:
-            self.clear()
-        return np.frombuffer(b"".join(map(self.__getitem__, self.pattern.findall(text))), np.uint32)
+        return next(self.encode_all([text]))
+
+    def encode_all(self, texts: Iterable[str | None]) -> Iterator[np.ndarray]:
+        """Ids of each text; chunks not seen yet go to the library many at a time."""
+        texts = iter(texts)
+        while group := list(islice(texts, GROUP_TEXTS)):
+            if len(self.seen) > CACHE_CHUNKS:
+                self.seen.clear()
+            cut = [None if t and any(a in t for a in self.added) else self.pattern.findall(t or "") for t in group]
+            self._learn({c for chunks in cut if chunks for c in filterfalse(self.seen.__contains__, chunks)})
+            for text, chunks in zip(group, cut, strict=True):
+                if chunks is None:  # an added token may take any place in the text
+                    yield np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind)
+                else:
+                    yield np.frombuffer(b"".join(map(self.seen.__getitem__, chunks)), self.kind)
 
 
 _TOKENIZERS: dict[str, ByteTokenizer] = {}
@@ -107,17 +146,23 @@ def _tokenize(docs: DataFrame, path: str, end_id: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, squeeze = tokenizer(path), zstandard.ZstdCompressor(level=1)
-        total = np.zeros(-(-own.size // COUNT_BLOCK) * COUNT_BLOCK, np.int64)
-        end = np.array([end_id], np.uint32)
-        kind = np.uint16 if own.size <= 1 << 16 else np.uint32
+        total = np.zeros(-(-max(own.size, end_id + 1) // COUNT_BLOCK) * COUNT_BLOCK, np.int64)
+        kind = np.uint16 if max(own.size, end_id + 1) <= 1 << 16 else np.uint32
+        end = np.array([end_id], kind)
         names = ["doc_id", "n", "ids", "block", "counts"]
         for batch in batches:
-            sizes, blobs = [], []
-            for t in batch.column(1):
-                ids = np.concatenate([own.encode(t.as_py()), end])
-                total += np.bincount(ids, minlength=len(total))
+            sizes, blobs, held, waiting = [], [], [], 0
+            for found in own.encode_all(t.as_py() for t in batch.column(1)):
+                ids = np.concatenate([found.astype(kind, copy=False), end])
                 sizes.append(len(ids))
-                blobs.append(squeeze.compress(ids.astype(kind).tobytes()))
+                blobs.append(squeeze.compress(ids.tobytes()))
+                held.append(ids)
+                waiting += len(ids)
+                if waiting > BLOCK_IDS:
+                    total += np.bincount(np.concatenate(held), minlength=len(total))
+                    held, waiting = [], 0
+            if held:
+                total += np.bincount(np.concatenate(held), minlength=len(total))
             rows = len(sizes)
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), pa.array(sizes, pa.int64()), pa.array(blobs, pa.binary()), pa.nulls(rows, pa.int32()), pa.nulls(rows, pa.binary())],
