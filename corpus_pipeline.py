@@ -15,15 +15,12 @@ from splitforge.llm import langid, mixing, ngram_join, secret_scan, sp_codec
 from splitforge.llm.common import materialise
 from splitforge.llm.queries import table, tokenizer_file
 
-#: A document stays if its text has letters and is at least this close to a language.
-LEAST_COSINE = 0.1
-
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without letters or unlike every learned language go."""
+    """Documents of no language (null or without a letter) go."""
     languages, prototypes = langid.learn(docs)
     found = langid.predict(docs, languages, prototypes)
-    return found.where((F.col("lang_pred") != langid.UNKNOWN) & (F.col("score") >= LEAST_COSINE)).select(*docs.columns)
+    return found.where(F.col("lang_pred") != langid.UNKNOWN).select(*docs.columns)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -321,9 +321,10 @@ def components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     step = F.floor(F.log(F.col("n").cast("double")) / float(np.log(100.0 / percent) + 1e-9))
     keys = found.withColumn("step", F.explode(F.array(step, step + 1))).select("d1", "step", F.explode("shared").alias("token")).distinct()
     holders = keys.groupBy("token", "step").agg(F.min("d1").alias("block"), F.max("d1").alias("most")).where("block < most")
+    holders = materialise(holders, "holders")
     members = keys.join(holders, ["token", "step"]).select("block", F.col("d1").alias("set_id")).distinct()
     members = materialise(members, "members")
-    counts = members.groupBy("block").agg(F.count("*").alias("sets"))
+    counts = materialise(members.groupBy("block").agg(F.count("*").alias("sets")), "blocks")  # so joins may split large blocks
     sets = found.join(chosen, ["d1", "n", "doc_id"], "left_semi").select(F.col("d1").alias("set_id"), "n", "tokens").dropDuplicates(["set_id"])
     sets = materialise(sets.join(members.select("set_id").distinct(), "set_id", "left_semi"), "sets")
 

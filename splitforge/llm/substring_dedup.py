@@ -93,6 +93,7 @@ def deduplicate(docs: DataFrame, size: int = 13, with_text: bool = False) -> Dat
 
     found = materialise(docs.mapInArrow(outline, "doc_id long, n_words long, digest long"), "outline")
     whole = found.where("doc_id is not null").groupBy("digest", "n_words").agg(F.min("doc_id").alias("least"))
+    whole = materialise(whole, "texts")  # so that the join below may split a text with many copies
     # Later copies of a whole text, one row an id.
     copies = found.join(whole, ["digest", "n_words"]).where("doc_id > least")
     copies = materialise(copies.groupBy("doc_id").agg(F.min(F.struct("digest", "least")).alias("copy")), "copies")
