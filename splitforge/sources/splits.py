@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import json
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -65,30 +66,26 @@ class _CoGroupReader(DataSourceReader):
 
 
 class IndexedSplitSource(DataSource):
-    """An indexed layout's rows; a pushed range on ``ikey`` skips row groups and stops early."""
+    """An indexed layout's rows; a range on ``ikey`` skips row groups and stops early.
+
+    The range comes as options ``lo`` and ``hi`` (JSON values, both closed), or, with option ``push``, from
+    the query's filters (needs ``spark.sql.python.filterPushdown.enabled``). Filters apply in any case.
+    """
 
     @classmethod
     def name(cls) -> str:
         return "indexed_splits"
 
     def reader(self, schema: StructType) -> DataSourceReader:
-        return _IndexedReader(self.options, schema)
+        push = self.options.get("push", "false") == "true"
+        return (_PushingReader if push else _IndexedReader)(self.options, schema)
 
 
 class _IndexedReader(DataSourceReader):
     def __init__(self, options: dict, schema: StructType):
         self.root = options["path"].rstrip("/") + "/data"
         self.names = schema.names
-        self.lo = self.hi = None
-
-    def pushFilters(self, filters: list[Filter]) -> Iterator[Filter]:  # noqa: N802  (Spark's name)
-        for f in filters:
-            if getattr(f, "attribute", None) == ("ikey",):
-                if isinstance(f, (GreaterThan, GreaterThanOrEqual, EqualTo)):
-                    self.lo = f.value if self.lo is None else max(self.lo, f.value)
-                if isinstance(f, (LessThan, LessThanOrEqual, EqualTo)):
-                    self.hi = f.value if self.hi is None else min(self.hi, f.value)
-            yield f  # Spark applies them again: the residual filter
+        self.lo, self.hi = (json.loads(options[k]) if k in options else None for k in ("lo", "hi"))
 
     def partitions(self) -> list[InputPartition]:
         return [FilePartition(self.root, p) for p in list_parquet(self.root)]
@@ -109,3 +106,14 @@ class _IndexedReader(DataSourceReader):
             if "split_id" in self.names:
                 table = table.append_column("split_id", pa.array([split] * len(table), pa.int64()))
             yield from table.select(self.names).to_batches()
+
+
+class _PushingReader(_IndexedReader):
+    def pushFilters(self, filters: list[Filter]) -> Iterator[Filter]:  # noqa: N802  (Spark's name)
+        for f in filters:
+            if getattr(f, "attribute", None) == ("ikey",):
+                if isinstance(f, (GreaterThan, GreaterThanOrEqual, EqualTo)):
+                    self.lo = f.value if self.lo is None else max(self.lo, f.value)
+                if isinstance(f, (LessThan, LessThanOrEqual, EqualTo)):
+                    self.hi = f.value if self.hi is None else min(self.hi, f.value)
+            yield f  # Spark applies them again: the residual filter

@@ -52,7 +52,7 @@ def sel_index(arrangement: str, split_rows: int = 2000):
 def sel_pysource(spark: SparkSession, sf_dir: str) -> DataFrame:
     layout = _prices(spark, sf_dir)
     spark.dataSource.register(IndexedSplitSource)
-    rows = spark.read.format("indexed_splits").schema(layout.stored_schema).load(layout.path)
+    rows = spark.read.format("indexed_splits").schema(layout.stored_schema).option("lo", str(PRICE.lo)).load(layout.path)
     return rows.where(PRICE.on(F.col("ikey"))).select(*COLUMNS)
 
 
