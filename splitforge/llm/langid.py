@@ -24,6 +24,8 @@ from .common import CHUNK_BYTES, crc_mod
 DIMENSIONS = 512
 #: Documents learned from for each language: a bounded sample, drawn by a digest of the id.
 LEARN_DOCS = 3000
+#: Languages whose counts may be sent to all tasks; more are joined by a shuffle.
+MOST_BROADCAST = 50_000
 UNKNOWN = "und"
 _SEED = 41
 _DIRECT = 128
@@ -146,7 +148,8 @@ def learn(docs: DataFrame, per_language: int = LEARN_DOCS, dimensions: int = DIM
     rows = docs.where("lang is not null and text is not null").select("doc_id", "text", "lang")
     count = rows.groupBy("lang").agg(F.count("*").alias("rows"))
     chance = F.pmod(F.xxhash64("doc_id", F.lit(_SEED)), F.lit(1 << 30)) / float(1 << 30)
-    sample = rows.join(count, "lang").where(chance * F.col("rows") < per_language).select("lang", "text")
+    few = count.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST
+    sample = rows.join(F.broadcast(count) if few else count, "lang").where(chance * F.col("rows") < per_language).select("lang", "text")
 
     def bundle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, sums = _profiles(dimensions), {}

@@ -28,13 +28,13 @@ from .common import drop_path, materialise, scratch_path
 BLOCK_IDS = 1 << 18
 COUNT_BLOCK = 1024
 #: Text chunks a worker keeps; texts whose new chunks are encoded together.
-CACHE_CHUNKS, GROUP_TEXTS = 1_000_000, 64
+CACHE_CHUNKS, GROUP_TEXTS = 1_300_000, 128
 #: Fixed value: white space as the pre-tokenizer's pattern means it.
 _WHITE = "\\t-\\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
 _LATIN = "A-Za-z\\xc0-\\xd6\\xd8-\\xf6\\xf8-\\xff"
 _STOPS = ".,!?;:|$%&*#\"()="
 
-_LENGTHS = (np.arange(256)[:, None] >> np.array([0, 2, 4, 6]) & 3) + 1  # control byte -> four sizes
+_LENGTHS = ((np.arange(256)[:, None] >> np.array([0, 2, 4, 6]) & 3) + 1).astype(np.uint8)  # control byte -> four sizes
 
 
 def byte_letters() -> dict[int, str]:
@@ -59,7 +59,7 @@ class ByteTokenizer:
         self.added = [t.content for t in self.library.get_added_tokens_decoder().values()]
         self.size = self.library.get_vocab_size(with_added_tokens=True)
         self.kind = np.uint16 if self.size <= 1 << 16 else np.uint32
-        self.word = re.compile(f" ?[{_LATIN}]+")
+        self.word, self.plain = re.compile(f" ?[{_LATIN}]+"), re.compile("^ ?[A-Za-z]+$", re.M)
         self.merger = Tokenizer(self.library.model)
         self.letters = byte_letters()
         self.line_end = self.library.encode("\n", add_special_tokens=False).ids[-1]
@@ -68,10 +68,10 @@ class ByteTokenizer:
     def _learn(self, chunks: set[str]) -> None:
         """Encode new chunks. Plain words, which the pattern never cuts, go to the library's merge model in
         one call, with a line end as a token of its own between them."""
-        words = [c for c in chunks if self.word.fullmatch(c)]
+        plain = self.plain.findall("\n".join(chunks))
+        other = [c for c in chunks if not c.isascii() and self.word.fullmatch(c)]
+        words = plain + other
         if words:
-            plain, other = [c for c in words if c.isascii()], [c for c in words if not c.isascii()]
-            words = plain + other
             parts = [self.letters[10]] * (2 * len(words))
             shown = "\n".join(plain).replace(" ", self.letters[32]).split("\n") if plain else []
             parts[::2] = shown + [c.encode().decode("latin-1").translate(self.letters) for c in other]
@@ -80,10 +80,9 @@ class ByteTokenizer:
             ends = np.flatnonzero(ids == self.line_end)
             if len(ends) == len(words):
                 raw, width = ids.tobytes(), ids.itemsize
-                start = 0
-                for chunk, end in zip(words, (ends * width).tolist(), strict=True):
-                    self.seen[chunk] = raw[start:end]
-                    start = end + width
+                ends *= width
+                starts = np.concatenate([[0], ends[:-1] + width])
+                self.seen.update((c, raw[i:j]) for c, i, j in zip(words, starts.tolist(), ends.tolist(), strict=True))
         for chunk in filterfalse(self.seen.__contains__, chunks):
             self.seen[chunk] = np.array(self.library.encode(chunk, add_special_tokens=False).ids, self.kind).tobytes()
 
@@ -97,12 +96,16 @@ class ByteTokenizer:
             if len(self.seen) > CACHE_CHUNKS:
                 self.seen.clear()
             cut = [None if t and any(a in t for a in self.added) else self.pattern.findall(t or "") for t in group]
-            self._learn({c for chunks in cut if chunks for c in filterfalse(self.seen.__contains__, chunks)})
-            for text, chunks in zip(group, cut, strict=True):
+            found = [list(map(self.seen.get, chunks or ())) for chunks in cut]
+            gaps = [[k for k, v in enumerate(values) if v is None] if None in values else () for values in found]
+            self._learn({chunks[k] for chunks, gap in zip(cut, gaps, strict=True) for k in gap})
+            for text, chunks, values, gap in zip(group, cut, found, gaps, strict=True):
                 if chunks is None:  # an added token may take any place in the text
                     yield np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind)
-                else:
-                    yield np.frombuffer(b"".join(map(self.seen.__getitem__, chunks)), self.kind)
+                    continue
+                for k in gap:
+                    values[k] = self.seen[chunks[k]]
+                yield np.frombuffer(b"".join(values), self.kind)
 
 
 _TOKENIZERS: dict[str, ByteTokenizer] = {}
@@ -117,27 +120,30 @@ def tokenizer(path: str) -> ByteTokenizer:
 def pack(values: np.ndarray) -> tuple[bytes, bytes]:
     """(control bytes, data bytes) of unsigned 32-bit values."""
     values = np.ascontiguousarray(values, np.uint32)
-    extra = (values > 0xFF).astype(np.uint8) + (values > 0xFFFF) + (values > 0xFFFFFF)
-    raw = values.astype("<u4").view(np.uint8).reshape(-1, 4)
-    data = raw[np.arange(4) <= extra[:, None]].tobytes()
+    extra = (values > 0xFF).view(np.uint8)
+    width = 2
+    if len(values) and values.max() > 0xFFFF:
+        extra, width = extra + (values > 0xFFFF) + (values > 0xFFFFFF), 4
+    raw = values.astype("<u2" if width == 2 else "<u4").view(np.uint8).reshape(-1, width)
+    keep = np.empty(raw.shape, bool)
+    for k in range(width):
+        np.greater_equal(extra, k, out=keep[:, k])
     padded = np.zeros(-(-len(values) // 4) * 4, np.uint8)
     padded[: len(values)] = extra
-    control = (padded.reshape(-1, 4) << np.array([0, 2, 4, 6], np.uint8)).sum(1, dtype=np.uint8)
-    return control.tobytes(), data
+    control = padded[::4] | padded[1::4] << 2 | padded[2::4] << 4 | padded[3::4] << 6
+    return control.tobytes(), raw[keep].tobytes()
 
 
 def unpack(control: bytes, data: bytes, n: int) -> np.ndarray:
     """The values that :func:`pack` was given."""
     size = _LENGTHS[np.frombuffer(control, np.uint8)].reshape(-1)[:n]
-    start = np.cumsum(size) - size
+    start = np.cumsum(size, dtype=np.int64) - size
     raw = np.zeros(len(data) + 4, np.uint8)
     raw[: len(data)] = np.frombuffer(data, np.uint8)
     out = raw[start].astype(np.uint32)
-    for k in range(1, 4):
-        has = size > k
-        if not has.any():
-            break
-        out |= np.where(has, raw[start + k], 0).astype(np.uint32) << np.uint32(8 * k)
+    for k in range(1, int(size.max(initial=1))):
+        has = np.flatnonzero(size > k)
+        out[has] |= raw[start[has] + k].astype(np.uint32) << np.uint32(8 * k)
     return out
 
 
