@@ -3,6 +3,7 @@ fixed-size membership bitmaps."""
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -58,6 +59,22 @@ def crc_mod(column: Column | str, modulus: int) -> Column:
     return F.coalesce(F.crc32(column.cast("string").cast("binary")) % modulus, F.lit(0))
 
 
+try:
+    _TRIM = ctypes.CDLL("libc.so.6").malloc_trim
+except (OSError, AttributeError):  # another C library keeps its own house
+    _TRIM = None
+
+
+def steady(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The batches; what one has used goes back to the system before the next, as workers live on."""
+    for batch in batches:
+        yield batch
+        del batch
+        pa.default_memory_pool().release_unused()
+        if _TRIM is not None:
+            _TRIM(0)
+
+
 def utf8_view(array: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """Bytes and int64 offsets of a string array without copying texts; null is empty."""
     if isinstance(array, pa.ChunkedArray):
@@ -227,6 +244,24 @@ def shared_keys_bitmap(rows: DataFrame, blocks: int, bits_log2: int) -> Bits:
     return out
 
 
+#: Pairs that a mapper holds before it sends them.
+KEY_PAIRS = 400_000
+
+
+def key_batches(pairs: Iterator[tuple[np.ndarray, np.ndarray]], bits: Bits) -> Iterator[pa.RecordBatch]:
+    """:func:`key_rows` of (keys, owners) arrays, some KEY_PAIRS at a time."""
+    held: list[tuple[np.ndarray, np.ndarray]] = []
+    waiting = 0
+    for pair in pairs:
+        held.append(pair)
+        waiting += len(pair[0])
+        if waiting >= KEY_PAIRS:
+            yield key_rows(np.concatenate([k for k, _ in held]), np.concatenate([o for _, o in held]), bits)
+            held, waiting = [], 0
+    if waiting:
+        yield key_rows(np.concatenate([k for k, _ in held]), np.concatenate([o for _, o in held]), bits)
+
+
 def key_rows(keys: np.ndarray, owners: np.ndarray, bits: Bits) -> pa.RecordBatch:
     """Rows for :func:`shared_keys_bitmap`: per key its smallest and largest owner of this batch."""
     order = np.lexsort((owners, keys))

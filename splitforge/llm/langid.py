@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import CHUNK_BYTES, crc_mod
+from .common import crc_mod, steady
 
 DIMENSIONS = 512
 #: Documents learned from for each language: a bounded sample, drawn by a digest of the id.
@@ -27,6 +27,8 @@ LEARN_DOCS = 3000
 #: Languages whose counts may be sent to all tasks; more are joined by a shuffle.
 MOST_BROADCAST = 50_000
 UNKNOWN = "und"
+#: Texts handled at once.
+RUN_CHARS, RUN_TEXTS = 1 << 18, 96
 _SEED = 41
 _DIRECT = 128
 _SCALE = 1 << 20
@@ -134,7 +136,7 @@ def _runs(texts: pa.Array) -> Iterator[tuple[int, list[str | None]]]:
     start, held, size = 0, [], 0
     for k, value in enumerate(texts):
         text = value.as_py()
-        if held and (size + len(text or "") > CHUNK_BYTES or len(held) >= 256):
+        if held and (size + len(text or "") > RUN_CHARS or len(held) >= RUN_TEXTS):
             yield start, held
             start, held, size = k, [], 0
         held.append(text)
@@ -153,12 +155,13 @@ def learn(docs: DataFrame, per_language: int = LEARN_DOCS, dimensions: int = DIM
 
     def bundle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, sums = _profiles(dimensions), {}
-        for batch in batches:
+        for batch in steady(batches):
             langs = batch.column(0).to_pylist()
             for start, texts in _runs(batch.column(1)):
                 units = np.rint(own.unit_vectors(texts) * _SCALE).astype(np.int64)  # whole numbers: any order adds alike
                 for k, unit in enumerate(units):
                     sums[langs[start + k]] = sums.get(langs[start + k], 0) + unit
+        _PROFILES.clear()  # the worker goes on to other work
         yield pa.RecordBatch.from_arrays(
             [pa.array(list(sums), pa.string()), pa.array([v.tobytes() for v in sums.values()], pa.binary())], names=["lang", "bundle"]
         )
@@ -184,7 +187,7 @@ def predict(docs: DataFrame, languages: list[str], prototypes: np.ndarray) -> Da
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = _profiles(dimensions)
         langs, units = sent.value
-        for batch in batches:
+        for batch in steady(batches):
             best, score = [], []
             for _, texts in _runs(batch.column(place)):
                 vectors = own.unit_vectors(texts)
@@ -196,6 +199,7 @@ def predict(docs: DataFrame, languages: list[str], prototypes: np.ndarray) -> Da
             yield pa.RecordBatch.from_arrays(
                 [*batch.columns, pa.array(best, pa.string()), pa.array(score, pa.float64())], names=[*names, "lang_pred", "score"]
             )
+        _PROFILES.clear()
 
     from pyspark.sql import types as T
 

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Bits, key_rows, lower_ascii, materialise, mix64, shared_keys_bitmap, text_chunks, window_hashes, window_owner, word_hashes, word_spans
+from .common import Bits, key_batches, lower_ascii, materialise, mix64, shared_keys_bitmap, steady, text_chunks, window_hashes, window_owner, word_hashes, word_spans
 from .components import connected_components
 
 #: Counters of the frequency sketch and bits of the bitmap: fixed sizes, whatever the data.
@@ -85,7 +85,7 @@ def _profile(docs: DataFrame, size: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sketch = np.zeros(1 << SKETCH_LOG2, np.uint32)
-        for batch in batches:
+        for batch in steady(batches):
             for row, end, data, offsets in text_chunks(batch):
                 grams, before = shingle_sets(data, offsets, size)
                 sketch += np.bincount(grams >> np.uint64(64 - SKETCH_LOG2), minlength=len(sketch)).astype(np.uint32)
@@ -274,25 +274,24 @@ def components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
 
     def lookups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """All shingles of the region, and those after them that a short set's prefix needs."""
-        for batch in batches:
-            held: list[tuple[np.ndarray, np.ndarray]] = []
-            for _, _, data, offsets in text_chunks(batch):
+        def pairs() -> Iterator[tuple[np.ndarray, np.ndarray]]:
+            for _, _, data, offsets in (chunk for batch in steady(batches) for chunk in text_chunks(batch)):
                 grams, before = shingle_sets(data, offsets, size)
                 first, _ = _digests(grams, before)
                 n = np.diff(before)
                 owner = np.repeat(np.arange(len(n)), n)
                 keys, order = _ordered(grams, before, sent.value, None)
                 use = (keys < np.uint64(1 << 57)) | prefix(n, owner, before)
-                held.append((grams[order][use], (first >> np.uint64(32)).astype(np.uint32)[owner[use]]))
-            if held:
-                yield key_rows(np.concatenate([k for k, _ in held]), np.concatenate([o for _, o in held]), layout)
+                yield grams[order][use], (first >> np.uint64(32)).astype(np.uint32)[owner[use]]
+
+        yield from key_batches(pairs(), layout)
 
     shared_bits = shared_keys_bitmap(docs.mapInArrow(lookups, "block int, keys binary, owners binary"), blocks, BITMAP_LOG2)
     hits = spark.sparkContext.broadcast(shared_bits)  # 2**BITMAP_LOG2 bits
 
     def candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Sets with a shared shingle among their first ones."""
-        for batch in batches:
+        for batch in steady(batches):
             ids = batch.column(0)
             for row, _, data, offsets in text_chunks(batch):
                 grams, before = shingle_sets(data, offsets, size)

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import crc_mod, lower_ascii, materialise, text_chunks, window_hashes, window_owner, word_hashes, word_spans
+from .common import crc_mod, lower_ascii, materialise, steady, text_chunks, window_hashes, window_owner, word_hashes, word_spans
 
 FEATURES = 256
 RIDGE = 1e-2
@@ -87,7 +87,7 @@ def document_statistics(docs: DataFrame) -> DataFrame:
     """(doc_id, stats array<float>) of whole texts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in steady(batches):
             parts = [statistics(data, offsets) for _, _, data, offsets in text_chunks(batch)]
             flat = np.concatenate(parts) if parts else np.zeros((0, STATISTICS))
             lists = pa.ListArray.from_arrays(np.arange(len(flat) + 1, dtype=np.int32) * STATISTICS, flat.astype(np.float32).ravel())
@@ -155,7 +155,7 @@ def fit(stats: DataFrame, labels: DataFrame, learn_rows: int = LEARN_ROWS, folds
 
     def equations(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums = np.zeros((2, n, n + 1))
-        for batch in batches:
+        for batch in steady(batches):
             z, y, of = model.features(_matrix(batch.column(2))), np.asarray(batch.column(0)), np.asarray(batch.column(1))
             for h in (0, 1):
                 sums[h] += z[of == h].T @ np.column_stack([z[of == h], y[of == h]])
@@ -171,7 +171,7 @@ def fit(stats: DataFrame, labels: DataFrame, learn_rows: int = LEARN_ROWS, folds
     halves = [solve(sums[1]), solve(sums[0])]  # a half is scored by the other's fit
 
     def scores(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in steady(batches):
             z, of = model.features(_matrix(batch.column(2))), np.asarray(batch.column(1))
             raw = np.where(of == 0, z @ halves[0], z @ halves[1])
             yield pa.RecordBatch.from_arrays([pa.array(raw), batch.column(0)], names=["x", "y"])
@@ -188,7 +188,7 @@ def score(stats: DataFrame, model: Model) -> DataFrame:
     sent = stats.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in steady(batches):
             found = sent.value.score(_matrix(batch.column(1)))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.float64())], names=["doc_id", "score"])
 

@@ -25,6 +25,8 @@ import sentencepiece
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
+from .common import steady
+
 SPACE_MARK = "▁"
 _LATIN = "A-Za-zÀ-ÖØ-öø-ÿ"
 _PUNCTUATION = ".,!?;:|$%&*#\"()="
@@ -203,7 +205,7 @@ def encode_documents(docs: DataFrame, model_path: str, text: str = "text", ids:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(model_path)
-        for batch in batches:
+        for batch in steady(batches):
             found = [own.encode(t.as_py()).astype(np.int32) for t in batch.column(batch.schema.get_field_index(text))]
             offsets = np.cumsum([0, *map(len, found)]).astype(np.int32)
             lists = pa.ListArray.from_arrays(offsets, np.concatenate(found) if found else np.zeros(0, np.int32))
@@ -220,7 +222,7 @@ def decode_documents(docs: DataFrame, model_path: str, ids: str = "ids", text: s
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(model_path)
-        for batch in batches:
+        for batch in steady(batches):
             lists = batch.column(batch.schema.get_field_index(ids))
             found = [own.decode_bytes(np.array(x.as_py() or [], np.int64)).decode() for x in lists]
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(found, pa.string())], names=[*batch.schema.names, text])
@@ -235,7 +237,7 @@ def round_trip_digests(docs: DataFrame, model_path: str, keep: tuple[str, ...] =
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(model_path)
-        for batch in batches:
+        for batch in steady(batches):
             texts = batch.column(len(keep) + 1)
             for first in range(0, len(texts), ROWS):
                 found = [own.encode(t.as_py()) for t in texts[first : first + ROWS]]

@@ -29,7 +29,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Bits, key_rows, materialise, mix64, shared_keys_bitmap, text_chunks, window_hashes, window_owner, word_hashes, word_spans
+from .common import Bits, key_batches, materialise, mix64, shared_keys_bitmap, steady, text_chunks, window_hashes, window_owner, word_hashes, word_spans
 
 #: Words of an anchor shingle; bits of the anchor bitmap, a fixed size whatever the data.
 ANCHOR_WORDS, BITMAP_LOG2 = 5, 27
@@ -85,7 +85,7 @@ def deduplicate(docs: DataFrame, size: int = 13, with_text: bool = False) -> Dat
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
 
     def outline(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in steady(batches):
             for row, end, _, _, _, before, _, digest, _, _, _ in _scan(batch, size, windows=False):
                 yield pa.RecordBatch.from_arrays(
                     [batch.column(0)[row:end], pa.array(np.diff(before), pa.int64()), pa.array(digest.view(np.int64), pa.int64())], names=["doc_id", "n_words", "digest"]
@@ -104,20 +104,18 @@ def deduplicate(docs: DataFrame, size: int = 13, with_text: bool = False) -> Dat
     layout.bits = np.zeros(0, np.uint8)
 
     def anchor_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            keys, owners = [], []
-            for _, _, _, _, _, _, _, digest, _, owner, anchors in _scan(batch, size):
+        def pairs() -> Iterator[tuple[np.ndarray, np.ndarray]]:
+            for _, _, _, _, _, _, _, digest, _, owner, anchors in (part for batch in steady(batches) for part in _scan(batch, size)):
                 new = np.ones(len(anchors), bool)
                 new[1:] = (anchors[1:] != anchors[:-1]) | (owner[1:] != owner[:-1])
-                keys.append(anchors[new])
-                owners.append((digest >> np.uint64(32)).astype(np.uint32)[owner[new]])
-            if keys:
-                yield key_rows(np.concatenate(keys), np.concatenate(owners), layout)
+                yield anchors[new], (digest >> np.uint64(32)).astype(np.uint32)[owner[new]]
+
+        yield from key_batches(pairs(), layout)
 
     hits = spark.sparkContext.broadcast(shared_keys_bitmap(docs.mapInArrow(anchor_keys, "block int, keys binary, owners binary"), blocks, BITMAP_LOG2))
 
     def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in steady(batches):
             valid, ids = np.asarray(batch.column(0).is_valid()), np.asarray(batch.column(0).fill_null(0))
             least: dict[int, int] = {}  # of equal texts in a batch only the least id is a reference
             parts = []
@@ -164,7 +162,7 @@ def deduplicate(docs: DataFrame, size: int = 13, with_text: bool = False) -> Dat
     # What is known of an id meets there first; its text comes compressed, and only if a window of it may be known.
     def texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         squeeze = zstandard.ZstdCompressor(level=3)
-        for batch in batches:
+        for batch in steady(batches):
             for row, end, data, starts, ends, before, _, digest, _, owner, anchors in _scan(batch, size):
                 use = np.bincount(owner[hits.value.has(anchors)], minlength=end - row) > 0
                 column = batch.column(1)
@@ -188,7 +186,7 @@ def deduplicate(docs: DataFrame, size: int = 13, with_text: bool = False) -> Dat
     factor = pa.list_(pa.struct([("start", pa.int32()), ("words", pa.int32()), ("of", pa.int64()), ("place", pa.int32())]))
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in steady(batches):
             out: list[list] = [[] for _ in out_names]
             for doc, n, sha, copy_of, text, seen in zip(*(batch.column(c) for c in range(6)), strict=True):
                 doc, n, sha, copy_of = doc.as_py(), n.as_py(), sha.as_py(), copy_of.as_py()

@@ -22,7 +22,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import drop_path, materialise, scratch_path
+from .common import drop_path, materialise, scratch_path, steady
 
 #: Ids a block holds before the next document opens a new one.
 BLOCK_IDS = 1 << 18
@@ -156,7 +156,7 @@ def _tokenize(docs: DataFrame, path: str, end_id: int) -> DataFrame:
         kind = np.uint16 if max(own.size, end_id + 1) <= 1 << 16 else np.uint32
         end = np.array([end_id], kind)
         names = ["doc_id", "n", "ids", "block", "counts"]
-        for batch in batches:
+        for batch in steady(batches):
             sizes, blobs, held, waiting = [], [], [], 0
             for found in own.encode_all(t.as_py() for t in batch.column(1)):
                 ids = np.concatenate([found.astype(kind, copy=False), end])
@@ -227,7 +227,7 @@ def write_tokens(docs: DataFrame, path: str, tokenizer_path: str, end_id: int =
             )
 
         count = 0
-        for batch in batches:
+        for batch in steady(batches):
             for doc, blob in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 held.append((doc, np.frombuffer(loosen.decompress(blob.as_py()), kind)))
                 count += len(held[-1][1])
@@ -252,7 +252,7 @@ def read_tokens(spark: SparkSession, path: str, with_ids: bool = False) -> DataF
     blocks = spark.read.parquet(f"{path}/blocks")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in steady(batches):
             for row in batch.to_pylist():
                 ids = sent.value[unpack(row["control"], row["data"], row["n"])]
                 sizes = np.array(row["lengths"], np.int64)
