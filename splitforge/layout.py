@@ -85,7 +85,11 @@ class IndexedLayout:
         return self.spark.read.parquet(f"{self.path}/_headers")
 
     def footers(self) -> DataFrame:
-        return self.spark.read.parquet(f"{self.path}/_footers")
+        """(split_id, file, split_bytes, split_start): sizes as stored, starts by adding them up (a row for each split)."""
+        stored = self.spark.read.parquet(f"{self.path}/_footers")
+        before = Window.orderBy("split_id").rowsBetween(Window.unboundedPreceding, -1)
+        start = F.coalesce(F.sum(F.col("split_bytes") + FOOTER_BYTES).over(before), F.lit(0)).cast("long")
+        return stored.select("split_id", "file", "split_bytes", start.alias("split_start"))
 
     def directory(self) -> DataFrame:
         """(split_id, page, first_key, row_start): a row for each page."""
@@ -106,10 +110,17 @@ class IndexedLayout:
         return PageDirectory.of_pages([p.first_key for p in pages], [p.row_start for p in pages], rows, self.spec.fanout)
 
 
-def write_manifests(layout: IndexedLayout) -> None:
-    """Headers, footers and directories from the stored rows; only small rows are shuffled."""
+def write_manifests(layout: IndexedLayout, generation: int = 0, first_split: int | None = None, end_split: int | None = None) -> None:
+    """Headers, footers and directories from the stored rows; only small rows are shuffled.
+
+    They are kept by generation: a later load writes those of its own splits (``first_split`` to
+    ``end_split``) and replaces none but its own.
+    """
     spec = layout.spec
-    data = layout.data().select("split_id", "ikey", "pos", F.col("_metadata.file_path").alias("file"), F.col("_metadata.file_size").alias("bytes"))
+    data = layout.data()
+    if first_split is not None:
+        data = data.where((F.col("split_id") >= first_split) & (F.col("split_id") < end_split))
+    data = data.select("split_id", "ikey", "pos", F.col("_metadata.file_path").alias("file"), F.col("_metadata.file_size").alias("bytes"))
     covered = F.col("ikey").isNotNull()
     if spec.part is not None:
         covered &= (F.col("pos") >= spec.part[0]) & (F.col("pos") < spec.part[1])
@@ -118,8 +129,13 @@ def write_manifests(layout: IndexedLayout) -> None:
     first = F.lit(spec.part[0] if spec.part else 0)
     pages = data.where(covered & ((F.col("pos") - first) % spec.page_rows == 0))
     pages = pages.select("split_id", ((F.col("pos") - first) / spec.page_rows).cast("long").alias("page"), F.col("ikey").alias("first_key"), F.col("pos").alias("row_start"), (width + 8).alias("bytes"))
-    pages.repartition("split_id").sortWithinPartitions("split_id", "page").write.mode("overwrite").parquet(f"{layout.path}/_directory")
-    index_bytes = layout.spark.read.parquet(f"{layout.path}/_directory").groupBy("split_id").agg(F.sum("bytes").alias("index_bytes"))
+
+    def put(rows: DataFrame, name: str) -> None:
+        rows.write.mode("overwrite").parquet(f"{layout.path}/{name}/generation={generation}")
+
+    put(pages.repartition("split_id").sortWithinPartitions("split_id", "page"), "_directory")
+    own = F.col("generation") == generation
+    index_bytes = layout.directory().where(own).groupBy("split_id").agg(F.sum("bytes").alias("index_bytes"))
     headers = (
         data.groupBy("split_id")
         .agg(
@@ -131,10 +147,5 @@ def write_manifests(layout: IndexedLayout) -> None:
         .select("*", F.lit(layout.key).alias("key_col"), F.lit(True).alias("clustered"))
         .fillna(0, ["index_bytes"])
     )
-    headers.write.mode("overwrite").parquet(f"{layout.path}/_headers")
-    size = F.col("data_bytes") + F.col("index_bytes")
-    before = Window.orderBy("split_id").rowsBetween(Window.unboundedPreceding, -1)  # a row for each split
-    start = F.coalesce(F.sum(size + FOOTER_BYTES).over(before), F.lit(0)).cast("long")
-    layout.headers().select("split_id", "file", size.alias("split_bytes"), start.alias("split_start")).write.mode("overwrite").parquet(f"{layout.path}/_footers")
-
-
+    put(headers, "_headers")
+    put(layout.headers().where(own).select("split_id", "file", (F.col("data_bytes") + F.col("index_bytes")).alias("split_bytes")), "_footers")

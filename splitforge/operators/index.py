@@ -34,19 +34,6 @@ def arrival_split_ids(df: DataFrame, split_rows: int) -> DataFrame:
     return tagged.join(bases, "__file").withColumn("split_id", split).drop("__file", "__part", "base")
 
 
-def range_split_ids(df: DataFrame, key: Column, split_rows: int) -> DataFrame:
-    """``df`` with ``split_id`` by ranges of the key, about ``split_rows`` rows each; null keys in the last."""
-    rows = df.count()
-    splits = max(1, -(-rows // split_rows))
-    if splits == 1:
-        return df.withColumn("split_id", F.lit(0).cast("long"))
-    cuts = df.agg(F.percentile_approx(key.cast("double"), [k / splits for k in range(1, splits)], 10_000)).first()[0] or []
-    place = F.lit(0).cast("long")
-    borders = F.array(*[F.lit(c) for c in sorted(set(cuts))])  # one number a split
-    place = F.when(key.isNull(), F.lit(splits - 1)).otherwise(F.size(F.filter(borders, lambda b: b <= key.cast("double"))))
-    return df.withColumn("split_id", place.cast("long"))
-
-
 def _number_in_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Sort each split of this task locally and number its rows (the variant that doesn't use the engine's sort)."""
     held = pa.Table.from_batches(list(batches)) if (batches := list(batches)) else None
@@ -79,11 +66,8 @@ def build(df: DataFrame, key: str, spec: LayoutSpec | None = None, path: str | N
         tagged = df.withColumn("split_id", split_ids.cast("long"))
     elif spec.arrangement == "arrival":
         tagged = arrival_split_ids(df, spec.split_rows)
-    elif layout.key_type == "string":
-        ranked = df.withColumn("__rank", F.crc32(F.col(key).cast("binary")))
-        tagged = range_split_ids(ranked, F.col("__rank"), spec.split_rows).drop("__rank")
     else:
-        tagged = range_split_ids(df, ikey, spec.split_rows)
+        tagged = df
     tagged = tagged.withColumn("ikey", ikey)
     # A partial index leaves the rows of a split where they arrived outside its part.
     order = [F.col("ikey").asc_nulls_last()]
@@ -93,14 +77,22 @@ def build(df: DataFrame, key: str, spec: LayoutSpec | None = None, path: str | N
         lo, hi = spec.part
         inside = (F.col("__at") >= lo) & (F.col("__at") < hi)
         order = [F.when(F.col("__at") < lo, 0).when(F.col("__at") < hi, 1).otherwise(2), F.when(inside, F.col("ikey")).asc_nulls_last(), F.col("__at")]
-    if spec.sort == "local" and spec.part is None:
+    if split_ids is None and spec.arrangement == "range":
+        # One shuffle by ranges of the key; a task is a split, and the engine's row counter numbers its sorted rows.
+        splits = max(1, -(-df.count() // spec.split_rows))
+        ranged = tagged.repartitionByRange(splits, F.col("ikey").asc_nulls_last()).sortWithinPartitions(F.col("ikey").asc_nulls_last())
+        stored = ranged.withColumns({"split_id": F.spark_partition_id().cast("long"), "pos": F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1))})
+    elif spec.sort == "local" and spec.part is None:
         tasks = spark.sparkContext.defaultParallelism
         routed = tagged.withColumn("pos", F.lit(0).cast("long")).repartitionById(tasks, F.pmod("split_id", F.lit(tasks)).cast("int"))
         stored = routed.select(layout.stored_schema.names).mapInArrow(_number_in_task, layout.stored_schema)
     else:
         pos = (F.row_number().over(Window.partitionBy("split_id").orderBy(*order)) - 1).cast("long")
         stored = tagged.withColumn("pos", pos)
-    writer = stored.select(layout.stored_schema.names).sortWithinPartitions("split_id", "pos").write.partitionBy("split_id")
+    stored = stored.select(layout.stored_schema.names)
+    if split_ids is not None or spec.arrangement != "range":
+        stored = stored.sortWithinPartitions("split_id", "pos")
+    writer = stored.write.partitionBy("split_id")
     writer.options(**spec.file_options).mode("overwrite").parquet(f"{path}/data")
     write_manifests(layout)
     return layout

@@ -18,7 +18,9 @@ SPLITS_PER_BATCH = 1 << 20
 
 
 def append(layout: IndexedLayout, rows: DataFrame, batch_id: int) -> None:
-    """Add a batch as splits of its own. A batch seen before replaces its own splits, so replays add nothing."""
+    """Add a batch as splits of its own. A batch seen before replaces its own splits, so replays add nothing.
+    Only the batch's own splits are read for its headers and directories.
+    """
     ikey = order_key(F.col(layout.key), layout.kind)
     parts = F.lit(max(1, -(-rows.count() // layout.spec.split_rows)))
     number = F.pmod(F.xxhash64(*layout.columns), parts)
@@ -27,7 +29,8 @@ def append(layout: IndexedLayout, rows: DataFrame, batch_id: int) -> None:
     stored = tagged.withColumn("pos", pos).select(layout.stored_schema.names).sortWithinPartitions("split_id", "pos")
     writer = stored.write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("split_id")
     writer.options(**layout.spec.file_options).parquet(f"{layout.path}/data")
-    write_manifests(layout)
+    first = batch_id * SPLITS_PER_BATCH
+    write_manifests(layout, batch_id + 1, first, first + SPLITS_PER_BATCH)
 
 
 def start(stream: DataFrame, layout: IndexedLayout, checkpoint: str, once: bool = True) -> StreamingQuery:
