@@ -17,6 +17,7 @@ from __future__ import annotations
 import hashlib
 import re
 from collections.abc import Iterator
+from itertools import groupby
 
 import ahocorasick
 import numpy as np
@@ -31,7 +32,9 @@ SPACE_MARK = "▁"
 _LATIN = "A-Za-zÀ-ÖØ-öø-ÿ"
 _PUNCTUATION = ".,!?;:|$%&*#\"()="
 #: Segments kept by a worker before its cache starts anew.
-CACHE_SEGMENTS = 400_000
+CACHE_SEGMENTS = 800_000
+#: Token pairs whose compatibility a worker remembers.
+CACHE_PAIRS = 400_000
 #: Documents whose ids are held at once.
 ROWS = 256
 
@@ -77,7 +80,7 @@ class Codec(dict):
         )
         self.decimals = Table([b"%d " % i for i in range(len(pieces))])
         self.pairs: dict[tuple[str, str], bool] = {}
-        self.sound: dict[str, bool] = {}
+        self.known = frozenset(p for p in self.ids if len(p) == 1)
         self.pattern = self._segment_pattern()
 
     def _segment_pattern(self) -> re.Pattern | None:
@@ -104,70 +107,57 @@ class Codec(dict):
         return parts
 
     def _fits(self, left: str, right: str) -> bool:
-        key = (left, right)
-        if (known := self.pairs.get(key)) is None:
-            if len(self.pairs) > CACHE_SEGMENTS:
-                self.pairs.clear()
-            known = self.pairs[key] = self.merge(left + right) == [left, right]
-        return known
-
-    def _alone(self, piece: str) -> bool:
-        if (known := self.sound.get(piece)) is None:
-            known = self.sound[piece] = self.merge(piece) == [piece]
+        """Whether two tokens stay when their text is merged anew; nothing on the left asks for ``right`` alone."""
+        if len(self.pairs) > CACHE_PAIRS:
+            self.pairs.clear()
+        known = self.pairs[left, right] = self.merge(left + right) == ([left, right] if left else [right])
         return known
 
     def tokens(self, text: str) -> list[str]:
         """Exact tokens of a text without unknown characters."""
-        n = len(text)
+        n, pairs = len(text), self.pairs
         at: list[list[int]] = [[] for _ in range(n)]
         for end, size in self.automaton.iter(text):
             at[end + 1 - size].append(size)
         failed = 0  # bit k: no valid rest from k after the tokens tried there
         out: list[str] = []
         tries: list[int] = []
-        pos, turn = 0, 0
+        pos, left, k = 0, "", len(at[0]) - 1 if n else -1
         while pos < n:
-            found = None
             sizes = at[pos]
-            while turn < len(sizes):
-                size = sizes[-1 - turn]
-                turn += 1
-                piece = text[pos : pos + size]
-                if failed >> (pos + size) & 1:
-                    continue
-                if self._fits(out[-1], piece) if out else self._alone(piece):
-                    found = piece
-                    break
-            if found is not None:
-                out.append(found)
-                tries.append(turn)
-                pos, turn = pos + len(found), 0
+            while k >= 0:
+                end = pos + sizes[k]
+                if not failed >> end & 1:
+                    piece = text[pos:end]
+                    fits = pairs.get((left, piece))
+                    if fits is None:
+                        fits = self._fits(left, piece)
+                    if fits:
+                        break
+                k -= 1
+            if k >= 0:
+                out.append(piece)
+                tries.append(k - 1)
+                pos, left = end, piece
+                k = len(at[pos]) - 1 if pos < n else -1
             elif out:
                 failed |= 1 << pos
                 pos -= len(out.pop())
-                turn = tries.pop()
+                k = tries.pop()
+                left = out[-1] if out else ""
             else:
                 return self.merge(text)
         return out
 
     def __missing__(self, segment: str) -> bytes:
         ids: list[int] = []
-        known: list[str] = []
-
-        def flush() -> None:
-            if known:
-                ids.extend(self.ids[p] for p in self.tokens("".join(known)))
-                known.clear()
-
-        for c in segment:
-            if c in self.ids:
-                known.append(c)
-            else:
-                flush()
-                ids.extend(self.byte_ids[b] for b in c.encode("utf-8", "replace"))
-        flush()
-        out = np.array(ids, self.kind).tobytes()
-        self[segment] = out
+        if self.known.issuperset(segment):
+            ids = [self.ids[p] for p in self.tokens(segment)]
+        else:
+            for known, run in groupby(segment, self.known.__contains__):
+                part = "".join(run)
+                ids += [self.ids[p] for p in self.tokens(part)] if known else [self.byte_ids[b] for b in part.encode("utf-8", "replace")]
+        out = self[segment] = np.array(ids, self.kind).tobytes()
         return out
 
     def encode(self, text: str | None) -> np.ndarray:
