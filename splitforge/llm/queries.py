@@ -57,12 +57,12 @@ def op4_language_profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.identify(table(spark, sf_dir, "documents"))
 
 
-@_query()
+@_query(ngram_join.ORACLE)
 def op6_ngram_components(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.components(table(spark, sf_dir, "documents"))
 
 
-@_query()
+@_query(substring_dedup.ORACLE)
 def op8_reference_parse(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = substring_dedup.deduplicate(table(spark, sf_dir, "documents"))
     return found.select("doc_id", "n_words", "n_removed", "kept_sha256")
@@ -73,7 +73,7 @@ def op3_curve_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ann.search(table(spark, sf_dir, "embeddings"))
 
 
-@_query()
+@_query(embed_dedup.ORACLE)
 def op7_binary_code_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embed_dedup.link(table(spark, sf_dir, "embeddings"))
 
