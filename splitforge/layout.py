@@ -24,6 +24,8 @@ log = logging.getLogger(__name__)
 #: Columns that a layout adds to the rows.
 ADDED = ("split_id", "ikey", "pos")
 FOOTER_BYTES = 16
+#: Splits whose headers the driver keeps and names one by one in a scan; more stay a table.
+NAMED_SPLITS = 10_000
 
 
 @dataclass(frozen=True)
@@ -73,10 +75,25 @@ class IndexedLayout:
         key = T.StructField("ikey", {"long": T.LongType(), "double": T.DoubleType(), "string": T.StringType()}[self.key_type])
         return T.StructType([*self.schema.fields, key, T.StructField("pos", T.LongType()), T.StructField("split_id", T.LongType())])
 
-    def data(self) -> DataFrame:
-        """All rows with ADDED columns."""
+    @cached_property
+    def _files(self) -> DataFrame:
         return self.spark.read.schema(self.stored_schema).parquet(f"{self.path}/data")
 
+    def data(self) -> DataFrame:
+        """All rows with ADDED columns; the files are listed once."""
+        return self._files
+
+    @cached_property
+    def known_splits(self) -> list[tuple[int, Key | None, Key | None]] | None:
+        """(split_id, first key, last key) of every split, kept by the driver up to NAMED_SPLITS of them, else None."""
+        rows = self.headers().select("split_id", "first_key", "last_key").limit(NAMED_SPLITS + 1).collect()
+        return [tuple(r) for r in rows] if len(rows) <= NAMED_SPLITS else None
+
+    def changed(self) -> None:
+        """Forget what is kept of the files: they were added to."""
+        for name in ("_files", "known_splits", "has_manifests"):
+            self.__dict__.pop(name, None)
+
     def rows(self) -> DataFrame:
         """The table as it was: a full scan stays possible."""
         return self.data().select(*self.columns)
@@ -117,6 +134,7 @@ def write_manifests(layout: IndexedLayout, generation: int = 0, first_split: int
     ``end_split``) and replaces none but its own.
     """
     spec = layout.spec
+    layout.changed()
     data = layout.data()
     if first_split is not None:
         data = data.where((F.col("split_id") >= first_split) & (F.col("split_id") < end_split))

@@ -11,15 +11,11 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.keys import order_key
-from ..functions.overlap import SEEKS, classify_range
+from ..functions.overlap import SEEKS, classify, classify_range
 from ..functions.ranges import KeyRange, union
-from ..layout import IndexedLayout, LayoutSpec, write_manifests
+from ..layout import NAMED_SPLITS, IndexedLayout, LayoutSpec, write_manifests
 from ..session import new_path
 
-#: Splits that a scan names one by one; more are sent as a table to a semi join.
-NAMED_SPLITS = 10_000
-
-
 def arrival_split_ids(df: DataFrame, split_rows: int) -> DataFrame:
     """``df`` (a file scan) with ``split_id`` (runs of ``split_rows`` rows of a file) and ``__at``, the row in the split.
 
@@ -147,6 +143,16 @@ def _in_splits(data: DataFrame, splits: DataFrame) -> DataFrame:
     return data.join(splits, "split_id", "left_semi")
 
 
+def _touched_rows(layout: IndexedLayout, ranges: Sequence[KeyRange]) -> DataFrame:
+    """Rows of the touched splits; headers that the driver keeps name them without a job."""
+    if layout.known_splits is None:
+        return layout.data().join(touched_splits(layout, ranges), "split_id", "left_semi")
+    ids = [i for i, first, last in layout.known_splits if any(classify(r, first, last) != "none" for r in ranges)]
+    if len(ids) == len(layout.known_splits):
+        return layout.data()
+    return layout.data().where(F.col("split_id").isin(ids) if ids else F.lit(False))
+
+
 def read(layout: IndexedLayout, ranges: KeyRange | Sequence[KeyRange], columns: Sequence[str] | None = None, access: str = "index") -> DataFrame:
     """Rows whose key lies in the ranges, by the index or by a scan.
 
@@ -168,10 +174,10 @@ def read(layout: IndexedLayout, ranges: KeyRange | Sequence[KeyRange], columns:
             rows = rows | r.on(key)
         return data.where(rows).select(*columns)
     if layout.spec.part is None:
-        return _in_splits(data, touched_splits(layout, wanted)).where(condition).select(*columns)
+        return _touched_rows(layout, wanted).where(condition).select(*columns)
     lo, hi = layout.spec.part
     inside = (F.col("pos") >= lo) & (F.col("pos") < hi)
-    covered = _in_splits(data, touched_splits(layout, wanted)).where(inside & condition)
+    covered = _touched_rows(layout, wanted).where(inside & condition)
     return covered.select(*columns).unionByName(data.where(~inside & condition).select(*columns))
 
 
