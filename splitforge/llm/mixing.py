@@ -68,7 +68,8 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: int = M
     bucket = F.least(F.col("buckets") - 1, F.floor(F.col("buckets") * (1.0 - F.exp(-0.7 * F.col("key")))))
     rows = base.join(sources.withColumnRenamed("source", "of"), F.col("source").eqNullSafe(F.col("of"))).drop("of")
     rows = rows.withColumn("bucket", bucket)
-    sums = rows.groupBy("source", "bucket").agg(F.sum("size").alias("held"), F.max("rest").alias("most"))
+    # Written, so that the sums meet by (source, bucket) and only their totals by source.
+    sums = materialise(rows.groupBy("source", "bucket").agg(F.sum("size").alias("held"), F.max("rest").alias("most")), "buckets")
     upto = F.sum("held").over(Window.partitionBy("source").orderBy("bucket"))
     sums = sums.withColumn("first", upto - F.col("held")).where("first < most")
     edge = sums.select(F.col("source").alias("of"), F.col("bucket").alias("edge"), "first", (F.col("first") + F.col("held") > F.col("most")).alias("partly"))

@@ -244,7 +244,15 @@ def _part_edges(rows: DataFrame, percent: int) -> DataFrame:
         known = None if labels[0] is None else labels
         asked = None if queries[0] is None else queries
         found = tree_links(sets, percent, known, asked)
-        return pa.table({"a": pa.array([ids[j] for j, _ in found], pa.int64()), "b": pa.array([ids[k] for _, k in found], pa.int64())})
+        # Stars around the least set of each group, which the components settle soonest from.
+        parent = list(range(len(ids)))
+        for j, k in found:
+            j, k = _find(parent, j), _find(parent, k)
+            low, high = (j, k) if ids[j] < ids[k] else (k, j)
+            parent[high] = low
+        linked = sorted({k for pair in found for k in pair})
+        edges = [(ids[k], ids[r]) for k in linked if (r := _find(parent, k)) != k]
+        return pa.table({"a": pa.array([a for a, _ in edges], pa.int64()), "b": pa.array([b for _, b in edges], pa.int64())})
 
     return rows.groupBy("block", "part").applyInArrow(one, "a long, b long")
 

@@ -32,7 +32,7 @@ SPACE_MARK = "▁"
 _LATIN = "A-Za-zÀ-ÖØ-öø-ÿ"
 _PUNCTUATION = ".,!?;:|$%&*#\"()="
 #: Segments kept by a worker before its cache starts anew.
-CACHE_SEGMENTS = 800_000
+CACHE_SEGMENTS = 600_000
 #: Token pairs whose compatibility a worker remembers.
 CACHE_PAIRS = 400_000
 #: Documents whose ids are held at once.

@@ -97,7 +97,7 @@ class ByteTokenizer:
                 self.seen.clear()
             cut = [None if t and any(a in t for a in self.added) else self.pattern.findall(t or "") for t in group]
             found = [list(map(self.seen.get, chunks or ())) for chunks in cut]
-            gaps = [[k for k, v in enumerate(values) if v is None] if None in values else () for values in found]
+            gaps = [[k for k, v in enumerate(values) if v is None] for values in found]
             self._learn({chunks[k] for chunks, gap in zip(cut, gaps, strict=True) for k in gap})
             for text, chunks, values, gap in zip(group, cut, found, gaps, strict=True):
                 if chunks is None:  # an added token may take any place in the text
@@ -137,11 +137,16 @@ def pack(values: np.ndarray) -> tuple[bytes, bytes]:
 def unpack(control: bytes, data: bytes, n: int) -> np.ndarray:
     """The values that :func:`pack` was given."""
     size = _LENGTHS[np.frombuffer(control, np.uint8)].reshape(-1)[:n]
-    start = np.cumsum(size, dtype=np.int64) - size
+    start = np.cumsum(size, dtype=np.int64)
+    start -= size
     raw = np.zeros(len(data) + 4, np.uint8)
     raw[: len(data)] = np.frombuffer(data, np.uint8)
+    most = int(size.max(initial=1))
+    if most <= 2:  # the usual case: bytes pair up
+        pair = raw[:-1].astype(np.uint16) | raw[1:].astype(np.uint16) << 8
+        return np.where(size > 1, pair[start], raw[start]).astype(np.uint32)
     out = raw[start].astype(np.uint32)
-    for k in range(1, int(size.max(initial=1))):
+    for k in range(1, most):
         has = np.flatnonzero(size > k)
         out[has] |= raw[start[has] + k].astype(np.uint32) << np.uint32(8 * k)
     return out
