@@ -12,8 +12,7 @@ Null or empty text has the end id only; null ids sort first; repeated rows stay.
 from __future__ import annotations
 
 import zlib
-from collections.abc import Iterable, Iterator
-from itertools import filterfalse, islice
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -22,17 +21,14 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import drop_path, materialise, scratch_path, steady
+from .common import drop_path, materialise, scratch_path, steady, text_chunks, word_hashes
 
 #: Ids a block holds before the next document opens a new one.
 BLOCK_IDS = 1 << 18
 COUNT_BLOCK = 1024
-#: Text chunks a worker keeps; texts whose new chunks are encoded together.
-CACHE_CHUNKS, GROUP_TEXTS = 1_300_000, 128
-#: Fixed value: white space as the pre-tokenizer's pattern means it.
-_WHITE = "\\t-\\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
+#: Text chunks a worker keeps, and its hash slots.
+CACHE_CHUNKS, SLOTS_LOG2 = 1_500_000, 22
 _LATIN = "A-Za-z\\xc0-\\xd6\\xd8-\\xf6\\xf8-\\xff"
-_STOPS = ".,!?;:|$%&*#\"()="
 
 _LENGTHS = ((np.arange(256)[:, None] >> np.array([0, 2, 4, 6]) & 3) + 1).astype(np.uint8)  # control byte -> four sizes
 
@@ -44,8 +40,44 @@ def byte_letters() -> dict[int, str]:
     return {b: chr(b) if b in shown else chr(256 + hidden.index(b)) for b in range(256)}
 
 
+_SPACE = np.zeros(256, bool)
+_SPACE[[9, 10, 11, 12, 13, 32]] = True
+_LETTER = np.zeros(256, bool)
+_LETTER[[*range(65, 91), *range(97, 123)]] = True
+_MARK = np.zeros(256, bool)
+_MARK[[c for c in range(33, 127) if not chr(c).isalnum()]] = True
+#: UTF-8 beginnings of white space beyond ASCII; a text that holds one is encoded whole by the library.
+_WIDE_SPACE = (b"\xc2\x85", b"\xc2\xa0", b"\xe1\x9a\x80", b"\xe2\x80", b"\xe2\x81\x9f", b"\xe3\x80\x80")
+
+
+def safe_cuts(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
+    """Starts of chunks, at places where the tokenizer's pattern cuts whatever stands around them.
+
+    That is before a single space or around another single white-space byte (both neighbours
+    solid), and between a Latin letter and a punctuation mark.
+    """
+    n = len(data)
+    cut = np.zeros(n + 1, bool)
+    space = _SPACE[data]
+    single = space.copy()
+    single[1:] &= ~space[:-1]
+    single[:-1] &= ~space[1:]
+    single[-1:] = False
+    cut[:-1] |= single
+    cut[1:] |= single & (data != 32)
+    letter = _LETTER[data]
+    letter[1:] |= (data[:-1] == 0xC3) & (data[1:] >= 0x80) & (data[1:] != 0x97) & (data[1:] != 0xB7)
+    cut[1:n] |= letter[:-1] & _MARK[data[1:]]
+    cut[offsets[:-1]] = True
+    return np.flatnonzero(cut[:n])
+
+
 class ByteTokenizer:
-    """A tokenizers file with a worker's cache of text chunks, cut at places where its pattern always cuts."""
+    """A tokenizers file with a worker's table of chunks, found by 64-bit hash.
+
+    Chunks end where the pattern always cuts, so each is encoded once by the library, whatever text it
+    stands in. The table starts anew when it holds CACHE_CHUNKS.
+    """
 
     def __init__(self, path: str):
         import os
@@ -54,58 +86,105 @@ class ByteTokenizer:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.seen: dict[str, bytes] = {}
         self.library = Tokenizer.from_file(path)
-        self.added = [t.content for t in self.library.get_added_tokens_decoder().values()]
+        self.added = [t.content.encode() for t in self.library.get_added_tokens_decoder().values()]
         self.size = self.library.get_vocab_size(with_added_tokens=True)
         self.kind = np.uint16 if self.size <= 1 << 16 else np.uint32
         self.word, self.plain = re.compile(f" ?[{_LATIN}]+"), re.compile("^ ?[A-Za-z]+$", re.M)
         self.merger = Tokenizer(self.library.model)
         self.letters = byte_letters()
         self.line_end = self.library.encode("\n", add_special_tokens=False).ids[-1]
-        self.pattern = re.compile(f" ?[{_LATIN}]+(?=[{re.escape(_STOPS)} \\n])| ?[^{_WHITE}]+|[{_WHITE}]+(?![^{_WHITE}])|[{_WHITE}]")
+        self._forget()
+
+    def _forget(self) -> None:
+        self.slots = np.full(1 << SLOTS_LOG2, -1, np.int32)
+        self.keys, self.starts, self.sizes = np.zeros(1 << 16, np.uint64), np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int64)
+        self.pool, self.held, self.used = np.zeros(1 << 18, self.kind), 0, 0
+
+    def _whole(self, text: str) -> np.ndarray:
+        return np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind)
 
-    def _learn(self, chunks: set[str]) -> None:
-        """Encode new chunks. Plain words, which the pattern never cuts, go to the library's merge model in
-        one call, with a line end as a token of its own between them."""
+    def _encode_chunks(self, chunks: list[str]) -> list[bytes]:
+        """Ids of different chunks. Plain words, which the pattern never cuts, go to the library's merge model
+        in one call, with a line end as a token of its own between them."""
         plain = self.plain.findall("\n".join(chunks))
         other = [c for c in chunks if not c.isascii() and self.word.fullmatch(c)]
-        words = plain + other
+        words, found = plain + other, {}
         if words:
             parts = [self.letters[10]] * (2 * len(words))
             shown = "\n".join(plain).replace(" ", self.letters[32]).split("\n") if plain else []
             parts[::2] = shown + [c.encode().decode("latin-1").translate(self.letters) for c in other]
-            found = self.merger.encode_batch_fast([parts], is_pretokenized=True, add_special_tokens=False)[0].ids
-            ids = np.array(found, self.kind)
+            ids = np.array(self.merger.encode_batch_fast([parts], is_pretokenized=True, add_special_tokens=False)[0].ids, self.kind)
             ends = np.flatnonzero(ids == self.line_end)
             if len(ends) == len(words):
                 raw, width = ids.tobytes(), ids.itemsize
                 ends *= width
-                starts = np.concatenate([[0], ends[:-1] + width])
-                self.seen.update((c, raw[i:j]) for c, i, j in zip(words, starts.tolist(), ends.tolist(), strict=True))
-        for chunk in filterfalse(self.seen.__contains__, chunks):
-            self.seen[chunk] = np.array(self.library.encode(chunk, add_special_tokens=False).ids, self.kind).tobytes()
+                begins = np.concatenate([[0], ends[:-1] + width])
+                found = {c: raw[i:j] for c, i, j in zip(words, begins.tolist(), ends.tolist(), strict=True)}
+        return [found[c] if c in found else self._whole(c).tobytes() for c in chunks]
+
+    def _rows(self, hashes: np.ndarray) -> np.ndarray:
+        """Table rows of hashes, -1 where unknown."""
+        mask = np.uint64((1 << SLOTS_LOG2) - 1)
+        out = self.slots[(hashes & mask).astype(np.int64)]
+        out[self.keys[out] != hashes] = -1
+        lost = np.flatnonzero(out < 0)
+        again = self.slots[(hashes[lost] >> np.uint64(SLOTS_LOG2) & mask).astype(np.int64)]
+        again[self.keys[again] != hashes[lost]] = -1
+        out[lost] = again
+        return out
+
+    def _add(self, hashes: np.ndarray, blobs: list[bytes]) -> None:
+        ids = np.frombuffer(b"".join(blobs), self.kind)
+        sizes = np.fromiter(map(len, blobs), np.int64, len(blobs)) // ids.itemsize
+        first, last = self.held, self.held + len(hashes)
+        while last > len(self.keys):
+            self.keys, self.starts, self.sizes = (np.concatenate([x, np.zeros_like(x)]) for x in (self.keys, self.starts, self.sizes))
+        while self.used + len(ids) > len(self.pool):
+            self.pool = np.concatenate([self.pool, np.zeros_like(self.pool)])
+        self.keys[first:last], self.sizes[first:last] = hashes, sizes
+        self.starts[first:last] = self.used + np.cumsum(sizes) - sizes
+        self.pool[self.used : self.used + len(ids)] = ids
+        self.held, self.used = last, self.used + len(ids)
+        mask = np.uint64((1 << SLOTS_LOG2) - 1)
+        one, two = (hashes & mask).astype(np.int64), (hashes >> np.uint64(SLOTS_LOG2) & mask).astype(np.int64)
+        self.slots[np.where(self.slots[one] < 0, one, two)] = np.arange(first, last, dtype=np.int32)
+
+    def encode_texts(self, data: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
+        """Ids of each text of a run of UTF-8 bytes."""
+        if not len(data):
+            return [np.zeros(0, self.kind)] * (len(offsets) - 1)
+        if self.held > CACHE_CHUNKS:
+            self._forget()
+        full = np.flatnonzero(np.diff(offsets))
+        starts = safe_cuts(data, np.append(offsets[full], len(data)))
+        ends = np.append(starts[1:], len(data))
+        hashes = word_hashes(data, starts, ends)
+        rows, raw = self._rows(hashes), data.tobytes()
+        unknown = np.flatnonzero(rows < 0)
+        if len(unknown):
+            new, at = np.unique(hashes[unknown], return_index=True)
+            at = unknown[at]
+            chunks = [raw[s:e].decode("utf-8", "replace") for s, e in zip(starts[at].tolist(), ends[at].tolist(), strict=True)]
+            known = dict.fromkeys(chunks)
+            for c, blob in zip(known, self._encode_chunks(list(known)), strict=True):
+                known[c] = blob
+            self._add(new, [known[c] for c in chunks])
+            rows[unknown] = self.held - len(new) + np.searchsorted(new, hashes[unknown])
+        sizes = self.sizes[rows]
+        upto = np.cumsum(sizes)
+        ids = self.pool[np.arange(upto[-1]) + np.repeat(self.starts[rows] - upto + sizes, sizes)]
+        border = np.concatenate([[0], upto])[np.searchsorted(starts, offsets)]
+        out = [ids[s:e] for s, e in zip(border[:-1].tolist(), border[1:].tolist(), strict=True)]
+        if any(x in raw for x in (*self.added, *_WIDE_SPACE)):
+            for k, (s, e) in enumerate(zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)):
+                if any(x in raw[s:e] for x in (*self.added, *_WIDE_SPACE)):
+                    out[k] = self._whole(raw[s:e].decode("utf-8", "replace"))
+        return out
 
     def encode(self, text: str | None) -> np.ndarray:
-        return next(self.encode_all([text]))
-
-    def encode_all(self, texts: Iterable[str | None]) -> Iterator[np.ndarray]:
-        """Ids of each text; chunks not seen yet go to the library many at a time."""
-        texts = iter(texts)
-        while group := list(islice(texts, GROUP_TEXTS)):
-            if len(self.seen) > CACHE_CHUNKS:
-                self.seen.clear()
-            cut = [None if t and any(a in t for a in self.added) else self.pattern.findall(t or "") for t in group]
-            found = [list(map(self.seen.get, chunks or ())) for chunks in cut]
-            gaps = [[k for k, v in enumerate(values) if v is None] for values in found]
-            self._learn({chunks[k] for chunks, gap in zip(cut, gaps, strict=True) for k in gap})
-            for text, chunks, values, gap in zip(group, cut, found, gaps, strict=True):
-                if chunks is None:  # an added token may take any place in the text
-                    yield np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind)
-                    continue
-                for k in gap:
-                    values[k] = self.seen[chunks[k]]
-                yield np.frombuffer(b"".join(values), self.kind)
+        data = np.frombuffer((text or "").encode(), np.uint8)
+        return self.encode_texts(data, np.array([0, len(data)]))[0]
 
 
 _TOKENIZERS: dict[str, ByteTokenizer] = {}
@@ -163,7 +242,7 @@ def _tokenize(docs: DataFrame, path: str, end_id: int) -> DataFrame:
         names = ["doc_id", "n", "ids", "block", "counts"]
         for batch in steady(batches):
             sizes, blobs, held, waiting = [], [], [], 0
-            for found in own.encode_all(t.as_py() for t in batch.column(1)):
+            for found in (ids for _, _, data, offsets in text_chunks(batch) for ids in own.encode_texts(data, offsets)):
                 ids = np.concatenate([found.astype(kind, copy=False), end])
                 sizes.append(len(ids))
                 blobs.append(squeeze.compress(ids.tobytes()))
