@@ -91,6 +91,10 @@ def build(df: DataFrame, key: str, spec: LayoutSpec | None = None, path: str | N
     writer = stored.write.partitionBy("split_id")
     writer.options(**spec.file_options).mode("overwrite").parquet(f"{path}/data")
     write_manifests(layout)
+    if spec.index_placement == "inline":
+        from ..sources.splits import store_inline
+
+        store_inline(layout)
     return layout
 
 

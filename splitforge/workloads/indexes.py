@@ -16,7 +16,7 @@ from ..operators import index
 from ..registry import register
 from ..session import new_path
 from ..sources import convert
-from ..sources.splits import IndexedSplitSource
+from ..sources.splits import IndexedSplitSource, InlineSplitSource, store_inline
 from . import stored
 
 PRICE = KeyRange(499000.0, None, False)
@@ -56,6 +56,15 @@ def sel_pysource(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.where(PRICE.on(F.col("ikey"))).select(*COLUMNS)
 
 
+def sel_inline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Selection over splits that carry their index in their own file."""
+    layout = _prices(spark, sf_dir)
+    path = stored.once(spark, sf_dir, "inline orders", lambda: store_inline(layout))
+    spark.dataSource.register(InlineSplitSource)
+    rows = spark.read.format("inline_splits").schema(layout.stored_schema).option("lo", str(PRICE.lo)).load(path)
+    return rows.where(PRICE.on(F.col("ikey"))).select(*COLUMNS)
+
+
 def sel_nodes(chunks: int):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         make = lambda: baselines.build_node_databases(table(spark, sf_dir, "orders"), "o_orderkey", "o_totalprice", 4, chunks)
@@ -224,7 +233,7 @@ def measure_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 for _name, _query in {
     "q_sel_stock": sel_stock, "q_sel_scan_on_layout": sel_scan_on_layout, "q_sel_index_arrival": sel_index("arrival"), "q_sel_index_range": sel_index("range"),
-    "q_sel_pysource": sel_pysource, "q_sel_nodedb": sel_nodes(1), "q_sel_nodedb_chunks": sel_nodes(20), "q_sel_small": sel_index("arrival", 1000), "q_sel_large": sel_index("arrival", 4000),
+    "q_sel_pysource": sel_pysource, "q_sel_inline": sel_inline, "q_sel_nodedb": sel_nodes(1), "q_sel_nodedb_chunks": sel_nodes(20), "q_sel_small": sel_index("arrival", 1000), "q_sel_large": sel_index("arrival", 4000),
 }.items():
     register(_name, _query, PRICE_SQL)
 for _name, _query in {"q_sel_partial_index": sel_partial, "q_sel_secondary": sel_secondary}.items():

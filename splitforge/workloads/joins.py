@@ -158,6 +158,23 @@ def join_three_way(spark: SparkSession, sf_dir: str) -> DataFrame:
     return joined.groupBy("o_orderpriority").agg(F.count("*").alias("n"), F.sum("n_lines").alias("lines"))
 
 
+# ------------------------------------------------------- what the co-layout holds
+
+
+def copart_headers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of each table in each of eight splits under modulo placement, from the stored tables."""
+    layout = stored.plain_pair(spark, sf_dir)
+    parts = [layout.stored(n).groupBy(F.pmod("jk", F.lit(8)).cast("int").alias("split_id"), F.lit(n).alias("rel")).agg(F.count("*").alias("n_rows")) for n in ("lineitem", "orders")]
+    return parts[0].unionByName(parts[1])
+
+
+def copart_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Both tables, read back from the interleaved layout: key and money of every row."""
+    layout = stored.interleaved_pair(spark, sf_dir)
+    orders = colocate.read_interleaved(layout, "orders").select(F.lit("orders").alias("rel"), F.col("o_orderkey").alias("k"), F.col("o_totalprice").alias("v"))
+    return orders.unionByName(colocate.read_interleaved(layout, "lineitem").select(F.lit("lineitem").alias("rel"), F.col("l_orderkey").alias("k"), F.col("l_extendedprice").alias("v")))
+
+
 # ------------------------------------------------------- outer, semi and anti
 
 
@@ -262,3 +279,6 @@ register("q_asof_floor", asof_floor, "SELECT o.o_orderkey, (SELECT max(p.o_order
 register("q_merge_phase", merge_phase, "SELECT l_suppkey, CAST(sum(CAST(l_extendedprice AS DECIMAL(18,2))) AS DOUBLE) AS revenue, count(*) FILTER (WHERE l_quantity > 25) AS large FROM lineitem GROUP BY 1 HAVING count(*) FILTER (WHERE l_quantity > 25) > 0")
 register("q_one_round_multiway", one_round_multiway, "SELECT c_mktsegment, count(*) AS n FROM customer JOIN orders ON c_custkey = o_custkey JOIN lineitem ON l_orderkey = o_orderkey GROUP BY 1")
 register("q_ablation", ablation)
+register("q_copart_headers", copart_headers, "SELECT (l_orderkey % 8)::INT AS split_id, 'lineitem' AS rel, count(*) AS n_rows FROM lineitem GROUP BY 1 UNION ALL SELECT (o_orderkey % 8)::INT, 'orders', count(*) FROM orders GROUP BY 1")
+register("q_copart_roundtrip", copart_roundtrip, "SELECT 'orders' AS rel, o_orderkey AS k, o_totalprice AS v FROM orders UNION ALL SELECT 'lineitem', l_orderkey, l_extendedprice FROM lineitem")
+register("q_copart_read_one_side", lambda spark, sf_dir: colocate.read_interleaved(stored.interleaved_pair(spark, sf_dir), "orders"), "SELECT * FROM orders")

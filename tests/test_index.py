@@ -112,3 +112,14 @@ def test_split_size_trades_tasks_for_coverage(spark, sf):
     assert measures.coverage(large, r)[2] > 3 * measures.coverage(small, r)[2]
     a, b = (measures.recovery_rows(150_000, n, 10)["lost_per_task"] for n in (1000, 4000))
     assert b == 4 * a
+
+
+def test_sidecar_is_optional(spark, sf):
+    from splitforge.sources.splits import InlineSplitSource
+
+    lay = index.build(table(spark, sf, "orders"), "o_totalprice", LayoutSpec(split_rows=200, page_rows=16, index_placement="inline"))
+    spark.dataSource.register(InlineSplitSource)
+    for lo, hi in ((100_000.0, 120_000.0), (0.0, 1e9), (7.0, 8.0)):
+        rows = spark.read.format("inline_splits").schema(lay.stored_schema).option("lo", str(lo)).option("hi", str(hi)).load(f"{lay.path}/_inline")
+        got = rows.where(KeyRange(lo, hi, True, True).on(F.col("ikey"))).select(*lay.columns)
+        assert measures.same_rows(got, index.read(lay, KeyRange(lo, hi, True, True)))
