@@ -257,9 +257,19 @@ def _part_edges(rows: DataFrame, percent: int) -> DataFrame:
     return rows.groupBy("block", "part").applyInArrow(one, "a long, b long")
 
 
-def _component_labels(members: DataFrame, edges: DataFrame) -> DataFrame:
-    labels = connected_components(edges).withColumnRenamed("node", "set_id")
-    return members.join(labels, "set_id", "left").withColumn("label", F.coalesce("component", "set_id")).drop("component")
+def _rest(labelled: DataFrame, outside: DataFrame, sets: DataFrame) -> DataFrame:
+    """Parts that compare the members outside a block's largest component with all its members of near sizes."""
+    steps = labelled.groupBy("block", "step").agg(F.ceil(F.count("*") / PART_SETS).alias("parts"))
+    near = outside.select("block", "set_id", "label", F.explode(F.array(*[F.col("step") + k for k in (-1, 0, 1)])).alias("step"))
+    asked = near.join(steps, ["block", "step"]).select(
+        "block", "step", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), "set_id", "label", F.lit(True).alias("query")
+    )
+    held = labelled.join(steps, ["block", "step"]).select(
+        "block", "step", F.pmod(F.xxhash64("set_id"), F.col("parts")).alias("part"), "set_id", "label", F.lit(False).alias("query")
+    )
+    held = held.join(near.select("block", "step").distinct(), ["block", "step"], "left_semi")
+    rows = held.union(asked).withColumn("part", F.xxhash64("step", "part"))
+    return rows.join(sets.select("set_id", "tokens"), "set_id").select("block", "part", "set_id", "label", "query", "tokens")
 
 
 def components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
@@ -322,22 +332,22 @@ def components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
                 )
 
     found = materialise(docs.mapInArrow(candidates, "doc_id long, d1 long, n long, shared array<long>, tokens binary").where("doc_id is not null"), "candidates")
-    # One row for each distinct set: that of its smallest document.
-    chosen = found.groupBy("d1", "n").agg(F.min("doc_id").alias("doc_id"))
+    # One row for each distinct set; equal ones are dropped before they are sent.
+    sets = found.select(F.col("d1").alias("set_id"), "n", "shared", "tokens").dropDuplicates(["set_id"])
+    sets = materialise(sets, "sets")
     # Sets meet where they share a number and their sizes allow a link: sizes differ by one step at most.
     step = F.floor(F.log(F.col("n").cast("double")) / float(np.log(100.0 / percent) + 1e-9))
-    keys = found.withColumn("step", F.explode(F.array(step, step + 1))).select("d1", "step", F.explode("shared").alias("token")).distinct()
-    holders = keys.groupBy("token", "step").agg(F.min("d1").alias("block"), F.max("d1").alias("most")).where("block < most")
-    holders = materialise(holders, "holders")
-    members = keys.join(holders, ["token", "step"]).select("block", F.col("d1").alias("set_id")).distinct()
+    keys = sets.withColumn("step", F.explode(F.array(step, step + 1))).select("set_id", "step", F.explode("shared").alias("token"))
+    holders = keys.groupBy("token", "step").agg(F.min("set_id").alias("block"), F.max("set_id").alias("most")).where("block < most")
+    holders = materialise(holders, "holders")  # so that the join may split a frequent number
+    members = keys.join(holders, ["token", "step"]).select("block", "set_id").distinct()
     members = materialise(members, "members")
-    counts = materialise(members.groupBy("block").agg(F.count("*").alias("sets")), "blocks")  # so joins may split large blocks
-    sets = found.join(chosen, ["d1", "n", "doc_id"], "left_semi").select(F.col("d1").alias("set_id"), "n", "tokens").dropDuplicates(["set_id"])
-    sets = materialise(sets.join(members.select("set_id").distinct(), "set_id", "left_semi"), "sets")
+    counts = members.groupBy("block").agg(F.count("*").alias("sets")).where(F.col("sets") > PART_SETS)
+    counts = materialise(counts, "blocks")  # large blocks only; the others are one part
 
     parts = F.ceil(F.col("sets") / PART_SETS)
     draw = F.pmod(F.xxhash64("set_id"), F.lit(1 << 40))
-    dealt = members.join(counts, "block").withColumn("parts", parts)
+    dealt = members.join(counts, "block", "left").withColumn("parts", F.coalesce(parts, F.lit(1).cast("long")))
     pivot = (F.col("parts") > 1) & (F.pmod(draw, F.col("sets")) < PART_PIVOTS)
     places = F.when(pivot, F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).otherwise(F.array(F.pmod(F.floor(draw / 1024), F.col("parts"))))
     dealt = dealt.select("block", "set_id", F.explode(places).alias("part"))
@@ -346,26 +356,18 @@ def components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     edges = materialise(_part_edges(rows, percent), "links")
 
     # What the parts of large blocks left outside their block's largest component.
-    large = members.join(counts.where(F.col("sets") > PART_SETS), "block", "left_semi")
-    if not large.isEmpty():
-        labelled = materialise(_component_labels(large, edges).join(sets.select("set_id", "n"), "set_id"), "labelled")
+    labels = materialise(connected_components(edges), "components")
+    if not counts.isEmpty():
+        large = members.join(counts, "block", "left_semi").join(labels.withColumnRenamed("node", "set_id"), "set_id", "left")
+        large = large.select("block", "set_id", F.coalesce("component", "set_id").alias("label")).join(sets.select("set_id", "n"), "set_id")
+        labelled = materialise(large.withColumn("step", step).drop("n"), "labelled")
         most = labelled.groupBy("block", "label").agg(F.count("*").alias("rows")).groupBy("block").agg(F.max_by("label", F.struct("rows", "label")).alias("main"))
-        labelled = labelled.join(most, "block").withColumn("step", step).withColumn("query", F.col("label") != F.col("main")).drop("main")
-        steps = labelled.groupBy("block", "step").agg(F.count("*").alias("rows"))
-        steps = steps.withColumn("parts", F.ceil(F.col("rows") / PART_SETS)).drop("rows")
-        first = labelled.join(steps, ["block", "step"]).select(
-            "block", "step", F.pmod(F.xxhash64("set_id"), F.col("parts")).alias("part"), "set_id", "label", F.lit(False).alias("query")
-        )
-        near = labelled.where("query").select("block", "set_id", "label", F.explode(F.array(*[F.col("step") + k for k in (-1, 0, 1)])).alias("step"))
-        second = near.join(steps, ["block", "step"]).select(
-            "block", "step", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), "set_id", "label", F.lit(True).alias("query")
-        )
-        rest = first.join(second.select("block", "step", "part").distinct(), ["block", "step", "part"], "left_semi").union(second)
-        rest = rest.withColumn("part", F.xxhash64("step", "part")).join(sets.select("set_id", "tokens"), "set_id")
-        more = _part_edges(rest.select("block", "part", "set_id", "label", "query", "tokens"), percent)
-        edges = materialise(edges.unionByName(more), "links")
-
-    labels = connected_components(edges).select(F.col("node").alias("d1"), "component")
+        outside = materialise(labelled.join(most, "block").where("label <> main").drop("main"), "outside")
+        if not outside.isEmpty():
+            more = materialise(_part_edges(_rest(labelled, outside, sets), percent), "links")
+            if not more.isEmpty():
+                labels = connected_components(labels.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more))
+    labels = labels.select(F.col("node").alias("d1"), "component")
     classes_of = profile.where("n > 0 and doc_id is not null").groupBy("d1", "d2", "n").agg(F.min("doc_id").alias("least"))
     classes_of = classes_of.join(labels, "d1", "left").withColumn("component", F.coalesce("component", "d1"))
     least = classes_of.groupBy("component").agg(F.min("least").alias("component_id"))
