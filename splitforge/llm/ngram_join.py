@@ -95,7 +95,8 @@ def _profile(docs: DataFrame, size: int) -> DataFrame:
                     [batch.column(0)[row:end], _signed(first), _signed(second), pa.array(np.diff(before), pa.int64()), pa.nulls(rows, pa.int32()), pa.nulls(rows, pa.binary())],
                     names=names,
                 )
-        parts = sketch.reshape(-1, SKETCH_BLOCK)
+        most = int(sketch.max(initial=0))
+        parts = sketch.astype(np.uint8 if most < 1 << 8 else np.uint16 if most < 1 << 16 else np.uint32).reshape(-1, SKETCH_BLOCK)  # as narrow as it may be
         used = np.flatnonzero(parts.any(1))
         nothing = pa.nulls(len(used), pa.int64())
         yield pa.RecordBatch.from_arrays(
@@ -109,7 +110,10 @@ def _frequency_classes(rows: DataFrame) -> np.ndarray:
     """Class 0..63 of each sketch counter: 0 near the mean, then by powers of sqrt 2."""
 
     def add(key: tuple, table: pa.Table) -> pa.Table:
-        total = np.sum([np.frombuffer(x, np.uint32).astype(np.int64) for x in table.column("counts").to_pylist()], 0)
+        kinds = {SKETCH_BLOCK * k: np.dtype(f"u{k}") for k in (1, 2, 4)}
+        total = np.zeros(SKETCH_BLOCK, np.int64)
+        for x in table.column("counts").to_pylist():
+            total += np.frombuffer(x, kinds[len(x)])
         return pa.table({"block": pa.array([key[0].as_py()], pa.int32()), "counts": pa.array([total.tobytes()], pa.binary())})
 
     sketch = np.zeros(1 << SKETCH_LOG2, np.int64)
