@@ -213,7 +213,8 @@ def _find(parent: list[int], k: int) -> int:
 def tree_links(sets: list[np.ndarray], percent: int, labels: list[int] | None = None, queries: list[bool] | None = None) -> list[tuple[int, int]]:
     """Links (by position) that connect all linked sets; pairs already connected are left out.
 
-    ``labels``: sets of equal label count as connected. ``queries``: only pairs with such a set.
+    ``labels``: sets of equal label count as connected. ``queries``: such sets are compared with
+    the others, not with each other.
     """
     parent = list(range(len(sets)))
     if labels is not None:
@@ -224,7 +225,7 @@ def tree_links(sets: list[np.ndarray], percent: int, labels: list[int] | None =
     if queries is None:
         turn = [(k, True, True) for k in np.argsort([len(s) for s in sets], kind="stable").tolist()]
     else:
-        turn = [(k, False, True) for k in range(len(sets)) if not queries[k]] + [(k, True, True) for k in range(len(sets)) if queries[k]]
+        turn = [(k, False, True) for k in range(len(sets)) if not queries[k]] + [(k, True, False) for k in range(len(sets)) if queries[k]]
     for k, ask, put in turn:
         if ask:
             def take(j: int, k: int = k) -> None:
@@ -262,7 +263,8 @@ def _part_edges(rows: DataFrame, percent: int) -> DataFrame:
 
 
 def _rest(labelled: DataFrame, outside: DataFrame, sets: DataFrame) -> DataFrame:
-    """Parts that compare the members outside a block's largest component with all its members of near sizes."""
+    """Parts that compare the members outside a block's largest component with all its members of near sizes;
+    those outside are held by a part too, so they meet each other once."""
     steps = labelled.groupBy("block", "step").agg(F.ceil(F.count("*") / PART_SETS).alias("parts"))
     near = outside.select("block", "set_id", "label", F.explode(F.array(*[F.col("step") + k for k in (-1, 0, 1)])).alias("step"))
     asked = near.join(steps, ["block", "step"]).select(
