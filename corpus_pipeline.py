@@ -17,10 +17,8 @@ from splitforge.llm.queries import table, tokenizer_file
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents of no language (null or without a letter) go."""
-    languages, prototypes = langid.learn(docs)
-    found = langid.predict(docs, languages, prototypes)
-    return found.where(F.col("lang_pred") != langid.UNKNOWN).select(*docs.columns)
+    """Documents without a letter go, and those whose text is too far from every learned language."""
+    return langid.predict(docs, *langid.learn_bars(docs)).where("of_language").select(*docs.columns)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -8,6 +8,11 @@ prediction is the prototype of the largest cosine; equal cosines go to the small
 Letters count lower-cased, runs of other characters as one gap. Null texts and texts
 without letters are ``und`` with score 0, as is everything when there is nothing to learn
 from. Whole texts count, however long. Null and repeated ids are treated like others.
+
+Whether a text is of its predicted language at all is judged by its cosine. How near a
+clean text comes depends on how many trigrams speak for it, so each language has a bar for
+each size class: a share of a low quantile of what its labelled documents of that class
+score when they are left out of their own prototype.
 """
 
 from __future__ import annotations
@@ -29,6 +34,10 @@ MOST_BROADCAST = 50_000
 UNKNOWN = "und"
 #: Texts handled at once.
 RUN_CHARS, RUN_TEXTS = 1 << 18, 96
+#: A bar is this share of this quantile of a class of at least so many labelled documents.
+BAR_SHARE, BAR_QUANTILE, BAR_DOCS = 1 / 3, 0.1, 8
+#: Size classes: whole powers of two of the effective number of trigrams.
+SIZES = 32
 _SEED = 41
 _DIRECT = 128
 _SCALE = 1 << 20
@@ -97,6 +106,10 @@ class Profiles:
 
     def unit_vectors(self, texts: list[str | None]) -> np.ndarray:
         """A row of unit length for each text, zeros without letters."""
+        return self.measured(texts)[0]
+
+    def measured(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+        """(unit vectors, size classes): repeated trigrams count little towards the size."""
         owners, rows = [], []
         for k, text in enumerate(texts):
             symbols = self._symbols(text) if text else np.zeros(0, np.int32)
@@ -108,17 +121,20 @@ class Profiles:
             found = self._rows(symbols)
             rows.append(found)
             owners.append(np.full(len(found), k))
-        out = np.zeros((len(texts), self.dimensions), np.float64)
+        out, sizes = np.zeros((len(texts), self.dimensions), np.float64), np.zeros(len(texts), np.int64)
         if not rows:
-            return out
+            return out, sizes
         rows, owners = np.concatenate(rows), np.concatenate(owners)
         seen = np.flatnonzero(np.bincount(rows, minlength=self.used))
         place = np.zeros(self.used, np.int64)
         place[seen] = np.arange(len(seen))
         counts = np.bincount(owners * len(seen) + place[rows], minlength=len(texts) * len(seen))
-        out += counts.reshape(len(texts), -1).astype(np.float32) @ self.vectors[seen].astype(np.float32)
+        counts = counts.reshape(len(texts), -1).astype(np.float32)
+        out += counts @ self.vectors[seen].astype(np.float32)
         norm = np.linalg.norm(out, axis=1, keepdims=True)
-        return np.divide(out, norm, out=out, where=norm > 0)
+        total, squares = counts.sum(1, dtype=np.float64), np.einsum("ij,ij->i", counts, counts, dtype=np.float64)
+        sizes = np.minimum(np.log2(np.maximum(total**2 / np.maximum(squares, 1), 1)).astype(np.int64), SIZES - 1)
+        return np.divide(out, norm, out=out, where=norm > 0), sizes
 
 
 _PROFILES: dict[int, Profiles] = {}
@@ -145,13 +161,22 @@ def _runs(texts: pa.Array) -> Iterator[tuple[int, list[str | None]]]:
         yield start, held
 
 
-def learn(docs: DataFrame, per_language: int = LEARN_DOCS, dimensions: int = DIMENSIONS) -> tuple[list[str], np.ndarray]:
-    """(languages in order, unit prototypes) from rows (doc_id, text, lang)."""
+def _sample(docs: DataFrame, per_language: int) -> DataFrame:
+    """(lang, text) of the documents that are learned from."""
     rows = docs.where("lang is not null and text is not null").select("doc_id", "text", "lang")
     count = rows.groupBy("lang").agg(F.count("*").alias("rows"))
     chance = F.pmod(F.xxhash64("doc_id", F.lit(_SEED)), F.lit(1 << 30)) / float(1 << 30)
     few = count.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST
-    sample = rows.join(F.broadcast(count) if few else count, "lang").where(chance * F.col("rows") < per_language).select("lang", "text")
+    return rows.join(F.broadcast(count) if few else count, "lang").where(chance * F.col("rows") < per_language).select("lang", "text")
+
+
+def learn(docs: DataFrame, per_language: int = LEARN_DOCS, dimensions: int = DIMENSIONS) -> tuple[list[str], np.ndarray]:
+    """(languages in order, unit prototypes) from rows (doc_id, text, lang)."""
+    return _learn(_sample(docs, per_language), dimensions)[:2]
+
+
+def _learn(sample: DataFrame, dimensions: int) -> tuple[list[str], np.ndarray, np.ndarray]:
+    """(languages in order, unit prototypes, lengths of the prototypes before) from rows (lang, text)."""
 
     def bundle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, sums = _profiles(dimensions), {}
@@ -173,37 +198,86 @@ def learn(docs: DataFrame, per_language: int = LEARN_DOCS, dimensions: int = DIM
     schema = "lang string, bundle binary"
     found = sample.mapInArrow(bundle, schema).groupBy("lang").applyInArrow(add, schema).collect()  # one row a language
     found = sorted((r.lang, np.frombuffer(r.bundle, np.int64).astype(np.float64)) for r in found) if found else []
-    units = np.array([v / (np.linalg.norm(v) or 1.0) for _, v in found]).reshape(len(found), dimensions)
-    return [name for name, _ in found], units
+    lengths = np.array([np.linalg.norm(v) for _, v in found])
+    units = np.array([v / (n or 1.0) for (_, v), n in zip(found, lengths, strict=True)]).reshape(len(found), dimensions)
+    return [name for name, _ in found], units, lengths / _SCALE
+
+
+def learn_bars(docs: DataFrame, per_language: int = LEARN_DOCS, dimensions: int = DIMENSIONS) -> tuple[list[str], np.ndarray, np.ndarray]:
+    """(languages in order, unit prototypes, languages x size classes: the least cosine that is of the language)."""
+    sample = _sample(docs, per_language)
+    languages, units, lengths = _learn(sample, dimensions)
+    if not languages:
+        return languages, units, np.zeros((0, SIZES))
+    sent = docs.sparkSession.sparkContext.broadcast(({name: k for k, name in enumerate(languages)}, units, lengths))
+
+    def left_out(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own, (places, protos, long) = _profiles(dimensions), sent.value
+        for batch in steady(batches):
+            at = np.array([places[x] for x in batch.column(0).to_pylist()], np.int64)
+            for start, texts in _runs(batch.column(1)):
+                vectors, sizes = own.measured(texts)
+                lang = at[start : start + len(texts)]
+                n = long[lang]
+                along = (vectors * protos[lang]).sum(1) * n  # with the whole bundle, of which the text is a part
+                rest = np.sqrt(np.maximum(n * n - 2 * along + 1, 0))
+                some = vectors.any(1) & (rest > 1e-3)
+                columns = [lang[some], sizes[some], (along[some] - 1) / rest[some]]
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["lang", "size", "score"])
+        _PROFILES.clear()
+
+    scores = sample.mapInArrow(left_out, "lang long, size long, score double").groupBy("lang", "size")
+    rows = scores.agg(F.count("*").alias("docs"), F.percentile("score", F.lit(BAR_QUANTILE)).alias("low"))
+    bars = np.full((len(languages), SIZES), np.nan)
+    for r in rows.where(F.col("docs") >= BAR_DOCS).collect():  # a row for each language and size class
+        bars[r.lang, r.size] = BAR_SHARE * r.low
+    return languages, units, _filled(bars, dimensions)
+
+
+def _filled(bars: np.ndarray, dimensions: int) -> np.ndarray:
+    """Classes without enough documents take the bar of the next smaller one, as longer texts score higher.
+
+    Where there is none, the lowest bar of the others holds, at most four times what chance
+    gives; where no language has one, everything is let through.
+    """
+    bars = bars.copy()
+    for c in range(1, SIZES):
+        bars[:, c] = np.where(np.isnan(bars[:, c]), bars[:, c - 1], bars[:, c])
+    others = np.minimum(np.where(np.isnan(bars), np.inf, bars).min(0), 4 / np.sqrt(dimensions))
+    none = np.isnan(bars).all(0)
+    return np.where(np.isnan(bars), np.where(none, -1.0, others), bars)
 
 
-def predict(docs: DataFrame, languages: list[str], prototypes: np.ndarray) -> DataFrame:
-    """``docs`` plus lang_pred and score (the cosine, 0 at least)."""
-    sent = docs.sparkSession.sparkContext.broadcast((languages, prototypes))  # languages x dimensions
-    names = [c for c in docs.columns if c not in ("lang_pred", "score")]
+def predict(docs: DataFrame, languages: list[str], prototypes: np.ndarray, bars: np.ndarray | None = None) -> DataFrame:
+    """``docs`` plus lang_pred and score (the cosine, 0 at least); with bars also of_language, whether it reaches its bar."""
+    sent = docs.sparkSession.sparkContext.broadcast((languages, prototypes, bars))  # languages x dimensions
+    names = [c for c in docs.columns if c not in ("lang_pred", "score") and (bars is None or c != "of_language")]
     docs = docs.select(*names)
     place, dimensions = names.index("text"), prototypes.shape[1]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = _profiles(dimensions)
-        langs, units = sent.value
+        langs, units, least = sent.value
         for batch in steady(batches):
-            best, score = [], []
+            best, score, reached = [], [], []
             for _, texts in _runs(batch.column(place)):
-                vectors = own.unit_vectors(texts)
+                vectors, sizes = own.measured(texts)
                 cosines = vectors @ units.T if len(langs) else np.zeros((len(texts), 1))
                 known = vectors.any(1) & bool(langs)
                 top = cosines.argmax(1)
                 best += [langs[k] if yes else UNKNOWN for k, yes in zip(top.tolist(), known.tolist(), strict=True)]
                 score += np.where(known, np.clip(cosines.max(1), 0, 1), 0).tolist()
-            yield pa.RecordBatch.from_arrays(
-                [*batch.columns, pa.array(best, pa.string()), pa.array(score, pa.float64())], names=[*names, "lang_pred", "score"]
-            )
+                if least is not None:
+                    reached += (known & (cosines.max(1) >= least[top, sizes]) if len(langs) else np.zeros(len(texts), bool)).tolist()
+            columns = [pa.array(best, pa.string()), pa.array(score, pa.float64()), pa.array(reached, pa.bool_())]
+            added = ["lang_pred", "score", "of_language"][: 2 if least is None else 3]
+            yield pa.RecordBatch.from_arrays([*batch.columns, *columns[: len(added)]], names=[*names, *added])
         _PROFILES.clear()
 
     from pyspark.sql import types as T
 
-    schema = T.StructType([*docs.schema.fields, T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType())])
+    judged = [] if bars is None else [T.StructField("of_language", T.BooleanType())]
+    schema = T.StructType([*docs.schema.fields, T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType()), *judged])
     return docs.mapInArrow(run, schema)
 
 

@@ -1,5 +1,6 @@
 """Language, quality and secret models, mixing, and the pipeline."""
 
+import base64
 import zlib
 
 import duckdb
@@ -137,6 +138,28 @@ def test_pipeline_stages(spark):
     assert mixed.select(F.sum(mixing.word_count(F.col("text")))).first()[0] == mixing.mix(docs).agg(F.sum("taken")).first()[0]
 
 
+def test_language_stage_rejects_what_is_no_language(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    rng = np.random.default_rng(7)
+    words = lambda letters, n: " ".join("".join(rng.choice(list(letters), rng.integers(2, 9))) for _ in range(n))
+    latin, greek = "abcdefghijklmnopqrstuvwxyz", "αβγδεζηθικλμνξοπρστυφχψω"
+    bad = [words(s, n) for s in (latin, greek) for n in (30, 300, 3000)] + [base64.b64encode(rng.bytes(n)).decode() for n in (300, 3000)]
+    labels = ["en", None, "fr", None, None, None, "en", None]
+    more = spark.createDataFrame([(-1 - k, t, lang, "src0", len(t)) for k, (t, lang) in enumerate(zip(bad, labels, strict=True))], docs.schema)
+    kept = corpus_pipeline.language_id(spark, docs.unionByName(more), SF)
+    assert kept.where("doc_id < 0").count() == 0
+    assert kept.count() == docs.where(F.col("text").rlike(r"\p{L}")).count()
+
+
+def test_language_bars():
+    bars = np.full((3, langid.SIZES), np.nan)
+    bars[0, 4], bars[0, 6], bars[1, 6] = 0.1, 0.3, 0.2
+    got = langid._filled(bars, 512)
+    assert got[0, 3:8].tolist() == [-1, 0.1, 0.1, 0.3, 0.3]
+    assert got[1, 3:8].tolist() == [-1, 0.1, 0.1, 0.2, 0.2]
+    assert got[2, 5] == 0.1 and got[2, 6] == 4 / np.sqrt(512)
+
+
 def test_pipeline_runs_whole(spark, odd_docs, no_docs):
     got = corpus_pipeline.run(spark, "/root/testdata/sf0.001")
     assert got.count() > 0 and "ids" in got.columns
