@@ -17,7 +17,7 @@ from splitforge.llm.queries import table, tokenizer_file
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without a letter go, and those whose text is too far from every learned language."""
+    """Documents without a letter go, and those too far from the language predicted, if any was learned."""
     return langid.predict(docs, *langid.learn_bars(docs)).where("of_language").select(*docs.columns)
 
 

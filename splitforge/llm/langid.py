@@ -249,7 +249,10 @@ def _filled(bars: np.ndarray, dimensions: int) -> np.ndarray:
 
 
 def predict(docs: DataFrame, languages: list[str], prototypes: np.ndarray, bars: np.ndarray | None = None) -> DataFrame:
-    """``docs`` plus lang_pred and score (the cosine, 0 at least); with bars also of_language, whether it reaches its bar."""
+    """``docs`` plus lang_pred and score (the cosine, 0 at least); with bars also of_language.
+
+    A text is of_language if it has a letter and, where any language was learned, reaches its bar.
+    """
     sent = docs.sparkSession.sparkContext.broadcast((languages, prototypes, bars))  # languages x dimensions
     names = [c for c in docs.columns if c not in ("lang_pred", "score") and (bars is None or c != "of_language")]
     docs = docs.select(*names)
@@ -268,7 +271,7 @@ def predict(docs: DataFrame, languages: list[str], prototypes: np.ndarray, bars:
                 best += [langs[k] if yes else UNKNOWN for k, yes in zip(top.tolist(), known.tolist(), strict=True)]
                 score += np.where(known, np.clip(cosines.max(1), 0, 1), 0).tolist()
                 if least is not None:
-                    reached += (known & (cosines.max(1) >= least[top, sizes]) if len(langs) else np.zeros(len(texts), bool)).tolist()
+                    reached += (known & (cosines.max(1) >= least[top, sizes]) if len(langs) else vectors.any(1)).tolist()
             columns = [pa.array(best, pa.string()), pa.array(score, pa.float64()), pa.array(reached, pa.bool_())]
             added = ["lang_pred", "score", "of_language"][: 2 if least is None else 3]
             yield pa.RecordBatch.from_arrays([*batch.columns, *columns[: len(added)]], names=[*names, *added])

@@ -151,6 +151,13 @@ def test_language_stage_rejects_what_is_no_language(spark):
     assert kept.count() == docs.where(F.col("text").rlike(r"\p{L}")).count()
 
 
+def test_language_stage_with_nothing_to_learn(spark, odd_docs):
+    lettered = sorted(str(r.doc_id) for r in odd_docs.where(F.col("text").rlike(r"\p{L}")).collect())
+    for lang in (F.lit(None).cast("string"), F.when(F.col("text").isNull(), "en")):
+        kept = corpus_pipeline.language_id(spark, odd_docs.withColumn("lang", lang), SF).collect()
+        assert lettered and sorted(str(r.doc_id) for r in kept) == lettered
+
+
 def test_language_bars():
     bars = np.full((3, langid.SIZES), np.nan)
     bars[0, 4], bars[0, 6], bars[1, 6] = 0.1, 0.3, 0.2
