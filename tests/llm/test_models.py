@@ -93,6 +93,29 @@ def test_secret_findings_and_redaction(spark, odd_docs, odd, no_docs):
     assert secret_scan.findings(no_docs).count() == 0 and secret_scan.redact(no_docs).columns == no_docs.columns
 
 
+@pytest.mark.parametrize("label", ["RSA PRIVATE KEY", "PRIVATE KEY", "OPENSSH PRIVATE KEY", "PGP PRIVATE KEY BLOCK"])
+def test_whole_keys_are_redacted(spark, label):
+    rng = np.random.default_rng(3)
+    rows, want = [], []
+    for size in (90, 230, 1600, 3200):
+        body = "".join(rng.choice(list("ABCDEFGHabcdefghijklmnop0123456789+/"), size)) + "Qz7="
+        for lines in (64, 76):
+            key = [body[k : k + lines] for k in range(0, len(body), lines)]
+            for headers in ([], ["Proc-Type: 4,ENCRYPTED", "DEK-Info: AES-128-CBC,0F1E2D", ""]):
+                for gap in ("\n", "\r\n", "\\n", "\n    "):
+                    for end in ([f"-----END {label}-----"], []):
+                        rows.append((len(rows), "Before it. " + gap.join([f"-----BEGIN {label}-----", *headers, *key, *end]) + "\n\nThe text, after it."))
+                        want.append(f"Before it. {secret_scan.REDACTED}\n\nThe text, after it.")
+    two = f"-----BEGIN {label}-----\n{body[:64]}\n-----BEGIN {label}-----\n{body[64:128]}\n-----END {label}-----"
+    rows.append((len(rows), two))
+    got = [r.text for r in secret_scan.redact(spark.createDataFrame(rows, "doc_id long, text string")).orderBy("doc_id").collect()]
+    full, cut = [k for k in range(len(want)) if k % 2 == 0], [k for k in range(len(want)) if k % 2]
+    assert [got[k] for k in full] == [want[k] for k in full]
+    for k in cut:  # where END is missing, a word of the text may go with it, but nothing of the key stays
+        assert got[k].startswith("Before it. [SECRET]") and got[k].endswith(" text, after it.") and len(got[k]) <= len(want[k])
+    assert got[-1].replace(secret_scan.REDACTED, "").strip() == ""
+
+
 def _oracle(sf_dir):
     c = duckdb.connect()
     c.execute(f"create view documents as select * from read_parquet('{sf_dir}')")
