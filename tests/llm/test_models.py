@@ -116,6 +116,26 @@ def test_whole_keys_are_redacted(spark, label):
     assert got[-1].replace(secret_scan.REDACTED, "").strip() == ""
 
 
+def test_known_shapes_inside_longer_values(spark):
+    rng = np.random.default_rng(11)
+    pick = lambda n: "".join(rng.choice(list("ABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789"), n))
+    keys = [f() for f in (lambda: "ghp_" + pick(36), lambda: "AKIA" + pick(16), lambda: "sk_live_" + pick(32), lambda: "xoxb-" + pick(30)) for _ in range(5)]
+    forms = ["see https://hooks.example.com/services/{} now", "auth=https://host/x?k={} and", "token: https://host.example/v1/a1/{}/b2", "path /srv/data/v1/{}", "the file my_{} of"]
+    rows = [(k, form.format(key), key) for k, (form, key) in enumerate((f, x) for f in forms for x in keys)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, key string")
+    found = {(r.doc_id, r.start, r.end_at) for r in secret_scan.findings(docs).collect() if r.is_secret}
+    assert all((k, text.index(key), text.index(key) + len(key)) in found for k, text, key in rows)
+    assert all(r.key not in r.text and secret_scan.REDACTED in r.text for r in secret_scan.redact(docs).collect())
+
+
+def test_overlapping_candidates():
+    spans = lambda text: [(c[2], c[3]) for c in secret_scan.candidates(text)]
+    assert ("assigned", "hunter2xyz") in spans("auth=https://host/x?token=hunter2xyz")
+    assert ("assigned", "abcdef99") in spans("auth: token: abcdef99")
+    assert len(spans("token=" * 20000)) <= 40000
+    assert secret_scan._merged([(5, 9), (0, 3), (2, 4), (9, 12), (6, 8)]) == [(0, 4), (5, 9), (9, 12)]
+
+
 def _oracle(sf_dir):
     c = duckdb.connect()
     c.execute(f"create view documents as select * from read_parquet('{sf_dir}')")
