@@ -128,6 +128,17 @@ def test_known_shapes_inside_longer_values(spark):
     assert all(r.key not in r.text and secret_scan.REDACTED in r.text for r in secret_scan.redact(docs).collect())
 
 
+def test_names_in_any_case(spark):
+    names = ["apiKey", "ApiKey", "accessKey", "AccessKey", "privateKey", "clientSecret", "API_Key", "PassWord"]
+    values = ["Zk39vQ", "x7Gq29Lm", "b7db7aa4a5", "Qw8rT2yU5iOp", "9fK2mXv7Rb4Lc1Zt8Y"]
+    forms = ["{}={} ", "{}: {}", '"{}": "{}",', "{} = '{}'"]
+    rows = [(k, f"so {f.format(n, v)} on", v) for k, (n, v, f) in enumerate((n, v, f) for n in names for v in values for f in forms)]
+    got = secret_scan.redact(spark.createDataFrame(rows, "doc_id long, text string, value string")).collect()
+    assert all(r.value not in r.text and secret_scan.REDACTED in r.text for r in got)
+    plain = ["apiKey=changeme", "accessKey: <insert-here>", "the apiKey: placeholder", "privateKey = ${SECRET_VALUE}"]
+    assert not any(p >= 0.5 for f in secret_scan._judge(secret_scan.trained(), plain) for *_, p in f)
+
+
 def test_overlapping_candidates():
     spans = lambda text: [(c[2], c[3]) for c in secret_scan.candidates(text)]
     assert ("assigned", "hunter2xyz") in spans("auth=https://host/x?token=hunter2xyz")
