@@ -235,17 +235,21 @@ def learn_bars(docs: DataFrame, per_language: int = LEARN_DOCS, dimensions: int
 
 
 def _filled(bars: np.ndarray, dimensions: int) -> np.ndarray:
-    """Classes without enough documents take the bar of the next smaller one, as longer texts score higher.
+    """Bars of all classes; -1, which lets everything through, where clean texts score no higher than chance may.
 
-    Where there is none, the lowest bar of the others holds, at most four times what chance
-    gives; where no language has one, everything is let through.
+    Classes without enough documents take the bar of the next smaller one, as longer texts score
+    higher; no bar is far below that one. A language without any takes the least that is above
+    chance where all others have bars.
     """
-    bars = bars.copy()
-    for c in range(1, SIZES):
-        bars[:, c] = np.where(np.isnan(bars[:, c]), bars[:, c - 1], bars[:, c])
-    others = np.minimum(np.where(np.isnan(bars), np.inf, bars).min(0), 4 / np.sqrt(dimensions))
-    none = np.isnan(bars).all(0)
-    return np.where(np.isnan(bars), np.where(none, -1.0, others), bars)
+    bars, chance = bars.copy(), 4 / np.sqrt(dimensions)
+    for c in range(SIZES):
+        if c:
+            before = bars[:, c - 1]
+            bars[:, c] = np.where(np.isnan(bars[:, c]), before, np.where(before > 0, np.maximum(bars[:, c], 0.75 * before), bars[:, c]))
+        bars[bars[:, c] < chance, c] = -1.0
+    known = ~np.isnan(bars)
+    others = np.where(known.any(0) & ((bars > 0) | ~known).all(0), chance, -1.0)
+    return np.where(known, bars, others)
 
 
 def predict(docs: DataFrame, languages: list[str], prototypes: np.ndarray, bars: np.ndarray | None = None) -> DataFrame:

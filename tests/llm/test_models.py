@@ -214,11 +214,11 @@ def test_language_stage_with_nothing_to_learn(spark, odd_docs):
 
 def test_language_bars():
     bars = np.full((3, langid.SIZES), np.nan)
-    bars[0, 4], bars[0, 6], bars[1, 6] = 0.1, 0.3, 0.2
+    bars[0, 4], bars[0, 6], bars[0, 8], bars[1, 6] = 0.1, 0.3, 0.1, 0.2
     got = langid._filled(bars, 512)
-    assert got[0, 3:8].tolist() == [-1, 0.1, 0.1, 0.3, 0.3]
-    assert got[1, 3:8].tolist() == [-1, 0.1, 0.1, 0.2, 0.2]
-    assert got[2, 5] == 0.1 and got[2, 6] == 4 / np.sqrt(512)
+    assert got[0, 3:9].tolist() == [-1, -1, -1, 0.3, 0.3, 0.75 * 0.3]
+    assert got[1, 3:9].tolist() == [-1, -1, -1, 0.2, 0.2, 0.2]
+    assert got[2, 5] == -1 and got[2, 6] == 4 / np.sqrt(512)
 
 
 def test_pipeline_runs_whole(spark, odd_docs, no_docs):
