@@ -10,6 +10,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -21,11 +22,13 @@ CHUNK_BYTES = 1 << 20
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: ``spark.checkpoint.dir``, else (tests) a local one."""
+    """The folder all executors share: ``spark.checkpoint.dir``; where it is unset in local mode (tests), a local one."""
     path = spark.conf.get("spark.checkpoint.dir", None)
     if not path:
         jsc = spark.sparkContext._jsc.sc()
         if jsc.getCheckpointDir().isEmpty():
+            if not spark.sparkContext.master.startswith("local"):
+                raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="splitforge-ckpt-"))
         path = jsc.getCheckpointDir().get()
     return str(path).rstrip("/")
@@ -106,22 +109,6 @@ _SPACE = np.zeros(256, bool)
 _SPACE[list(SPACE_BYTES)] = True
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
-_BYTE = np.random.default_rng(20_011).integers(1, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-_BASE = 0x9E3779B97F4A7C15 | 1
-_BASE_INVERSE = pow(_BASE, -1, 1 << 64)
-_POWERS: dict[str, np.ndarray] = {}
-
-
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(_POWERS.get("up", ())) < n:
-        size = max(n, CHUNK_BYTES + 1)
-        for name, base in (("up", _BASE), ("down", _BASE_INVERSE)):
-            out = np.full(size, base, np.uint64)
-            out[0] = 1
-            _POWERS[name] = np.multiply.accumulate(out)
-    return _POWERS["up"][:n], _POWERS["down"][:n]
-
-
 def mix64(x: np.ndarray) -> np.ndarray:
     """Bijective finaliser that spreads all 64 bits."""
     x = x ^ (x >> np.uint64(30))
@@ -148,32 +135,89 @@ def word_spans(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nd
     return starts, ends, np.searchsorted(starts, offsets)
 
 
+#: Bytes of a word that are hashed eight at a time; longer words are hashed one by one.
+LONG_WORD = 64
+_KEEP = np.array([(1 << 8 * k) - 1 for k in range(8)] + [(1 << 64) - 1], np.uint64)
+_SEEDS = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F))
+
+
+def eight_bytes(data: np.ndarray) -> np.ndarray:
+    """The eight bytes from each place of ``data`` (and its end) as one number; zeros follow the data."""
+    padded = np.zeros(len(data) + 8, np.uint8)
+    padded[: len(data)] = data
+    return np.ndarray(len(data) + 1, "<u8", padded, strides=(1,))
+
+
+def first_bytes(view: np.ndarray, places: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Up to eight bytes from each place, as many as ``size`` says, of :func:`eight_bytes`."""
+    return view[places] & _KEEP[np.minimum(size, 8)]
+
+
+def _family_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, families: int) -> list[np.ndarray]:
+    size, view = ends - starts, eight_bytes(data)
+    out = [mix64(size.astype(np.uint64) * np.uint64(0xFF51AFD7ED558CCD) + seed) for seed in _SEEDS[:families]]
+    part = first_bytes(view, starts, size)
+    out = [mix64(x ^ part) for x in out]
+    more, at = np.flatnonzero((size > 8) & (size <= LONG_WORD)), 8
+    while len(more):
+        part = first_bytes(view, starts[more] + at, size[more] - at)
+        for x in out:
+            x[more] = mix64(x[more] ^ part)
+        at += 8
+        more = more[size[more] > at]
+    for k in np.flatnonzero(size > LONG_WORD).tolist():
+        word = data[starts[k] : ends[k]].tobytes()
+        for x, seed in zip(out, _SEEDS, strict=False):
+            x[k] = xxhash.xxh3_64_intdigest(word, int(seed))
+    return out
+
+
 def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """64-bit hash of each word from one running sum over all bytes."""
-    up, down = _powers(len(data) + 1)
-    total = np.zeros(len(data) + 1, np.uint64)
-    np.cumsum(_BYTE[data] * up[: len(data)], out=total[1:])
-    return mix64((total[ends] - total[starts]) * down[starts] + (ends - starts).astype(np.uint64))
+    """64-bit hash of each word: all its bytes, eight at a time, each step mixed before the next.
+
+    Words of eight bytes or less differ in it for certain, as do other lengths of the same bytes but for chance.
+    """
+    return _family_hashes(data, starts, ends, 1)[0]
+
+
+def wide_word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """:func:`word_hashes`, and a second hash of another family: 128 bits in all."""
+    first, second = _family_hashes(data, starts, ends, 2)
+    return first, second
 
 
 def lower_ascii(data: np.ndarray) -> np.ndarray:
     return _LOWER[data]
 
 
-_GRAM = mix64(np.arange(1, 65, dtype=np.uint64) * np.uint64(0xD1342543DE82EF95)) | np.uint64(1)
+_GRAMS = [mix64(np.arange(1, 65, dtype=np.uint64) * seed) | np.uint64(1) for seed in (np.uint64(0xD1342543DE82EF95), np.uint64(0xA24BAED4963EE407))]
 
 
-def window_hashes(words: np.ndarray, size: int) -> np.ndarray:
+def window_hashes(words: np.ndarray, size: int, family: int = 0) -> np.ndarray:
     """Hash of ``size`` consecutive words at every start where they fit in the array."""
-    n = len(words) - size + 1
+    n, factors = len(words) - size + 1, _GRAMS[family]
     if n <= 0:
         return np.zeros(0, np.uint64)
-    out = words[:n] * _GRAM[0]
+    out = words[:n] * factors[0]
     for k in range(1, size):
-        out = out + words[k : k + n] * _GRAM[k]
+        out += words[k : k + n] * factors[k]
     return mix64(out + np.uint64(size))
 
 
+def windows_at(words: np.ndarray, size: int, at: np.ndarray, family: int = 0) -> np.ndarray:
+    """:func:`window_hashes` at some starts only."""
+    factors = _GRAMS[family]
+    out = words[at] * factors[0]
+    for k in range(1, size):
+        out += words[at + k] * factors[k]
+    return mix64(out + np.uint64(size))
+
+
+def signed(x: np.ndarray) -> pa.Array:
+    """64-bit hashes as an Arrow column."""
+    return pa.array(np.ascontiguousarray(x).view(np.int64), pa.int64())
+
+
 def window_owner(counts_before: np.ndarray, size: int, total: int) -> np.ndarray:
     """Document of each window start, or -1 where the window leaves its document."""
     n = total - size + 1
@@ -220,14 +264,15 @@ class Bits:
 def shared_keys_bitmap(rows: DataFrame, blocks: int, bits_log2: int) -> Bits:
     """Bitmap of the keys that at least two owners hold.
 
-    ``rows`` (block int, keys binary of uint64, owners binary of uint32) holds
-    key-owner pairs dealt to blocks by :meth:`Bits.block_of`. A mapper sends a
-    key at most twice a batch, whatever its frequency, so hot keys stay small.
+    ``rows`` (block int, keys binary of uint64, owners binary of uint64) holds
+    key-owner pairs dealt to blocks by :meth:`Bits.block_of`. :func:`key_batches`
+    sends a key that is shared within a task hardly more than once from there,
+    whatever its frequency, so hot keys stay small.
     """
 
     def one(key: tuple, table: pa.Table) -> pa.Table:
         keys = np.frombuffer(b"".join(table.column("keys").to_pylist()), np.uint64)
-        owners = np.frombuffer(b"".join(table.column("owners").to_pylist()), np.uint32)
+        owners = np.frombuffer(b"".join(table.column("owners").to_pylist()), np.uint64)
         order = np.argsort(keys, kind="stable")
         keys, owners = keys[order], owners[order]
         again = np.zeros(len(keys), bool)
@@ -244,33 +289,46 @@ def shared_keys_bitmap(rows: DataFrame, blocks: int, bits_log2: int) -> Bits:
     return out
 
 
-#: Pairs that a mapper holds before it sends them.
-KEY_PAIRS = 400_000
+#: Pairs that a mapper holds before it sends them, and its places for keys it need not send again.
+KEY_PAIRS, PROVEN_LOG2 = 400_000, 16
 
 
 def key_batches(pairs: Iterator[tuple[np.ndarray, np.ndarray]], bits: Bits) -> Iterator[pa.RecordBatch]:
-    """:func:`key_rows` of (keys, owners) arrays, some KEY_PAIRS at a time."""
+    """:func:`key_rows` of (keys, owners) arrays, some KEY_PAIRS at a time.
+
+    Keys once sent with two owners are known to be shared; those last sent so are remembered and
+    left out from then on, so a frequent key is not sent with each batch of the task.
+    """
     held: list[tuple[np.ndarray, np.ndarray]] = []
     waiting = 0
-    for pair in pairs:
-        held.append(pair)
-        waiting += len(pair[0])
+    proven = np.zeros(1 << PROVEN_LOG2, np.uint64)  # by its low bits; 0 stands for none, and that key is always sent
+
+    def send() -> pa.RecordBatch:
+        keys, owners = np.concatenate([k for k, _ in held]), np.concatenate([o for _, o in held])
+        order = np.lexsort((owners, keys))
+        keys, owners = keys[order], owners[order]
+        shared = keys[1:][(keys[1:] == keys[:-1]) & (owners[1:] != owners[:-1])]
+        proven[(shared & np.uint64(len(proven) - 1)).astype(np.int64)] = shared
+        return key_rows(keys, owners, bits)
+
+    for keys, owners in pairs:
+        new = (proven[(keys & np.uint64(len(proven) - 1)).astype(np.int64)] != keys) | (keys == 0)
+        held.append((keys[new], owners[new]))
+        waiting += len(held[-1][0])
         if waiting >= KEY_PAIRS:
-            yield key_rows(np.concatenate([k for k, _ in held]), np.concatenate([o for _, o in held]), bits)
+            yield send()
             held, waiting = [], 0
     if waiting:
-        yield key_rows(np.concatenate([k for k, _ in held]), np.concatenate([o for _, o in held]), bits)
+        yield send()
 
 
 def key_rows(keys: np.ndarray, owners: np.ndarray, bits: Bits) -> pa.RecordBatch:
-    """Rows for :func:`shared_keys_bitmap`: per key its smallest and largest owner of this batch."""
-    order = np.lexsort((owners, keys))
-    keys, owners = keys[order], owners[order]
+    """Rows for :func:`shared_keys_bitmap` of pairs in order: per key its smallest and largest owner."""
     edge = np.ones(len(keys) + 1, bool)
     edge[1:-1] = keys[1:] != keys[:-1]
     first, last = edge[:-1], edge[1:]
     pick = first | (last & ~first)
-    keys, owners = keys[pick], owners[pick].astype(np.uint32)
+    keys, owners = keys[pick], owners[pick]
     block = bits.block_of(keys)
     order = np.argsort(block, kind="stable")
     keys, owners, block = keys[order], owners[order], block[order]

@@ -30,11 +30,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Bits, key_batches, lower_ascii, materialise, mix64, shared_keys_bitmap, steady, text_chunks, window_hashes, window_owner, word_hashes, word_spans
+from .common import Bits, key_batches, lower_ascii, materialise, mix64, shared_keys_bitmap, signed, steady, text_chunks, window_hashes, window_owner, word_hashes, word_spans
 from .components import connected_components
 
-#: Counters of the frequency sketch and bits of the bitmap: fixed sizes, whatever the data.
-SKETCH_LOG2, BITMAP_LOG2 = 18, 27
+#: Counters of the frequency sketch; bits of the bitmap at least and at most.
+SKETCH_LOG2, BITMAP_LOG2, BITMAP_MOST_LOG2 = 18, 27, 30
 SKETCH_BLOCK = 4096
 #: Share of all shingles whose sharing is looked up. A set's first n - ceil(t n) + 1 numbers lie among
 #: them unless it is short or largely shared; those of short sets are looked up as well.
@@ -43,6 +43,8 @@ REGION = 0.32
 PART_SETS = 256
 #: Members that all parts of a block share.
 PART_PIVOTS = 6
+#: Members of either side of a cell, where those that the parts left apart are compared again.
+CELL_SETS = 128
 
 
 def shingle_sets(data: np.ndarray, offsets: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -75,10 +77,6 @@ def _digests(grams: np.ndarray, before: np.ndarray) -> tuple[np.ndarray, np.ndar
     return out[0], out[1]
 
 
-def _signed(x: np.ndarray) -> pa.Array:
-    return pa.array(np.ascontiguousarray(x).view(np.int64), pa.int64())
-
-
 def _profile(docs: DataFrame, size: int) -> DataFrame:
     """A row (doc_id, d1, d2, n) for each document, and rows (block, counts) of the sketch."""
     names = ["doc_id", "d1", "d2", "n", "block", "counts"]
@@ -92,7 +90,7 @@ def _profile(docs: DataFrame, size: int) -> DataFrame:
                 first, second = _digests(grams, before)
                 rows = end - row
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0)[row:end], _signed(first), _signed(second), pa.array(np.diff(before), pa.int64()), pa.nulls(rows, pa.int32()), pa.nulls(rows, pa.binary())],
+                    [batch.column(0)[row:end], signed(first), signed(second), pa.array(np.diff(before), pa.int64()), pa.nulls(rows, pa.int32()), pa.nulls(rows, pa.binary())],
                     names=names,
                 )
         most = int(sketch.max(initial=0))
@@ -264,17 +262,22 @@ def _part_edges(rows: DataFrame, percent: int) -> DataFrame:
 
 def _rest(labelled: DataFrame, outside: DataFrame, sets: DataFrame) -> DataFrame:
     """Parts that compare the members outside a block's largest component with all its members of near sizes;
-    those outside are held by a part too, so they meet each other once."""
-    steps = labelled.groupBy("block", "step").agg(F.ceil(F.count("*") / PART_SETS).alias("parts"))
+    those outside are held by a part too, so they meet each other once.
+
+    Both sides are cut: each cell of held and asking members is a part of its own, of bounded size.
+    """
     near = outside.select("block", "set_id", "label", F.explode(F.array(*[F.col("step") + k for k in (-1, 0, 1)])).alias("step"))
-    asked = near.join(steps, ["block", "step"]).select(
-        "block", "step", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), "set_id", "label", F.lit(True).alias("query")
-    )
-    held = labelled.join(steps, ["block", "step"]).select(
-        "block", "step", F.pmod(F.xxhash64("set_id"), F.col("parts")).alias("part"), "set_id", "label", F.lit(False).alias("query")
-    )
-    held = held.join(near.select("block", "step").distinct(), ["block", "step"], "left_semi")
-    rows = held.union(asked).withColumn("part", F.xxhash64("step", "part"))
+    cuts = labelled.groupBy("block", "step").agg(F.ceil(F.count("*") / CELL_SETS).alias("parts"))
+    cuts = cuts.join(near.groupBy("block", "step").agg(F.ceil(F.count("*") / CELL_SETS).alias("askers")), ["block", "step"])
+    cuts = materialise(cuts, "cells")  # so that the joins may split a large block
+    one_of = lambda n: F.pmod(F.xxhash64("set_id", F.lit(1)), F.col(n))
+    all_of = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.col(n) - 1))
+    held = labelled.select("block", "step", "set_id", "label").join(cuts, ["block", "step"]).withColumn("part", one_of("parts"))
+    held = held.select("*", all_of("askers").alias("asker"), F.lit(False).alias("query"))
+    asked = near.join(cuts, ["block", "step"]).withColumn("asker", one_of("askers"))
+    asked = asked.select("*", all_of("parts").alias("part"), F.lit(True).alias("query"))
+    names = ["block", "set_id", "label", "query", F.xxhash64("step", "part", "asker").alias("part")]
+    rows = held.select(*names).union(asked.select(*names))
     return rows.join(sets.select("set_id", "tokens"), "set_id").select("block", "part", "set_id", "label", "query", "tokens")
 
 
@@ -290,8 +293,8 @@ def components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     blocks = 64
     while blocks < total // (1 << 23):
         blocks *= 2
-    layout = Bits(blocks, BITMAP_LOG2)
-    layout.bits = np.zeros(0, np.uint8)
+    bits_log2 = min(max(BITMAP_LOG2, int(total).bit_length() - 4), max(BITMAP_LOG2, BITMAP_MOST_LOG2))
+    layout = Bits(blocks, bits_log2, np.zeros(0, np.uint8))
 
     def prefix(n: np.ndarray, owner: np.ndarray, before: np.ndarray) -> np.ndarray:
         return np.arange(len(owner)) - before[owner] < (n - needed(n, percent) + 1)[owner]
@@ -306,12 +309,12 @@ def components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
                 owner = np.repeat(np.arange(len(n)), n)
                 keys, order = _ordered(grams, before, sent.value, None)
                 use = (keys < np.uint64(1 << 57)) | prefix(n, owner, before)
-                yield grams[order][use], (first >> np.uint64(32)).astype(np.uint32)[owner[use]]
+                yield grams[order][use], first[owner[use]]
 
         yield from key_batches(pairs(), layout)
 
-    shared_bits = shared_keys_bitmap(docs.mapInArrow(lookups, "block int, keys binary, owners binary"), blocks, BITMAP_LOG2)
-    hits = spark.sparkContext.broadcast(shared_bits)  # 2**BITMAP_LOG2 bits
+    shared_bits = shared_keys_bitmap(docs.mapInArrow(lookups, "block int, keys binary, owners binary"), blocks, bits_log2)
+    hits = spark.sparkContext.broadcast(shared_bits)  # 2**BITMAP_MOST_LOG2 bits at most
 
     def candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Sets with a shared shingle among their first ones."""
@@ -319,7 +322,7 @@ def components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
             ids = batch.column(0)
             for row, _, data, offsets in text_chunks(batch):
                 grams, before = shingle_sets(data, offsets, size)
-                first, _ = _digests(grams, before)
+                first, second = _digests(grams, before)
                 n = np.diff(before)
                 owner = np.repeat(np.arange(len(n)), n)
                 keys, order = _ordered(grams, before, sent.value, hits.value)
@@ -330,17 +333,17 @@ def components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
                 use = np.flatnonzero(shared)
                 yield pa.RecordBatch.from_arrays(
                     [
-                        ids.take(pa.array(row + use)), _signed(first[use]), pa.array(n[use], pa.int64()),
+                        ids.take(pa.array(row + use)), signed(first[use]), signed(second[use]), pa.array(n[use], pa.int64()),
                         pa.array([keys[at[cut[k] : cut[k] + shared[k]]].view(np.int64).tolist() for k in use], pa.list_(pa.int64())),
                         pa.array([keys[before[k] : before[k + 1]].tobytes() for k in use], pa.binary()),
                     ],
-                    names=["doc_id", "d1", "n", "shared", "tokens"],
+                    names=["doc_id", "d1", "d2", "n", "shared", "tokens"],
                 )
 
-    found = materialise(docs.mapInArrow(candidates, "doc_id long, d1 long, n long, shared array<long>, tokens binary").where("doc_id is not null"), "candidates")
-    # One row for each distinct set; equal ones are dropped before they are sent.
-    sets = found.select(F.col("d1").alias("set_id"), "n", "shared", "tokens").dropDuplicates(["set_id"])
-    sets = materialise(sets, "sets")
+    found = materialise(docs.mapInArrow(candidates, "doc_id long, d1 long, d2 long, n long, shared array<long>, tokens binary").where("doc_id is not null"), "candidates")
+    # One row for each distinct set, by both digests; equal ones are dropped before they are sent. Its number is given as it is written.
+    sets = found.drop("doc_id").dropDuplicates(["d1", "d2", "n"])
+    sets = materialise(sets.withColumn("set_id", F.monotonically_increasing_id()), "sets")
     # Sets meet where they share a number and their sizes allow a link: sizes differ by one step at most.
     step = F.floor(F.log(F.col("n").cast("double")) / float(np.log(100.0 / percent) + 1e-9))
     keys = sets.withColumn("step", F.explode(F.array(step, step + 1))).select("set_id", "step", F.explode("shared").alias("token"))
@@ -373,11 +376,11 @@ def components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
             more = materialise(_part_edges(_rest(labelled, outside, sets), percent), "links")
             if not more.isEmpty():
                 labels = connected_components(labels.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more))
-    labels = labels.select(F.col("node").alias("d1"), "component")
+    labels = labels.join(sets.select(F.col("set_id").alias("node"), "d1", "d2", "n"), "node").select("d1", "d2", "n", "component")
     classes_of = profile.where("n > 0 and doc_id is not null").groupBy("d1", "d2", "n").agg(F.min("doc_id").alias("least"))
-    classes_of = classes_of.join(labels, "d1", "left").withColumn("component", F.coalesce("component", "d1"))
-    least = classes_of.groupBy("component").agg(F.min("least").alias("component_id"))
-    of_set = classes_of.join(least, "component").select("d1", "d2", "n", "component_id")
+    classes_of = materialise(classes_of.join(labels, ["d1", "d2", "n"], "left"), "classes")
+    least = classes_of.where("component is not null").groupBy("component").agg(F.min("least").alias("component_id"))
+    of_set = classes_of.join(least, "component", "left").select("d1", "d2", "n", F.coalesce("component_id", "least").alias("component_id"))
     out = profile.join(of_set, ["d1", "d2", "n"], "left")
     alone = F.when((F.col("n") > 0) & F.col("doc_id").isNotNull(), F.col("component_id")).otherwise(F.col("doc_id"))
     return out.select("doc_id", F.col("n").alias("n_shingles"), alone.alias("component_id"))

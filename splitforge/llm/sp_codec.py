@@ -31,8 +31,8 @@ from .common import steady
 SPACE_MARK = "▁"
 _LATIN = "A-Za-zÀ-ÖØ-öø-ÿ"
 _PUNCTUATION = ".,!?;:|$%&*#\"()="
-#: Segments kept by a worker before its cache starts anew.
-CACHE_SEGMENTS = 600_000
+#: Segments kept by a worker and their letters before its cache starts anew; longer segments are not kept.
+CACHE_SEGMENTS, CACHE_LETTERS, LONG_SEGMENT = 600_000, 1 << 23, 256
 #: Token pairs whose compatibility a worker remembers.
 CACHE_PAIRS = 400_000
 #: Documents whose ids are held at once.
@@ -80,6 +80,7 @@ class Codec(dict):
         )
         self.decimals = Table([b"%d " % i for i in range(len(pieces))])
         self.pairs: dict[tuple[str, str], bool] = {}
+        self.letters = 0
         self.known = frozenset(p for p in self.ids if len(p) == 1)
         self.pattern = self._segment_pattern()
 
@@ -119,7 +120,7 @@ class Codec(dict):
         at: list[list[int]] = [[] for _ in range(n)]
         for end, size in self.automaton.iter(text):
             at[end + 1 - size].append(size)
-        failed = 0  # bit k: no valid rest from k after the tokens tried there
+        failed = bytearray(n // 8 + 1)  # bit k: no valid rest from k after the tokens tried there
         out: list[str] = []
         tries: list[int] = []
         pos, left, k = 0, "", len(at[0]) - 1 if n else -1
@@ -127,7 +128,7 @@ class Codec(dict):
             sizes = at[pos]
             while k >= 0:
                 end = pos + sizes[k]
-                if not failed >> end & 1:
+                if not failed[end >> 3] >> (end & 7) & 1:
                     piece = text[pos:end]
                     fits = pairs.get((left, piece))
                     if fits is None:
@@ -141,7 +142,7 @@ class Codec(dict):
                 pos, left = end, piece
                 k = len(at[pos]) - 1 if pos < n else -1
             elif out:
-                failed |= 1 << pos
+                failed[pos >> 3] |= 1 << (pos & 7)
                 pos -= len(out.pop())
                 k = tries.pop()
                 left = out[-1] if out else ""
@@ -157,7 +158,10 @@ class Codec(dict):
             for known, run in groupby(segment, self.known.__contains__):
                 part = "".join(run)
                 ids += [self.ids[p] for p in self.tokens(part)] if known else [self.byte_ids[b] for b in part.encode("utf-8", "replace")]
-        out = self[segment] = np.array(ids, self.kind).tobytes()
+        out = np.array(ids, self.kind).tobytes()
+        if len(segment) <= LONG_SEGMENT:
+            self[segment] = out
+            self.letters += len(segment)
         return out
 
     def encode(self, text: str | None) -> np.ndarray:
@@ -165,8 +169,9 @@ class Codec(dict):
         end = np.array([self.end_id], self.kind).tobytes()
         if not text:
             return np.frombuffer(end, self.kind)
-        if len(self) > CACHE_SEGMENTS:
+        if len(self) > CACHE_SEGMENTS or self.letters > CACHE_LETTERS:
             self.clear()
+            self.letters = 0
         marked = SPACE_MARK + text.replace(" ", SPACE_MARK)
         segments = self.pattern.findall(marked) if self.pattern else [marked]
         return np.frombuffer(b"".join(map(self.__getitem__, segments)) + end, self.kind)

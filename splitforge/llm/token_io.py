@@ -21,13 +21,13 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import drop_path, materialise, scratch_path, steady, text_chunks, word_hashes
+from .common import drop_path, eight_bytes, first_bytes, materialise, mix64, scratch_path, steady, text_chunks
 
 #: Ids a block holds before the next document opens a new one.
 BLOCK_IDS = 1 << 18
 COUNT_BLOCK = 1024
-#: Text chunks a worker keeps, and its hash slots.
-CACHE_CHUNKS, SLOTS_LOG2 = 1_500_000, 22
+#: Text chunks a worker keeps, their ids and the bytes of long ones; its hash slots.
+CACHE_CHUNKS, CACHE_IDS, CACHE_BYTES, SLOTS_LOG2 = 1_500_000, 1 << 24, 1 << 24, 22
 _LATIN = "A-Za-z\\xc0-\\xd6\\xd8-\\xf6\\xf8-\\xff"
 
 _LENGTHS = ((np.arange(256)[:, None] >> np.array([0, 2, 4, 6]) & 3) + 1).astype(np.uint8)  # control byte -> four sizes
@@ -73,10 +73,12 @@ def safe_cuts(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
 
 
 class ByteTokenizer:
-    """A tokenizers file with a worker's table of chunks, found by 64-bit hash.
+    """A tokenizers file with a worker's table of chunks.
 
     Chunks end where the pattern always cuts, so each is encoded once by the library, whatever text it
-    stands in. The table starts anew when it holds CACHE_CHUNKS.
+    stands in. Chunks of up to 16 bytes are held as two numbers and a length, longer ones as bytes: a
+    hash only says where to look, and what is found there is compared whole. The table starts
+    anew when it is full.
     """
 
     def __init__(self, path: str):
@@ -98,8 +100,11 @@ class ByteTokenizer:
 
     def _forget(self) -> None:
         self.slots = np.full(1 << SLOTS_LOG2, -1, np.int32)
-        self.keys, self.starts, self.sizes = np.zeros(1 << 16, np.uint64), np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int64)
+        self.keys = np.zeros((3, 1 << 16), np.uint64)  # first eight bytes, next eight, length
+        self.starts, self.sizes = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int64)
         self.pool, self.held, self.used = np.zeros(1 << 18, self.kind), 0, 0
+        self.long: dict[bytes, int] = {}
+        self.long_bytes = 0
 
     def _whole(self, text: str) -> np.ndarray:
         return np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind)
@@ -123,54 +128,80 @@ class ByteTokenizer:
                 found = {c: raw[i:j] for c, i, j in zip(words, begins.tolist(), ends.tolist(), strict=True)}
         return [found[c] if c in found else self._whole(c).tobytes() for c in chunks]
 
-    def _rows(self, hashes: np.ndarray) -> np.ndarray:
-        """Table rows of hashes, -1 where unknown."""
-        mask = np.uint64((1 << SLOTS_LOG2) - 1)
-        out = self.slots[(hashes & mask).astype(np.int64)]
-        out[self.keys[out] != hashes] = -1
+    @staticmethod
+    def _slots_of(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The two slots where a chunk may stand."""
+        h, mask = mix64(keys[0] ^ mix64(keys[1] + keys[2])), np.uint64((1 << SLOTS_LOG2) - 1)
+        return (h & mask).astype(np.int64), (h >> np.uint64(SLOTS_LOG2) & mask).astype(np.int64)
+
+    def _same(self, rows: np.ndarray, keys: np.ndarray) -> np.ndarray:
+        """``rows`` where they hold the very chunks, else -1."""
+        held = self.keys
+        same = (held[0][rows] == keys[0]) & (held[1][rows] == keys[1]) & (held[2][rows] == keys[2])
+        return np.where(same, rows, -1)
+
+    def _rows(self, keys: np.ndarray) -> np.ndarray:
+        """Table rows of short chunks, -1 where unknown."""
+        one, two = self._slots_of(keys)
+        out = self._same(self.slots[one], keys)
         lost = np.flatnonzero(out < 0)
-        again = self.slots[(hashes[lost] >> np.uint64(SLOTS_LOG2) & mask).astype(np.int64)]
-        again[self.keys[again] != hashes[lost]] = -1
-        out[lost] = again
+        out[lost] = self._same(self.slots[two[lost]], keys[:, lost])
         return out
 
-    def _add(self, hashes: np.ndarray, blobs: list[bytes]) -> None:
+    def _add(self, keys: np.ndarray, blobs: list[bytes]) -> None:
+        """New rows of chunks; those of length 0 are found by their bytes only."""
         ids = np.frombuffer(b"".join(blobs), self.kind)
         sizes = np.fromiter(map(len, blobs), np.int64, len(blobs)) // ids.itemsize
-        first, last = self.held, self.held + len(hashes)
-        while last > len(self.keys):
-            self.keys, self.starts, self.sizes = (np.concatenate([x, np.zeros_like(x)]) for x in (self.keys, self.starts, self.sizes))
+        first, last = self.held, self.held + len(blobs)
+        while last > len(self.starts):
+            self.starts, self.sizes = (np.concatenate([x, np.zeros_like(x)]) for x in (self.starts, self.sizes))
+            self.keys = np.concatenate([self.keys, np.zeros_like(self.keys)], 1)
         while self.used + len(ids) > len(self.pool):
             self.pool = np.concatenate([self.pool, np.zeros_like(self.pool)])
-        self.keys[first:last], self.sizes[first:last] = hashes, sizes
+        self.keys[:, first:last], self.sizes[first:last] = keys, sizes
         self.starts[first:last] = self.used + np.cumsum(sizes) - sizes
         self.pool[self.used : self.used + len(ids)] = ids
         self.held, self.used = last, self.used + len(ids)
-        mask = np.uint64((1 << SLOTS_LOG2) - 1)
-        one, two = (hashes & mask).astype(np.int64), (hashes >> np.uint64(SLOTS_LOG2) & mask).astype(np.int64)
-        self.slots[np.where(self.slots[one] < 0, one, two)] = np.arange(first, last, dtype=np.int32)
+        short = np.flatnonzero(keys[2])
+        one, two = (x[short] for x in self._slots_of(keys))
+        self.slots[np.where(self.slots[one] < 0, one, two)] = first + short
 
     def encode_texts(self, data: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
         """Ids of each text of a run of UTF-8 bytes."""
         if not len(data):
             return [np.zeros(0, self.kind)] * (len(offsets) - 1)
-        if self.held > CACHE_CHUNKS:
+        if self.held > CACHE_CHUNKS or self.used > CACHE_IDS or self.long_bytes > CACHE_BYTES:
             self._forget()
         full = np.flatnonzero(np.diff(offsets))
         starts = safe_cuts(data, np.append(offsets[full], len(data)))
         ends = np.append(starts[1:], len(data))
-        hashes = word_hashes(data, starts, ends)
-        rows, raw = self._rows(hashes), data.tobytes()
+        size, view, raw = ends - starts, eight_bytes(data), data.tobytes()
+        keys = np.stack([first_bytes(view, starts, size), first_bytes(view, np.minimum(starts + 8, len(data)), np.maximum(size - 8, 0)), size.astype(np.uint64)])
+        long = np.flatnonzero(size > 16)
+        keys[:, long] = 0
+        rows = self._rows(keys)
+        words = [raw[s:e] for s, e in zip(starts[long].tolist(), ends[long].tolist(), strict=True)]
+        rows[long] = [self.long.get(w, -1) for w in words]
         unknown = np.flatnonzero(rows < 0)
         if len(unknown):
-            new, at = np.unique(hashes[unknown], return_index=True)
-            at = unknown[at]
+            unknown = unknown[np.lexsort((keys[2, unknown], keys[1, unknown], keys[0, unknown]))]
+            new = np.ones(len(unknown), bool)
+            new[1:] = (keys[:, unknown[1:]] != keys[:, unknown[:-1]]).any(0)
+            short = size[unknown] <= 16
+            at = unknown[new & short]
+            fresh = [w for w in dict.fromkeys(words) if w not in self.long]
             chunks = [raw[s:e].decode("utf-8", "replace") for s, e in zip(starts[at].tolist(), ends[at].tolist(), strict=True)]
+            chunks += [w.decode("utf-8", "replace") for w in fresh]
             known = dict.fromkeys(chunks)
             for c, blob in zip(known, self._encode_chunks(list(known)), strict=True):
                 known[c] = blob
-            self._add(new, [known[c] for c in chunks])
-            rows[unknown] = self.held - len(new) + np.searchsorted(new, hashes[unknown])
+            first = self.held
+            self._add(np.concatenate([keys[:, at], np.zeros((3, len(fresh)), np.uint64)], 1), [known[c] for c in chunks])
+            place = first + np.cumsum(new & short) - 1
+            rows[unknown[short]] = place[short]
+            self.long.update(zip(fresh, range(first + len(at), self.held), strict=True))
+            self.long_bytes += sum(map(len, fresh))
+            rows[long] = [self.long[w] for w in words]
         sizes = self.sizes[rows]
         upto = np.cumsum(sizes)
         ids = self.pool[np.arange(upto[-1]) + np.repeat(self.starts[rows] - upto + sizes, sizes)]
