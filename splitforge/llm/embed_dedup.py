@@ -7,15 +7,17 @@ at most ``CONFIDENCE`` * sqrt((1 - t^2) (1 / <c, o>^2 - 1) / (d - 1)) but for a
 at 64 dimensions; only pairs whose estimate plus this width reaches t are computed
 exactly, in double precision.
 
-Equal vectors are one, with their number; the others are compared block by block, all
-blocks with all (near-uniform vectors allow no exact pruning of blocks), so each task holds
-two blocks of fixed size. A task returns link counts and a spanning forest of
+Equal vectors are one, with their number; the others are compared block by block with those of
+their length, all blocks with all (near-uniform vectors allow no exact pruning of blocks), so each
+task holds two blocks of fixed size. Estimates are products with the codes' signs: at the lengths that embeddings have
+a product of a whole tile costs less in numpy than counting the bits of its codes. A task returns link counts and a spanning forest of
 each tile, never pairs. Vectors that take no part (see ``vectors``) link with nothing;
 repeated rows of an id and vector are one vector; a null id has a null component.
 """
 
 from __future__ import annotations
 
+import functools
 import math
 
 import numpy as np
@@ -28,11 +30,12 @@ from .components import connected_components
 from .vectors import matrix, usable_vectors
 
 CONFIDENCE = 6.0
-#: Vectors of a block and rows of a tile.
-BLOCK_ROWS, TILE_ROWS = 4096, 512
+#: Vectors of a block at most, blocks of a length at least (for as many vectors as that), and rows of a tile.
+BLOCK_ROWS, LEAST_BLOCKS, LEAST_ROWS, TILE_ROWS = 16_384, 8, 1024, 512
 _SEED = 53
 
 
+@functools.lru_cache(4)
 def rotation(dims: int) -> np.ndarray:
     """A random orthogonal matrix, the same in every task."""
     q, r = np.linalg.qr(np.random.default_rng(_SEED).normal(size=(dims, dims)))
@@ -96,19 +99,18 @@ def tile_links(left: np.ndarray, right: np.ndarray, turn: np.ndarray, threshold:
 
 def link(table: DataFrame, threshold: float = 0.95, block_rows: int = BLOCK_ROWS) -> DataFrame:
     """vec_id, n_links, component_id, kept for each row of ``table`` (vec_id, embedding)."""
-    spark = table.sparkSession
-    rows, length = usable_vectors(table)
+    rows = usable_vectors(table)
     rows = rows.withColumn("digest", F.sha2("vec", 256)).dropDuplicates(["vec_id", "digest"])
-    copies = rows.groupBy("digest").agg(F.min("vec_id").alias("rep"), F.count("*").alias("copies"), F.first("vec").alias("vec"))
+    copies = rows.groupBy("digest").agg(F.min("vec_id").alias("rep"), F.count("*").alias("copies"), F.first("dims").alias("dims"), F.first("vec").alias("vec"))
     reps = materialise(copies, "codes")
-    blocks = int(max(1, -(-reps.count() // block_rows)))
-    turn = spark.sparkContext.broadcast(rotation(max(length, 1)))  # length x length numbers
-    block = F.pmod(F.xxhash64("rep"), F.lit(blocks))
-    cells = reps.select("rep", "copies", "vec", block.alias("own"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))).alias("other"))
-    cells = cells.select("rep", "copies", "vec", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
+    some = F.least(F.lit(LEAST_BLOCKS), F.ceil(F.count("*") / F.lit(min(LEAST_ROWS, block_rows))))
+    sizes = reps.groupBy("dims").agg(F.greatest(some, F.ceil(F.count("*") / F.lit(block_rows))).cast("long").alias("blocks"))  # a row for each length
+    block = F.pmod(F.xxhash64("rep"), F.col("blocks"))
+    cells = reps.join(sizes, "dims").select("dims", "rep", "copies", "vec", block.alias("own"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("other"))
+    cells = cells.select("dims", "rep", "copies", "vec", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
 
     def compare(key: tuple, group: pa.Table) -> pa.Table:
-        i, j = key[0].as_py(), key[1].as_py()
+        length, i, j = (k.as_py() for k in key)
         own, ids, copies = (np.asarray(group.column(c)) for c in ("own", "rep", "copies"))
         unit = matrix(group.column("vec"), length)
         unit = unit / np.linalg.norm(unit, axis=1, keepdims=True)
@@ -116,7 +118,7 @@ def link(table: DataFrame, threshold: float = 0.95, block_rows: int = BLOCK_ROWS
         links = np.zeros(len(ids), np.int64)
         a: list[np.ndarray] = []
         b: list[np.ndarray] = []
-        for r, c in tile_links(unit[left], unit[right], turn.value, threshold):
+        for r, c in tile_links(unit[left], unit[right], rotation(length), threshold):
             if i == j:
                 r, c = r[r != c], c[r != c]
                 np.add.at(links, left[r], copies[right[c]])
@@ -131,7 +133,7 @@ def link(table: DataFrame, threshold: float = 0.95, block_rows: int = BLOCK_ROWS
         ends = np.concatenate([ids[some], *a]), np.concatenate([np.zeros(len(some), np.int64), *b]), np.concatenate([links[some], *[np.zeros(len(x), np.int64) for x in a]])
         return pa.table([pa.array(x, pa.int64()) for x in ends], names=["a", "b", "n"])
 
-    found = materialise(cells.groupBy("i", "j").applyInArrow(compare, "a long, b long, n long"), "cells")
+    found = materialise(cells.groupBy("dims", "i", "j").applyInArrow(compare, "a long, b long, n long"), "cells")
     counts = found.where("n > 0").groupBy(F.col("a").alias("rep")).agg(F.sum("n").alias("n"))
     labels = connected_components(found.where("n = 0").select("a", "b")).withColumnRenamed("node", "rep")
     known = reps.select("rep", "digest", "copies").join(counts, "rep", "left").join(labels, "rep", "left")

@@ -157,6 +157,61 @@ def test_embedding_links(spark):
     assert embed_dedup.link(table.limit(0)).count() == 0
 
 
+def test_lengths_are_compared_apart(spark):
+    """Five vectors of three components, two equal and a near one of two, one alone of four."""
+    rng = np.random.default_rng(4)
+    rows = [(k, rng.normal(size=3).tolist()) for k in range(5)] + [(10, [1.0, 2.0]), (11, [1.0, 2.0]), (12, [1.0, 2.1]), (20, [1.0, 0.0, 0.0, 0.0])]
+    table = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = {r.vec_id: r for r in embed_dedup.link(table).collect()}
+    units = {k: np.array(v) / np.linalg.norm(v) for k, v in rows}
+    for k, v in rows:
+        near = [j for j, w in rows if j != k and len(w) == len(v) and units[j] @ units[k] >= 0.95]
+        assert got[k].n_links == len(near), k
+    assert [got[k].component_id for k in (10, 11, 12, 20)] == [10, 10, 10, 20]
+    for most in (16, 1):  # with orderings of their own, and searched whole
+        ann.MOST_CURVES, old = most, ann.MOST_CURVES
+        found = ann.search(table, "vec_id % 10 = 0").collect()
+        ann.MOST_CURVES = old
+        for k, v in rows:
+            if k % 10 == 0:
+                others = sorted((float(np.linalg.norm(np.subtract(w, v))), j) for j, w in rows if j != k and len(w) == len(v))
+                mine = sorted((r for r in found if r.query_id == k), key=lambda r: r.rank)
+                assert [(r.score, r.vec_id) for r in mine] == others
+
+
+def test_nearest_rows_are_exact():
+    rng = np.random.default_rng(9)
+    own, asked = rng.normal(size=(500, 8)), rng.normal(size=(70, 8))
+    own[100:300] = own[0] * (1 + 1e-13 * rng.integers(0, 3, (200, 1)))  # ties that products cannot tell apart
+    asked[:20] = own[0]
+    own[499] *= 1e160
+    ids = rng.permutation(500)
+    for most in (499, 500):
+        q, at, d = ann.nearest_rows(own[:most], ids[:most], asked, ids[:70], 10)
+        for k in range(70):
+            exact = np.sqrt(((own[:most] - asked[k]) ** 2).sum(1))
+            want = sorted((x, i) for x, i in zip(exact.tolist(), ids[:most].tolist(), strict=True) if i != ids[k])[:10]
+            assert [(x, i) for a, i, x in zip(q, at, d, strict=True) if a == ids[k]] == want
+
+
+def test_search_with_many_ranges(spark, monkeypatch):
+    """Clustered vectors, 64 ranges and a narrow window; pieces of few queries."""
+    rng = np.random.default_rng(12)
+    centres = rng.normal(size=(40, 16)) * 3
+    x = centres[rng.integers(0, 40, 4000)] + rng.normal(size=(4000, 16)) * 0.2
+    monkeypatch.setattr(ann, "QUERY_ROWS", 8)
+    table = spark.createDataFrame([(k, v.tolist()) for k, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = ann.search(table, "vec_id % 50 = 0", part_rows=4000 // 64, window=1 / 32).collect()
+    hits = 0
+    for q in range(0, 4000, 50):
+        d = np.sqrt(((x - x[q]) ** 2).sum(1))
+        d[q] = np.inf
+        mine = {r.vec_id for r in got if r.query_id == q}
+        assert len(mine) == 10
+        hits += len(mine & set(np.argsort(d, kind="stable")[:10].tolist()))
+    assert hits / 800 >= 0.9
+
+
 def test_codes_estimate_without_bias():
     rng = np.random.default_rng(8)
     x = rng.normal(size=(400, 64))
