@@ -7,7 +7,7 @@ prediction is the prototype of the largest cosine; equal cosines go to the small
 
 Letters count lower-cased, runs of other characters as one gap. Null texts and texts
 without letters are ``und`` with score 0, as is everything when there is nothing to learn
-from. Whole texts count, however long. Null and repeated ids are treated like others.
+from. Of very many values of ``lang`` the MOST_LANGUAGES most frequent are learned. Whole texts count, however long. Null and repeated ids are treated like others.
 
 Whether a text is of its predicted language at all is judged by its cosine. How near a
 clean text comes depends on how many trigrams speak for it, so each language has a bar for
@@ -29,8 +29,8 @@ from .common import crc_mod, steady
 DIMENSIONS = 512
 #: Documents learned from for each language: a bounded sample, drawn by a digest of the id.
 LEARN_DOCS = 3000
-#: Languages whose counts may be sent to all tasks; more are joined by a shuffle.
-MOST_BROADCAST = 50_000
+#: Languages learned at most, the most frequent values of ``lang``: prototypes go to all tasks.
+MOST_LANGUAGES = 10_000
 UNKNOWN = "und"
 #: Texts handled at once.
 RUN_CHARS, RUN_TEXTS = 1 << 18, 96
@@ -164,10 +164,9 @@ def _runs(texts: pa.Array) -> Iterator[tuple[int, list[str | None]]]:
 def _sample(docs: DataFrame, per_language: int) -> DataFrame:
     """(lang, text) of the documents that are learned from."""
     rows = docs.where("lang is not null and text is not null").select("doc_id", "text", "lang")
-    count = rows.groupBy("lang").agg(F.count("*").alias("rows"))
+    count = rows.groupBy("lang").agg(F.count("*").alias("rows")).orderBy(F.desc("rows"), "lang").limit(MOST_LANGUAGES)
     chance = F.pmod(F.xxhash64("doc_id", F.lit(_SEED)), F.lit(1 << 30)) / float(1 << 30)
-    few = count.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST
-    return rows.join(F.broadcast(count) if few else count, "lang").where(chance * F.col("rows") < per_language).select("lang", "text")
+    return rows.join(F.broadcast(count), "lang").where(chance * F.col("rows") < per_language).select("lang", "text")
 
 
 def learn(docs: DataFrame, per_language: int = LEARN_DOCS, dimensions: int = DIMENSIONS) -> tuple[list[str], np.ndarray]:
@@ -196,7 +195,7 @@ def _learn(sample: DataFrame, dimensions: int) -> tuple[list[str], np.ndarray, n
         return pa.table({"lang": pa.array([key[0].as_py()], pa.string()), "bundle": pa.array([total.tobytes()], pa.binary())})
 
     schema = "lang string, bundle binary"
-    found = sample.mapInArrow(bundle, schema).groupBy("lang").applyInArrow(add, schema).collect()  # one row a language
+    found = sample.mapInArrow(bundle, schema).groupBy("lang").applyInArrow(add, schema).collect()  # MOST_LANGUAGES rows at most
     found = sorted((r.lang, np.frombuffer(r.bundle, np.int64).astype(np.float64)) for r in found) if found else []
     lengths = np.array([np.linalg.norm(v) for _, v in found])
     units = np.array([v / (n or 1.0) for (_, v), n in zip(found, lengths, strict=True)]).reshape(len(found), dimensions)

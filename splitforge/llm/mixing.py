@@ -6,9 +6,12 @@ epochs first; the rest by a weighted draw without replacement: each document get
 the key -ln(u) / quality, u from a digest of its id, and documents are
 taken in key order until the budget is used.
 
-The order is found without sorting a source in one task: keys fall in buckets, a
-prefix sum over bucket totals finds the one bucket where the budget ends, and
-only that bucket is ordered by document. Null text has size 0; null sources form
+The order is found without sorting a source in one task: keys fall in buckets, buckets in
+groups of GROUP; a prefix sum over the groups' totals finds the group where the budget ends,
+one over its buckets the bucket, and only that bucket is ordered by document.
+
+A document's quality is a mean of native statistics of its text: share of letters, share of
+different words, share of lines that end a sentence, nearness of the mean word length to five. Null text has size 0; null sources form
 one source, the last; null or repeated ids are drawn like others (equal rows are
 interchangeable); an empty table gives an empty result.
 """
@@ -24,6 +27,10 @@ WEIGHTS = (5, 2, 1)
 MAX_EPOCHS = 3
 #: Documents of a key bucket on average; only one bucket a source is ordered by row.
 BUCKET_ROWS = 512
+#: Buckets of a group.
+GROUP = 1024
+#: Fixed value: the letters counted by the quality statistics.
+LETTERS = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ"
 
 
 def uniform(doc_id: Column) -> Column:
@@ -37,12 +44,22 @@ def word_count(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD_PATTERN)), F.lit(0)).cast("long")
 
 
+def quality(text: Column) -> Column:
+    """From 0.05 to 1; null text has the least."""
+    chars, words = F.length(text), F.split(text, " ")
+    letters = (chars - F.length(F.translate(text, LETTERS, ""))) / F.greatest(chars, F.lit(1))
+    different = F.size(F.array_distinct(words)) / F.size(words)
+    lines = chars - F.length(F.replace(text, F.lit("\n"), F.lit(""))) + 1
+    ends = F.regexp_count(text, F.lit("[.!?]\n")) + F.right(text, F.lit(1)).isin(".", "!", "?").cast("int")
+    mean = (chars - F.size(words) + 1) / F.size(words)
+    near = 1.0 / (1.0 + F.abs(mean - 5.0) / 5.0)
+    return F.coalesce(F.greatest(F.lit(0.05), (2.0 * letters + different + 0.5 * (ends / lines) + near) / 4.5), F.lit(0.05))
+
+
 def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: int = MAX_EPOCHS) -> DataFrame:
     """doc_id, source, size, source_size, target, epochs, drawn and taken (words the mix takes)."""
-    base = docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), F.length("text").alias("chars"))
-    mean = (F.col("chars") - F.col("size") + 1) / F.greatest(F.col("size"), F.lit(1))
-    quality = F.coalesce(F.greatest(F.lit(0.1), 1.0 / (1.0 + F.abs(mean - 5.0) / 5.0)), F.lit(0.1))
-    base = materialise(base.withColumn("key", -F.log(uniform(F.col("doc_id"))) / quality).drop("chars"), "mix")
+    base = docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), (-F.log(uniform(F.col("doc_id"))) / quality(F.col("text"))).alias("key"))
+    base = materialise(base, "mix")
 
     sources = base.groupBy("source").agg(F.sum("size").alias("source_size"), F.count("*").alias("source_rows"))
     in_order = Window.orderBy(F.col("source").asc_nulls_last())  # one row a source
@@ -68,11 +85,17 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: int = M
     bucket = F.least(F.col("buckets") - 1, F.floor(F.col("buckets") * (1.0 - F.exp(-0.7 * F.col("key")))))
     rows = base.join(sources.withColumnRenamed("source", "of"), F.col("source").eqNullSafe(F.col("of"))).drop("of")
     rows = rows.withColumn("bucket", bucket)
-    # Written, so that the sums meet by (source, bucket) and only their totals by source.
+    # Written, so that the sums meet by (source, bucket) and only groups of them by source.
     sums = materialise(rows.groupBy("source", "bucket").agg(F.sum("size").alias("held"), F.max("rest").alias("most")), "buckets")
+    group = F.floor(F.col("bucket") / GROUP)
+    groups = sums.groupBy("source", group.alias("group")).agg(F.sum("held").alias("held"), F.max("most").alias("most"))
+    upto = F.sum("held").over(Window.partitionBy("source").orderBy("group"))
+    groups = groups.withColumn("first", upto - F.col("held")).where("first < most")
+    groups = groups.groupBy(F.col("source").alias("of")).agg(F.max("group").alias("group"), F.max_by("first", "group").alias("before"))
+    within = sums.withColumn("in_group", group).join(groups, F.col("source").eqNullSafe(F.col("of")) & (F.col("in_group") == F.col("group")))
     upto = F.sum("held").over(Window.partitionBy("source").orderBy("bucket"))
-    sums = sums.withColumn("first", upto - F.col("held")).where("first < most")
-    edge = sums.select(F.col("source").alias("of"), F.col("bucket").alias("edge"), "first", (F.col("first") + F.col("held") > F.col("most")).alias("partly"))
+    within = within.withColumn("first", F.col("before") + upto - F.col("held")).where("first < most")
+    edge = within.select("of", F.col("bucket").alias("edge"), "first")
     last = edge.groupBy("of").agg(F.max("edge").alias("edge"), F.max_by("first", "edge").alias("first"))
     rows = rows.join(last, F.col("source").eqNullSafe(F.col("of")), "left").drop("of")
     at_edge = F.col("bucket") == F.coalesce(F.col("edge"), F.lit(-1))
@@ -89,13 +112,19 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: int = M
 #: The same mix over the table ``documents`` in SQL.
 ORACLE = r"""
 WITH base AS (
-  SELECT doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS size, length(text) AS chars
+  SELECT doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS size, length(text) AS chars, string_split(text, ' ') AS words,
+    length(text) - length(translate(text, 'abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ', '')) AS letters,
+    length(text) - length(replace(text, chr(10), '')) + 1 AS lines,
+    len(regexp_extract_all(text, '[.!?]\n')) + CASE WHEN right(text, 1) IN ('.', '!', '?') THEN 1 ELSE 0 END AS ends
   FROM documents),
+judged AS (
+  SELECT doc_id, source, size, coalesce(greatest(0.05::DOUBLE, (2.0::DOUBLE * (letters::DOUBLE / greatest(chars, 1)) + len(list_distinct(words))::DOUBLE / len(words)
+    + 0.5::DOUBLE * (ends::DOUBLE / lines) + 1.0::DOUBLE / (1.0::DOUBLE + abs((chars - len(words) + 1)::DOUBLE / len(words) - 5.0::DOUBLE) / 5.0::DOUBLE)) / 4.5::DOUBLE), 0.05::DOUBLE) AS quality
+  FROM base),
 keyed AS (
   SELECT doc_id, source, size,
-    -ln((('0x' || substr(md5(coalesce(doc_id::VARCHAR, '')), 1, 13))::BIGINT::DOUBLE + 0.5) / 4503599627370496.0)
-    / coalesce(greatest(0.1, 1.0::DOUBLE / (1.0::DOUBLE + abs((chars - size + 1)::DOUBLE / greatest(size, 1) - 5.0) / 5.0)), 0.1) AS key
-  FROM base),
+    -ln((('0x' || substr(md5(coalesce(doc_id::VARCHAR, '')), 1, 13))::BIGINT::DOUBLE + 0.5) / 4503599627370496.0) / quality AS key
+  FROM judged),
 sources AS (SELECT source, sum(size)::BIGINT AS source_size FROM keyed GROUP BY source),
 weighed AS (
   SELECT *, [5, 2, 1][(row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1]::DOUBLE AS weight, source_size * 3.0::DOUBLE AS cap FROM sources),
