@@ -18,7 +18,10 @@ from splitforge.llm.queries import table, tokenizer_file
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without a letter go, and those too far from the language predicted, if any was learned."""
-    return langid.predict(docs, *langid.learn_bars(docs)).where("of_language").select(*docs.columns)
+    # Further columns get names that nothing else has, and their own back in the end.
+    plain = docs.toDF(*[c if c in ("doc_id", "text", "lang") else f"column_{k}" for k, c in enumerate(docs.columns)])
+    kept = langid.predict(plain, *langid.learn_bars(plain)).where("of_language")
+    return kept.select(*plain.columns).toDF(*docs.columns)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -40,12 +43,14 @@ def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     Rows of equal id, source and size are taken alike.
     """
     key = ("doc_id", "source", "size")
-    taken = mixing.mix(docs).withColumn("times", F.col("epochs") + F.col("drawn").cast("int"))
-    taken = taken.where("times > 0").groupBy(*key).agg(F.max("times").alias("times")).select(*[F.col(c).alias(f"mix_{c}") for c in key], "times")
-    rows = docs.withColumn("mix_words", mixing.word_count(F.col("text")))
-    same = [rows[c].eqNullSafe(taken[f"mix_{d}"]) for c, d in zip(("doc_id", "source", "mix_words"), key, strict=True)]
+    taken = mixing.mix(docs.select("doc_id", "source", "text")).withColumn("times", F.col("epochs") + F.col("drawn").cast("int"))
+    taken = taken.where("times > 0").groupBy(*key).agg(F.max("times").alias("times"))
+    taken = taken.select(*[F.col(c).alias(f"taken_{c}") for c in key], "times")
+    # The row stays whole in one column, so that no name of its own meets another.
+    rows = docs.select(F.col("doc_id").alias("own_doc_id"), F.col("source").alias("own_source"), mixing.word_count(F.col("text")).alias("own_size"), F.struct("*").alias("row"))
+    same = [F.col(f"own_{c}").eqNullSafe(F.col(f"taken_{c}")) for c in key]
     rows = rows.join(taken, same[0] & same[1] & same[2])
-    return rows.withColumn("again", F.explode(F.sequence(F.lit(1), F.col("times")))).select(*docs.columns)
+    return rows.select("row", F.explode(F.sequence(F.lit(1), F.col("times")))).select("row.*")
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
