@@ -18,7 +18,7 @@ Two sets of Jaccard >= t share one of their first n - ceil(t n) + 1 numbers.
    compared with all parts of sizes within the bound, so no link is lost.
 
 Only connections are returned. Empty texts link with nothing; a null id is kept with
-a null component; equal ids are one document of several texts; any size is whole.
+a null component; equal ids are one document of several texts, linked by each of them; any size is whole.
 """
 
 from __future__ import annotations
@@ -341,9 +341,10 @@ def components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
                 )
 
     found = materialise(docs.mapInArrow(candidates, "doc_id long, d1 long, d2 long, n long, shared array<long>, tokens binary").where("doc_id is not null"), "candidates")
-    # One row for each distinct set, by both digests; equal ones are dropped before they are sent. Its number is given as it is written.
-    sets = found.drop("doc_id").dropDuplicates(["d1", "d2", "n"])
-    sets = materialise(sets.withColumn("set_id", F.monotonically_increasing_id()), "sets")
+    # One row for each distinct set, by both digests; its least document is its number, so that a component's least
+    # number is its least document. Equal sets are one before they are sent.
+    sets = found.groupBy("d1", "d2", "n").agg(F.min("doc_id").alias("set_id"), F.first("shared").alias("shared"), F.first("tokens").alias("tokens"))
+    sets = materialise(sets, "sets")
     # Sets meet where they share a number and their sizes allow a link: sizes differ by one step at most.
     step = F.floor(F.log(F.col("n").cast("double")) / float(np.log(100.0 / percent) + 1e-9))
     keys = sets.withColumn("step", F.explode(F.array(step, step + 1))).select("set_id", "step", F.explode("shared").alias("token"))
@@ -376,11 +377,9 @@ def components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
             more = materialise(_part_edges(_rest(labelled, outside, sets), percent), "links")
             if not more.isEmpty():
                 labels = connected_components(labels.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more))
-    labels = labels.join(sets.select(F.col("set_id").alias("node"), "d1", "d2", "n"), "node").select("d1", "d2", "n", "component")
-    classes_of = profile.where("n > 0 and doc_id is not null").groupBy("d1", "d2", "n").agg(F.min("doc_id").alias("least"))
-    classes_of = materialise(classes_of.join(labels, ["d1", "d2", "n"], "left"), "classes")
-    least = classes_of.where("component is not null").groupBy("component").agg(F.min("least").alias("component_id"))
-    of_set = classes_of.join(least, "component", "left").select("d1", "d2", "n", F.coalesce("component_id", "least").alias("component_id"))
+    of_set = profile.where("n > 0 and doc_id is not null").groupBy("d1", "d2", "n").agg(F.min("doc_id").alias("node"))
+    of_set = of_set.join(labels, "node", "left").select("d1", "d2", "n", F.coalesce("component", "node").alias("component_id"))
+    of_set = materialise(of_set, "classes")  # so that the join may split a set of many copies
     out = profile.join(of_set, ["d1", "d2", "n"], "left")
     alone = F.when((F.col("n") > 0) & F.col("doc_id").isNotNull(), F.col("component_id")).otherwise(F.col("doc_id"))
     return out.select("doc_id", F.col("n").alias("n_shingles"), alone.alias("component_id"))
