@@ -12,6 +12,7 @@ from collections.abc import Sequence
 from dataclasses import dataclass
 
 from .keys import Key
+from .ranges import KeyRange
 
 
 @dataclass(frozen=True)
@@ -56,6 +57,28 @@ class PageDirectory:
             at = found * self.fanout
         return at // self.fanout
 
+    def rows(self, r: KeyRange) -> tuple[int, int]:
+        """(first row, end row) of the pages that may hold keys of a range, by two walks down the tree."""
+        first, end = 0, self.n_rows
+        if self.row_starts:
+            page = 0 if r.lo is None else self.page(r.lo) or 0
+            first = self.row_starts[page]
+            if r.hi is not None:
+                past = self._upper(r.hi) if r.hi_closed else self.page(r.hi)
+                end = first if past is None else self.row_starts[past + 1] if past + 1 < len(self.row_starts) else self.n_rows
+        return first, max(first, end)
+
+    def _upper(self, key: Key) -> int | None:
+        """The last page whose first key is at or below ``key``; None if there is none."""
+        at = 0
+        for level in reversed(self.levels):
+            lo, hi = at, min(at + self.fanout, len(level))
+            found = bisect.bisect_right(level, key, lo, hi) - 1
+            if found < lo:
+                return None
+            at = found * self.fanout
+        return at // self.fanout
+
     def lookup(self, key: Key, keys: Sequence[Key]) -> int:
         """Row of the first key >= ``key`` (n_rows if none); ``keys`` is read in one page only."""
         page = self.page(key)

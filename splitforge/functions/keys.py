@@ -6,9 +6,12 @@ stock Parquet pages can prune by; time zone free for timestamps without zone.
 
 from __future__ import annotations
 
+import calendar
 import datetime
 import decimal
 import math
+import operator
+import time
 
 from pyspark.sql import Column
 from pyspark.sql import functions as F
@@ -48,24 +51,85 @@ def order_key(column: Column, kind: T.DataType) -> Column:
     return column.cast(out)
 
 
-def key_value(value: object, kind: T.DataType) -> Key:
-    """The index key of a Python value, as :func:`order_key` makes it."""
+_OPS = {"=": operator.eq, "<": operator.lt, "<=": operator.le, ">": operator.gt, ">=": operator.ge}
+_LONG = (-(1 << 63), (1 << 63) - 1)
+#: Whole numbers that a double holds exactly, and digits of a decimal that a double tells apart.
+_EXACT, _DOUBLE_DIGITS = 1 << 53, 15
+
+
+def key_cut(value: object, kind: T.DataType) -> tuple[Key, Key] | None:
+    """(greatest key at or below, least key at or above) a Python value; equal where the value is a key.
+
+    A whole-number key may lie beyond its type by one, which no row reaches. None where the order of keys
+    and that of the engine's own comparison might differ: such a value bounds no range.
+    """
     if value is None:
         raise ValueError("null is no key")
     out = key_type(kind)
-    if isinstance(kind, T.DateType):
-        value = value.date() if isinstance(value, datetime.datetime) else value
-        return (value - _EPOCH.date()).days
-    if isinstance(kind, (T.TimestampType, T.TimestampNTZType)):
-        if not isinstance(value, datetime.datetime):
-            value = datetime.datetime(value.year, value.month, value.day)
-        if value.tzinfo is not None:
-            value = value.astimezone(datetime.UTC).replace(tzinfo=None)
-        return (value - _EPOCH) // datetime.timedelta(microseconds=1)
-    if isinstance(kind, T.DecimalType):
-        return int(decimal.Decimal(str(value)).scaleb(kind.scale))
-    if out == "double":
+    if isinstance(value, bool):
+        return None
+    if isinstance(kind, (T.DateType, T.TimestampNTZType, T.TimestampType)):
+        return _time_cut(value, kind)
+    if out == "string":
+        return (value, value) if isinstance(value, str) else None
+    if not isinstance(value, (int, float, decimal.Decimal)):
+        return None
+    if isinstance(value, float) and not math.isfinite(value):
         if math.isnan(value):
             raise ValueError("NaN cannot be an index key")
-        return float(value) + 0.0
-    return int(value) if out == "long" else str(value)
+        return (value, value) if out == "double" else None
+    if out == "double":
+        return (float(value) + 0.0,) * 2
+    if isinstance(kind, T.DecimalType):
+        if isinstance(value, float) and kind.precision > _DOUBLE_DIGITS:
+            return None
+        exact = decimal.Decimal(repr(value) if isinstance(value, float) else value)
+        exact = exact.scaleb(kind.scale, decimal.Context(prec=200))
+    else:
+        if isinstance(value, float) and abs(value) >= _EXACT:
+            return None
+        exact = decimal.Decimal(value)
+    low, high = (int(exact.to_integral_value(r)) for r in (decimal.ROUND_FLOOR, decimal.ROUND_CEILING))
+    clamp = lambda k: min(max(k, _LONG[0] - 1), _LONG[1] + 1)
+    return clamp(low), clamp(high)
+
+
+def _time_cut(value: object, kind: T.DataType) -> tuple[int, int] | None:
+    if not isinstance(value, datetime.date):
+        return None
+    timed = isinstance(value, datetime.datetime)
+    if isinstance(kind, T.TimestampType):
+        if not timed:
+            return None  # its instant is a matter of the session's zone
+        seconds = calendar.timegm(value.utctimetuple()) if value.tzinfo else int(time.mktime(value.timetuple()))  # as literals are made
+        return (seconds * 1_000_000 + value.microsecond,) * 2
+    if timed and value.tzinfo is not None:
+        return None
+    if isinstance(kind, T.TimestampNTZType):
+        moment = value if timed else datetime.datetime(value.year, value.month, value.day)
+        return ((moment - _EPOCH) // datetime.timedelta(microseconds=1),) * 2
+    days = ((value.date() if timed else value) - _EPOCH.date()).days
+    return days, days + (timed and value.time() != datetime.time())
+
+
+def key_value(value: object, kind: T.DataType) -> Key:
+    """The index key of a Python value, as :func:`order_key` makes it; an error if it is none."""
+    cut = key_cut(value, kind)
+    if cut is None or cut[0] != cut[1]:
+        raise ValueError(f"{value!r} is no key of {kind.simpleString()}")
+    return cut[0]
+
+
+def literal(value: object, kind: T.DataType) -> Column:
+    """A constant to compare a column with: dates and times without zone stay so, whatever the session's zone."""
+    naive = isinstance(value, datetime.datetime) and value.tzinfo is None
+    if naive and isinstance(kind, (T.DateType, T.TimestampNTZType)):
+        return F.lit(value.isoformat(" ")).cast("timestamp_ntz")
+    return F.lit(value)
+
+
+def compare(column: Column, op: str, value: object, kind: T.DataType | None) -> Column:
+    """``column op value``; whole numbers beyond all longs compare as they would if there were a type for them."""
+    if isinstance(kind, T.IntegralType) and isinstance(value, int) and not _LONG[0] <= value <= _LONG[1]:
+        return F.when(column.isNotNull(), F.lit((value > 0) == op.startswith("<") and op != "="))
+    return _OPS[op](column, literal(value, kind))

@@ -7,8 +7,9 @@ from dataclasses import dataclass
 
 from pyspark.sql import Column
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .keys import Key
+from .keys import Key, key_cut
 
 
 @dataclass(frozen=True)
@@ -24,6 +25,20 @@ class KeyRange:
     def point(key: Key) -> KeyRange:
         return KeyRange(key, key, True, True)
 
+    @staticmethod
+    def between(lo: object, hi: object, lo_closed: bool, hi_closed: bool, kind: T.DataType) -> KeyRange | None:
+        """Keys whose column values lie between two Python values (None: unbounded), rounded inwards
+        to keys; None if a value bounds no range."""
+        cuts = [None if x is None else key_cut(x, kind) for x in (lo, hi)]
+        if any(c is None and x is not None for c, x in zip(cuts, (lo, hi), strict=True)):
+            return None
+        low, high = cuts
+        if low is not None:
+            lo, lo_closed = low[1], lo_closed or low[0] != low[1]
+        if high is not None:
+            hi, hi_closed = high[0], hi_closed or high[0] != high[1]
+        return _within_longs(KeyRange(lo, hi, lo_closed, hi_closed))
+
     @staticmethod
     def prefix(text: str) -> KeyRange:
         """All strings that begin with ``text``."""
@@ -53,6 +68,23 @@ class KeyRange:
         return out
 
 
+#: A range that holds nothing.
+NOTHING = KeyRange(0, 0)
+
+
+def _within_longs(r: KeyRange) -> KeyRange:
+    """The same range without bounds that no long reaches."""
+    lo, hi = r.lo, r.hi
+    least, most = -(1 << 63), (1 << 63) - 1
+    if isinstance(lo, int) and (lo > most or (lo == most and not r.lo_closed)):
+        return NOTHING
+    if isinstance(hi, int) and (hi < least or (hi == least and not r.hi_closed)):
+        return NOTHING
+    lo = None if isinstance(lo, int) and lo < least else lo
+    hi = None if isinstance(hi, int) and hi > most else hi
+    return KeyRange(lo, hi, r.lo_closed, r.hi_closed)
+
+
 def union(ranges: Iterable[KeyRange]) -> list[KeyRange]:
     """Disjoint ranges in order that hold the same keys."""
     out: list[KeyRange] = []

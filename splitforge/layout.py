@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .functions.directory import PageDirectory
-from .functions.keys import Key, key_type, key_value
+from .functions.keys import Key, key_type
 from .functions.ranges import KeyRange
 from .session import path_exists
 
@@ -26,6 +26,8 @@ ADDED = ("split_id", "ikey", "pos")
 FOOTER_BYTES = 16
 #: Splits whose headers the driver keeps and names one by one in a scan; more stay a table.
 NAMED_SPLITS = 10_000
+#: Pages whose first keys the driver keeps; of larger directories the engine reads what a scan needs.
+KNOWN_PAGES = 200_000
 
 
 @dataclass(frozen=True)
@@ -63,12 +65,14 @@ class IndexedLayout:
         return key_type(self.kind)
 
     def range(self, lo: object = None, hi: object = None, lo_closed: bool = True, hi_closed: bool = False) -> KeyRange:
-        """A key range from values of the column."""
-        encode = lambda x: None if x is None else key_value(x, self.kind)
-        return KeyRange(encode(lo), encode(hi), lo_closed, hi_closed)
+        """A key range from values, which need not be keys: bounds between keys are rounded inwards."""
+        found = KeyRange.between(lo, hi, lo_closed, hi_closed, self.kind)
+        if found is None:
+            raise ValueError(f"{lo!r}, {hi!r} bound no range of {self.kind.simpleString()}")
+        return found
 
     def point(self, value: object) -> KeyRange:
-        return KeyRange.point(key_value(value, self.kind))
+        return self.range(value, value, True, True)
 
     @property
     def stored_schema(self) -> T.StructType:
@@ -89,9 +93,26 @@ class IndexedLayout:
         rows = self.headers().select("split_id", "first_key", "last_key").limit(NAMED_SPLITS + 1).collect()
         return [tuple(r) for r in rows] if len(rows) <= NAMED_SPLITS else None
 
+    @cached_property
+    def total_rows(self) -> int:
+        """Rows by the headers."""
+        return int(self.headers().agg(F.coalesce(F.sum("n_rows"), F.lit(0))).first()[0])
+
+    @cached_property
+    def known_directories(self) -> dict[int, PageDirectory] | None:
+        """The page directory of every split, kept by the driver up to KNOWN_PAGES pages in all, else None."""
+        pages = self.directory().select("split_id", "row_start", "first_key").limit(KNOWN_PAGES + 1).collect()
+        if len(pages) > KNOWN_PAGES:
+            return None
+        found: dict[int, list] = {}
+        for p in sorted(pages, key=lambda p: (p.split_id, p.row_start)):
+            found.setdefault(p.split_id, []).append(p)
+        ends = {r.split_id: r.part_hi for r in self.headers().select("split_id", "part_hi").collect()}  # a row for each split, fewer than pages
+        return {s: PageDirectory.of_pages([p.first_key for p in ps], [p.row_start for p in ps], ends[s], self.spec.fanout) for s, ps in found.items()}
+
     def changed(self) -> None:
         """Forget what is kept of the files: they were added to."""
-        for name in ("_files", "known_splits", "has_manifests"):
+        for name in ("_files", "known_splits", "has_manifests", "known_directories", "total_rows"):
             self.__dict__.pop(name, None)
 
     def rows(self) -> DataFrame:

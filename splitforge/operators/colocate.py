@@ -1,7 +1,8 @@
 """Co-partitioned tables and joins without a shuffle.
 
 ``side_by_side``: each table is bucketed by the join key, with equal buckets and key types;
-joins of them need no exchange. ``interleaved``: one file for each split holds the groups of
+joins of them need no exchange. Loading also stores a header for each split and table, and for clustered
+tables a page directory of each split. ``interleaved``: one file for each split holds the groups of
 equal keys of all tables one after another; a streaming join walks it.
 """
 
@@ -12,14 +13,19 @@ from collections.abc import Callable, Iterator, Sequence
 from dataclasses import dataclass, field
 from functools import reduce
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..functions.keys import order_key
-from ..functions.ranges import KeyRange
+from ..functions.directory import PageDirectory
+from ..functions.ranges import KeyRange, union
+from ..layout import KNOWN_PAGES
 from ..session import new_path
+from .pairs import fields, matches, run_starts
 
 SMALL_PAGES = {"parquet.block.size": "262144", "parquet.page.row.count.limit": "128", "parquet.page.size": "8192"}
 
@@ -37,22 +43,68 @@ class CoLayout:
     paths: dict[str, str]
     clustered: dict[str, str] = field(default_factory=dict)
     interleaved: str | None = None
+    manifests: str = ""
+    kept: dict[str, dict[int, PageDirectory] | None] = field(default_factory=dict)
+
+    def index_column(self, name: str) -> str:
+        """The stored column that a clustered table is sorted by inside its splits."""
+        return "jk" if self.clustered[name] == self.keys[name] else "ikey"
 
     def stored(self, name: str) -> DataFrame:
         """Rows of one table with ``jk`` (the join key) and, if clustered, ``ikey``."""
-        return self.spark.table(self.tables[name])
+        return self.spark.table(self.tables[name]).drop("pos")
 
     def read(self, name: str) -> DataFrame:
         return self.stored(name).select(*self.schemas[name].names)
 
     def headers(self) -> DataFrame:
-        """(split_id, rel, n_rows, first_key, last_key), a row for each split and table."""
-        parts = []
-        for name in self.names:
-            rows = self.spark.read.parquet(self.paths[name]).select("jk", F.col("_metadata.file_name").alias("file"))
-            split = F.regexp_extract("file", r"_(\d{5})(?:\.|-)", 1).cast("long")  # the bucket that Spark writes into file names
-            parts.append(rows.groupBy(split.alias("split_id"), F.lit(name).alias("rel")).agg(F.count("*").alias("n_rows"), F.min("jk").alias("first_key"), F.max("jk").alias("last_key")))
-        return reduce(DataFrame.unionByName, parts)
+        """(split_id, rel, n_rows, first_key, last_key), a row for each split and table, as stored by loading; keys are join keys."""
+        return self.spark.read.parquet(f"{self.manifests}/headers")
+
+    def directory(self, name: str) -> DataFrame:
+        """(split_id, page, first_key, row_start) of a clustered table: a row for each page of each split."""
+        return self.spark.read.parquet(f"{self.manifests}/directory-{name}")
+
+    def directories(self, name: str) -> dict[int, PageDirectory] | None:
+        """The page directory of every split, kept by the driver up to KNOWN_PAGES pages, else None."""
+        if name not in self.kept:
+            pages = self.directory(name).select("split_id", "row_start", "first_key", "n_rows").limit(KNOWN_PAGES + 1).collect()
+            found: dict[int, list] = {}
+            for p in sorted(pages, key=lambda p: (p.split_id, p.row_start)):
+                found.setdefault(p.split_id, []).append(p)
+            trees = {k: PageDirectory.of_pages([p.first_key for p in ps], [p.row_start for p in ps], ps[0].n_rows) for k, ps in found.items()}
+            self.kept[name] = trees if len(pages) <= KNOWN_PAGES else None
+        return self.kept[name]
+
+    def bounds(self, name: str, ranges: Sequence[KeyRange]) -> tuple[int, int] | None:
+        """(first row, end row) that hold the ranges' rows in every split, by the directories; None if they are not kept."""
+        trees = self.directories(name)
+        if trees is None:
+            return None
+        found = [tree.rows(r) for tree in trees.values() for r in ranges if not r.empty]
+        found = [(a, b) for a, b in found if a < b]
+        return (min(a for a, _ in found), max(b for _, b in found)) if found else (0, 0)
+
+
+#: Rows of a page of a clustered split.
+PAGE_ROWS = 128
+
+
+def _write_manifests(layout: CoLayout) -> None:
+    """Headers and directories from the rows just stored; only they are shuffled."""
+    heads = []
+    for name in layout.names:
+        files = layout.spark.read.parquet(layout.paths[name]).withColumn("file", F.col("_metadata.file_name"))
+        split = F.regexp_extract("file", r"_(\d{5})(?:\.|-)", 1).cast("long").alias("split_id")  # the bucket that Spark writes into file names
+        heads.append(files.select(split, "jk").groupBy("split_id").agg(F.lit(name).alias("rel"), F.count("*").alias("n_rows"), F.min("jk").alias("first_key"), F.max("jk").alias("last_key")))
+        if name in layout.clustered:
+            key = F.col(layout.index_column(name))
+            rows = files.groupBy(split).agg(F.count("*").alias("n_rows"))
+            # Null keys come first in a split, so a page's first key is its least one.
+            pages = files.where(key.isNotNull()).groupBy(split, (F.col("pos") / PAGE_ROWS).cast("long").alias("page")).agg(F.min(key).alias("first_key"))
+            pages = pages.select("split_id", "page", "first_key", (F.col("page") * PAGE_ROWS).alias("row_start")).join(rows, "split_id")
+            pages.repartition("split_id").sortWithinPartitions("split_id", "page").write.parquet(f"{layout.manifests}/directory-{name}")
+    reduce(DataFrame.unionByName, heads).coalesce(1).write.parquet(f"{layout.manifests}/headers")
 
 
 def common_type(kinds: Sequence[T.DataType]) -> str:
@@ -65,9 +117,15 @@ def common_type(kinds: Sequence[T.DataType]) -> str:
     raise TypeError(f"no common join key type of {[k.simpleString() for k in kinds]}")
 
 
-def _save(df: DataFrame, n_splits: int, path: str, order: list[str], options: dict[str, str]) -> str:
+def _save(df: DataFrame, n_splits: int, path: str, order: list[str], options: dict[str, str], numbered: bool) -> str:
+    """Store a table by split; ``numbered`` adds ``pos``, the row's place in its split, which breaks ties of the order."""
     name = f"splitforge_{uuid.uuid4().hex[:16]}"
-    writer = df.repartition(n_splits, "jk").write.format("parquet").bucketBy(n_splits, "jk").sortBy(*order)
+    rows = df.repartition(n_splits, "jk")
+    if numbered:  # a task holds whole splits, one as a rule; the engine's row counter numbers its sorted rows
+        row = F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1))
+        rows = rows.sortWithinPartitions(*order).withColumn("pos", row)
+        order = [*order, "pos"]
+    writer = rows.write.format("parquet").bucketBy(n_splits, "jk").sortBy(*order)
     writer.options(**options).option("path", path).mode("overwrite").saveAsTable(name)
     return name
 
@@ -89,10 +147,12 @@ def build(tables: dict[str, tuple[DataFrame, str]], n_splits: int = 8, clustered
             rows = rows.withColumn("ikey", order_key(F.col(by), df.schema[by].dataType))
             order = ["jk"] if by == key else ["ikey"]
         paths[name] = new_path(spark, f"co-{name}")
-        saved[name] = _save(rows, n_splits, paths[name], order, options or SMALL_PAGES)
-    return CoLayout(
-        spark, n_splits, tuple(tables), saved, {n: df.schema for n, (df, _) in tables.items()}, {n: k for n, (_, k) in tables.items()}, paths, clustered
+        saved[name] = _save(rows, n_splits, paths[name], order, options or SMALL_PAGES, name in clustered)
+    layout = CoLayout(
+        spark, n_splits, tuple(tables), saved, {n: df.schema for n, (df, _) in tables.items()}, {n: k for n, (_, k) in tables.items()}, paths, clustered, manifests=new_path(spark, "co-manifests")
     )
+    _write_manifests(layout)
+    return layout
 
 
 # ---------------------------------------------------------------- joins over buckets
@@ -120,12 +180,24 @@ def join_reshuffle(layout: CoLayout, left: str, right: str, how: str = "inner")
     return a.hint("merge").join(b, "jk", how)
 
 
-def join_indexed(layout: CoLayout, indexed: str, other: str, r: KeyRange, how: str = "inner") -> DataFrame:
-    """The clustered side is read by key range (pushed to its pages), then joined in the split."""
+def join_indexed(
+    layout: CoLayout, indexed: str, other: str, r: KeyRange | Sequence[KeyRange], how: str = "inner", where: Callable[[DataFrame], DataFrame] | None = None
+) -> DataFrame:
+    """The clustered side is read by key range, then joined in the split.
+
+    The directories say which rows of the splits may hold the range; that bound and the range itself are
+    pushed to the pages. ``where`` filters the rows further.
+    """
     if indexed not in layout.clustered:
         raise ValueError(f"{indexed} has no clustered index")
-    column = "jk" if layout.clustered[indexed] == layout.keys[indexed] else "ikey"
-    return join(layout, indexed, other, how, where=lambda df: df.where(r.on(F.col(column))))
+    ranges = union([r] if isinstance(r, KeyRange) else r)
+    column = F.col(layout.index_column(indexed))
+    rows = layout.spark.table(layout.tables[indexed]).where(reduce(lambda a, b: a | b, [x.on(column) for x in ranges], F.lit(False)))
+    if (bounds := layout.bounds(indexed, ranges)) is not None:
+        rows = rows.where((F.col("pos") >= bounds[0]) & (F.col("pos") < bounds[1]))
+    rows = rows.drop("pos", "ikey")
+    rows = rows if where is None else where(rows)
+    return rows.hint("shuffle_hash").join(layout.stored(other).drop("ikey"), "jk", how)
 
 
 def join_group(joined: DataFrame, by: Sequence[str], *aggregates: Column) -> DataFrame:
@@ -180,25 +252,13 @@ def read_interleaved(layout: CoLayout, name: str) -> DataFrame:
     return rows.select(f"{name}.*")
 
 
-def stream_pairs(keys: Iterator[tuple[object, int, object]], flush: Callable[[list, list], Iterator]) -> Iterator:
-    """Walk (key, table, row) in order; at each change of key, and at the end, join the group's two sides."""
-    sides: tuple[list, list] = ([], [])
-    last: object = None
-    for key, rel, row in keys:
-        if key != last:
-            yield from flush(*sides)
-            sides, last = ([], []), key
-        if key is not None:
-            sides[rel].append(row)
-    yield from flush(*sides)
-
-
 #: Joined rows of a batch.
 BATCH_ROWS = 8192
 
 
 def join_stream(layout: CoLayout, batch_rows: int | None = None) -> DataFrame:
-    """Map-only join of the two interleaved tables: state is the current group, carried over batches.
+    """Map-only join of the two interleaved tables. A batch is joined at once; state is the left
+    rows of the last key, carried over, as its right rows may go on in the next batch.
 
     Reads through the library's own source, one task for each split, so a group never
     meets a task border whatever the file settings of the session are.
@@ -215,59 +275,22 @@ def join_stream(layout: CoLayout, batch_rows: int | None = None) -> DataFrame:
     names = out.names
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sides: list[list[pa.RecordBatch]] = [[], []]
-        last: object = None
-        pending: list[pa.RecordBatch] = []
-        waiting = 0
-
-        def pairs(key: object) -> Iterator[pa.RecordBatch]:
-            if not sides[0] or not sides[1] or key is None:
-                return
-            t, s = (pa.Table.from_batches(x).combine_chunks() for x in sides)
-            step = max(1, BATCH_ROWS // max(len(s), 1))
-            for k in range(0, len(t), step):  # the product comes in pieces
-                piece = t.slice(k, step)
-                m, n = len(piece), len(s)
-                ti = pa.array([i for i in range(m) for _ in range(n)], pa.int64())
-                si = pa.array(list(range(n)) * m, pa.int64())
-                columns = [pa.array([key] * (m * n)), *piece.take(ti).combine_chunks().columns, *s.take(si).combine_chunks().columns]
-                columns = [c.combine_chunks() if isinstance(c, pa.ChunkedArray) else c for c in columns]
-                yield pa.RecordBatch.from_arrays([c.chunk(0) if isinstance(c, pa.ChunkedArray) else c for c in columns], names=names)
-
-        def unpack(batch: pa.RecordBatch, rel: int, start: int, end: int) -> pa.RecordBatch:
-            column = batch.column(2 + rel).slice(start, end - start)
-            return pa.RecordBatch.from_arrays(column.flatten(), names=[f.name for f in column.type])
-
-        def out_rows(found: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            nonlocal waiting
-            for one in found:
-                pending.append(one)
-                waiting += len(one)
-                if waiting >= BATCH_ROWS:
-                    yield from merged()
-
-        def merged() -> Iterator[pa.RecordBatch]:
-            nonlocal waiting
-            if pending:
-                yield from pa.Table.from_batches(pending).combine_chunks().to_batches()
-            pending.clear()
-            waiting = 0
-
+        held: pa.Table | None = None  # the left rows of the last key
         for batch in batches:
-            keys, rels = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            k = 0
-            while k < len(keys):
-                end = k
-                while end < len(keys) and keys[end] == keys[k] and rels[end] == rels[k]:
-                    end += 1
-                if keys[k] != last:
-                    yield from out_rows(pairs(last))
-                    sides[0].clear()
-                    sides[1].clear()
-                    last = keys[k]
-                sides[rels[k]].append(unpack(batch, rels[k], k, end))
-                k = end
-        yield from out_rows(pairs(last))
-        yield from merged()
+            rows = pa.Table.from_batches([batch]).select([0, 1, 2, 3])
+            rows = rows.filter(pc.is_valid(rows.column(0)))
+            if held is not None:
+                rows = pa.concat_tables([held, rows])
+            rows = rows.combine_chunks()
+            if not len(rows):
+                continue
+            key, rel, one, two = (c.chunk(0) if c.num_chunks else c.combine_chunks() for c in rows.columns)
+            right, starts = np.asarray(rel) == 1, run_starts([key])
+            one, two = fields(one), fields(two)
+            for i, j in matches(starts, right):
+                i, j = pa.array(i), pa.array(j)
+                yield pa.RecordBatch.from_arrays([key.take(i), *[c.take(i) for c in one], *[c.take(j) for c in two]], names=names)
+            last = rows.slice(int(starts[-1]))
+            held = last.slice(0, int((~right[starts[-1] :]).sum()))
 
     return rows.mapInArrow(run, out)

@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator, Sequence
 from dataclasses import replace
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -13,7 +14,7 @@ from pyspark.sql import functions as F
 from ..functions.keys import order_key
 from ..functions.overlap import SEEKS, classify, classify_range
 from ..functions.ranges import KeyRange, union
-from ..layout import NAMED_SPLITS, IndexedLayout, LayoutSpec, write_manifests
+from ..layout import KNOWN_PAGES, NAMED_SPLITS, IndexedLayout, LayoutSpec, write_manifests
 from ..session import new_path
 
 def arrival_split_ids(df: DataFrame, split_rows: int) -> DataFrame:
@@ -31,19 +32,28 @@ def arrival_split_ids(df: DataFrame, split_rows: int) -> DataFrame:
 
 
 def _number_in_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Sort each split of this task locally and number its rows (the variant that doesn't use the engine's sort)."""
-    held = pa.Table.from_batches(list(batches)) if (batches := list(batches)) else None
-    if held is None:
-        return
-    order = pc.sort_indices(held, sort_keys=[("split_id", "ascending"), ("ikey", "ascending")], null_placement="at_end")
-    held = held.take(order).combine_chunks()
-    ids, pos, last, n = held.column("split_id").to_pylist(), [], None, 0
-    for x in ids:
-        n = n + 1 if x == last else 0
-        pos.append(n)
-        last = x
-    place = held.schema.get_field_index("pos")
-    yield from held.set_column(place, "pos", pa.array(pos, pa.int64())).to_batches(max_chunksize=10_000)
+    """Sort each split locally and number its rows (the variant that doesn't use the engine's sort).
+
+    Rows come by split, so one split is held at a time.
+    """
+    held: list[pa.RecordBatch] = []
+
+    def numbered() -> Iterator[pa.RecordBatch]:
+        rows = pa.Table.from_batches(held)
+        held.clear()
+        rows = rows.take(pc.sort_indices(rows, sort_keys=[("ikey", "ascending")], null_placement="at_end")).combine_chunks()
+        yield from rows.set_column(rows.schema.get_field_index("pos"), "pos", pa.array(np.arange(len(rows)))).to_batches(max_chunksize=10_000)
+
+    for batch in batches:
+        ids = np.asarray(batch.column(batch.schema.get_field_index("split_id")))
+        cuts = np.flatnonzero(np.diff(ids)) + 1
+        for start, end in zip(np.r_[0, cuts], np.r_[cuts, len(ids)], strict=True):
+            if start < end:
+                if held and held[0].column(held[0].schema.get_field_index("split_id"))[0].as_py() != ids[start]:
+                    yield from numbered()
+                held.append(batch.slice(start, end - start))
+    if held:
+        yield from numbered()
 
 
 def build(df: DataFrame, key: str, spec: LayoutSpec | None = None, path: str | None = None, split_ids: Column | None = None) -> IndexedLayout:
@@ -79,8 +89,7 @@ def build(df: DataFrame, key: str, spec: LayoutSpec | None = None, path: str | N
         ranged = tagged.repartitionByRange(splits, F.col("ikey").asc_nulls_last()).sortWithinPartitions(F.col("ikey").asc_nulls_last())
         stored = ranged.withColumns({"split_id": F.spark_partition_id().cast("long"), "pos": F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1))})
     elif spec.sort == "local" and spec.part is None:
-        tasks = spark.sparkContext.defaultParallelism
-        routed = tagged.withColumn("pos", F.lit(0).cast("long")).repartitionById(tasks, F.pmod("split_id", F.lit(tasks)).cast("int"))
+        routed = tagged.withColumn("pos", F.lit(0).cast("long")).repartition("split_id").sortWithinPartitions("split_id")
         stored = routed.select(layout.stored_schema.names).mapInArrow(_number_in_task, layout.stored_schema)
     else:
         pos = (F.row_number().over(Window.partitionBy("split_id").orderBy(*order)) - 1).cast("long")
@@ -147,14 +156,35 @@ def _in_splits(data: DataFrame, splits: DataFrame) -> DataFrame:
     return data.join(splits, "split_id", "left_semi")
 
 
+def page_bounds(layout: IndexedLayout, ranges: Sequence[KeyRange]) -> dict[int, tuple[int, int]] | None:
+    """split_id -> (first row, end row) of the pages that the directories give for the ranges, of the
+    splits that the headers don't rule out; None if the driver keeps no directories of this layout."""
+    if layout.known_splits is None or layout.known_directories is None:
+        return None
+    out = {}
+    for i, first, last in layout.known_splits:
+        hit = [layout.known_directories[i].rows(r) for r in ranges if classify(r, first, last) != "none"]
+        if hit and max(end for _, end in hit) > min(start for start, _ in hit):
+            out[i] = min(start for start, _ in hit), max(end for _, end in hit)
+    return out
+
+
 def _touched_rows(layout: IndexedLayout, ranges: Sequence[KeyRange]) -> DataFrame:
-    """Rows of the touched splits; headers that the driver keeps name them without a job."""
+    """Rows of the touched splits from the page where each range begins to the page where it ends.
+
+    Where the driver keeps the manifests, splits are named and rows bounded without a job; the
+    bound on ``pos`` is pushed to the pages, as the range on ``ikey`` is.
+    """
     if layout.known_splits is None:
         return layout.data().join(touched_splits(layout, ranges), "split_id", "left_semi")
-    ids = [i for i, first, last in layout.known_splits if any(classify(r, first, last) != "none" for r in ranges)]
-    if len(ids) == len(layout.known_splits):
-        return layout.data()
-    return layout.data().where(F.col("split_id").isin(ids) if ids else F.lit(False))
+    bounds = page_bounds(layout, ranges)
+    ids = list(bounds) if bounds is not None else [i for i, first, last in layout.known_splits if any(classify(r, first, last) != "none" for r in ranges)]
+    data = layout.data()
+    if len(ids) < len(layout.known_splits):
+        data = data.where(F.col("split_id").isin(ids) if ids else F.lit(False))
+    if bounds:
+        data = data.where(F.col("pos").between(min(s for s, _ in bounds.values()), max(e for _, e in bounds.values()) - 1))
+    return data
 
 
 def read(layout: IndexedLayout, ranges: KeyRange | Sequence[KeyRange], columns: Sequence[str] | None = None, access: str = "index") -> DataFrame:
@@ -273,9 +303,19 @@ def open_layout(spark: SparkSession, path: str, key: str, like: DataFrame, spec:
 
 
 def lookup_rows(layout: IndexedLayout, keys: DataFrame) -> DataFrame:
-    """(key, row): lower bounds of ``keys`` (key) in a layout of one split, by directory page and then in the page."""
-    pages = layout.directory().select("first_key", "row_start")
-    found = keys.join(pages, F.col("first_key") < F.col("key"), "left").groupBy("key").agg(F.coalesce(F.max("row_start"), F.lit(0)).alias("start"))
-    in_page = layout.data().select("ikey", (F.col("pos") - F.col("pos") % layout.spec.page_rows).alias("start"))
+    """(key, row): lower bounds of ``keys`` (key) in a layout of one split, by the directory's tree and then in one page."""
+    tree = (layout.known_directories or {}).get(0)
+    if tree is None:
+        raise ValueError(f"the directory has more than {KNOWN_PAGES} pages: join with directory() instead")
+    sent = layout.spark.sparkContext.broadcast(tree)  # KNOWN_PAGES pages at most
+
+    def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            pages = [sent.value.page(k) for k in batch.column(0).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([0 if p is None else sent.value.row_starts[p] for p in pages], pa.int64())], names=["key", "start"])
+
+    found = keys.select(F.col("key").cast(layout.key_type).alias("key")).distinct().mapInArrow(find, f"key {layout.key_type}, start long")
+    page = F.col("pos") - F.col("pos") % layout.spec.page_rows
+    in_page = layout.data().where("ikey is not null").select("ikey", page.alias("start"))
     below = found.join(in_page, "start", "left").groupBy("key", "start").agg(F.sum((F.col("ikey") < F.col("key")).cast("long")).alias("below"))
     return below.select("key", (F.col("start") + F.coalesce("below", F.lit(0))).cast("long").alias("row"))

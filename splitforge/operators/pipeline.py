@@ -16,6 +16,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .pairs import run_starts
+
 Batches = Iterator[pa.RecordBatch]
 Schema = str | T.StructType
 
@@ -23,7 +25,10 @@ Schema = str | T.StructType
 @dataclass(frozen=True)
 class JobHooks:
     """The functions of a job. ``map_item`` is columns (one row for a row), a DataFrame function
-    (any number of rows, as explode gives) or a function over Arrow batches with a schema."""
+    (any number of rows, as explode gives) or a function over Arrow batches with a schema.
+
+    ``reduce_group`` gets the rows of one key; ``reduce_runs`` may stand in for it and gets those of many
+    keys at once, each whole and in order, which saves a call for each key."""
 
     map_item: list[Column] | Callable[[DataFrame], DataFrame] | None = None
     map_batches: Callable[[Batches], Batches] | None = None
@@ -33,6 +38,7 @@ class JobHooks:
     order_key: list[Column] = field(default_factory=list)
     group_key: list[str] = field(default_factory=list)
     reduce_group: Callable[[pa.Table], pa.Table] | None = None
+    reduce_runs: Callable[[pa.Table], pa.Table] | None = None
     reduce_schema: Schema | None = None
 
 
@@ -46,29 +52,40 @@ def _map(df: DataFrame, hooks: JobHooks) -> DataFrame:
     raise ValueError("a job needs a map function")
 
 
-def group_runs(group_key: list[str], reduce_group: Callable[[pa.Table], pa.Table]) -> Callable[[Batches], Batches]:
-    """Grouping by sorting: runs of equal keys in the incoming order, carried over batch edges."""
+def group_runs(group_key: list[str], reduce_group: Callable[[pa.Table], pa.Table], at_once: bool = False) -> Callable[[Batches], Batches]:
+    """Grouping by sorting: runs of equal keys in the incoming order, carried over batch edges.
 
-    def run(batches: Batches) -> Batches:
-        last: tuple | None = None
-        held: list[pa.RecordBatch] = []
+    With ``at_once`` the function gets all runs that end within a batch, else one run at a time.
+    """
 
-        def flush() -> Batches:
-            if held:
-                yield from reduce_group(pa.Table.from_batches(held)).combine_chunks().to_batches()
-                held.clear()
+    def flush(rows: pa.Table) -> Batches:
+        yield from reduce_group(rows).combine_chunks().to_batches()
+
+    def run(batches: Batches) -> Batches:
+        held: list[pa.RecordBatch] = []  # the rows of the last key
 
         for batch in batches:
-            keys = list(zip(*(batch.column(batch.schema.get_field_index(k)).to_pylist() for k in group_key), strict=True))
-            start = 0
-            for k in range(len(keys) + 1):
-                if k == len(keys) or keys[k] != last:
-                    if k > start:
-                        held.append(batch.slice(start, k - start))
-                    if k < len(keys):
-                        yield from flush()
-                        last, start = keys[k], k
-        yield from flush()
+            if not len(batch):
+                continue
+            rows = pa.Table.from_batches([*([held[-1].slice(len(held[-1]) - 1)] if held else []), batch]).combine_chunks()
+            extra = len(rows) - len(batch)
+            starts = run_starts([rows.column(k).combine_chunks() if rows.column(k).num_chunks != 1 else rows.column(k).chunk(0) for k in group_key])
+            starts = starts[starts >= extra] - extra if extra else starts
+            if not len(starts):  # the key goes on
+                held.append(batch)
+                continue
+            first, last = int(starts[0]), int(starts[-1])
+            if first:
+                held.append(batch.slice(0, first))
+            done = [*held, batch.slice(first, last - first)] if at_once else held
+            if sum(map(len, done)):
+                yield from flush(pa.Table.from_batches(done))
+            if not at_once:
+                for a, b in zip(starts[:-1].tolist(), starts[1:].tolist(), strict=True):
+                    yield from flush(pa.Table.from_batches([batch.slice(a, b - a)]))
+            held = [batch.slice(last)]
+        if held:
+            yield from flush(pa.Table.from_batches(held))
 
     return run
 
@@ -81,14 +98,15 @@ def default_route(group_key: list[str]) -> Callable[[int], Column]:
 def run_job(df: DataFrame, hooks: JobHooks, n_reduce: int = 8) -> DataFrame:
     """The job's output: the union of its reducers' outputs; without a reduce function, of its maps'."""
     mapped = _map(df, hooks)
-    if hooks.reduce_group is None:
+    reduce = hooks.reduce_runs or hooks.reduce_group
+    if reduce is None:
         return mapped  # no shuffle, no sort
     if hooks.pre_reduce is not None:
         mapped = hooks.pre_reduce(mapped)
     route = (hooks.route_key or default_route(hooks.group_key))(n_reduce).cast("int")
     order = hooks.order_key or [F.col(k) for k in hooks.group_key]
     routed = mapped.repartitionById(n_reduce, route).sortWithinPartitions(*order)
-    return routed.mapInArrow(group_runs(hooks.group_key, hooks.reduce_group), hooks.reduce_schema)
+    return routed.mapInArrow(group_runs(hooks.group_key, reduce, hooks.reduce_runs is not None), hooks.reduce_schema)
 
 
 def partial_sums(keys: list[str], sums: dict[str, str]) -> Callable[[Batches], Batches]:

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .pairs import fields, matches, run_starts
 from .pipeline import JobHooks, run_job
 
 
@@ -22,11 +24,10 @@ def group(df: DataFrame, keys: list[str], value: str, n_reduce: int = 8) -> Data
     """keys, n, total: count and sum of whole numbers ``value``."""
     schema = ", ".join(f"{k} {df.schema[k].dataType.simpleString()}" for k in keys)
 
-    def reduce_group(rows: pa.Table) -> pa.Table:
-        first = rows.slice(0, 1).select(keys)
-        return first.append_column("n", pa.array([len(rows)], pa.int64())).append_column("total", pa.array([pc.sum(rows.column(value)).as_py()], pa.int64()))
+    def reduce_runs(rows: pa.Table) -> pa.Table:
+        return rows.group_by(keys, use_threads=False).aggregate([([], "count_all"), (value, "sum")]).select([*keys, "count_all", f"{value}_sum"]).rename_columns([*keys, "n", "total"])
 
-    hooks = JobHooks(map_item=[*map(F.col, keys), F.col(value).cast("long").alias(value)], group_key=keys, reduce_group=reduce_group, reduce_schema=f"{schema}, n long, total long")
+    hooks = JobHooks(map_item=[*map(F.col, keys), F.col(value).cast("long").alias(value)], group_key=keys, reduce_runs=reduce_runs, reduce_schema=f"{schema}, n long, total long")
     return run_job(df, hooks, n_reduce)
 
 
@@ -39,20 +40,15 @@ def join(left: DataFrame, right: DataFrame, on: tuple[str, str], n_reduce: int =
     names = [*left.columns, *right.columns]
     schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in [*left.schema.fields, *right.schema.fields])
 
-    def reduce_group(rows: pa.Table) -> pa.Table:
-        sides = [rows.filter(pc.equal(rows.column("__rel"), k)).column(c).combine_chunks() for k, c in ((0, "__l"), (1, "__r"))]
-        m, n = map(len, sides)
-        known = rows.column("__k")[0].is_valid
-        at = [(i, j) for i in range(m) for j in range(n)] if known else []
-        columns = []
-        for side, k in zip(sides, (0, 1), strict=True):
-            take = pa.array([p[k] for p in at], pa.int64())
-            picked = side.take(take)
-            picked = picked.combine_chunks() if isinstance(picked, pa.ChunkedArray) else picked
-            columns += picked.flatten()
-        return pa.table(columns, names=names)
-
-    hooks = JobHooks(map_item=lambda rows: rows, group_key=["__k"], order_key=[F.col("__k"), F.col("__rel")], reduce_group=reduce_group, reduce_schema=schema)
+    def reduce_runs(rows: pa.Table) -> pa.Table:
+        """The products of all keys in the rows, made of index arrays."""
+        rows = rows.filter(pc.is_valid(rows.column("__k"))).combine_chunks()
+        key, rel, one, two = (rows.column(c).combine_chunks() if rows.column(c).num_chunks != 1 else rows.column(c).chunk(0) for c in ("__k", "__rel", "__l", "__r"))
+        found = [(i, j) for i, j in matches(run_starts([key]), np.asarray(rel) == 1)] if len(rows) else []
+        i, j = (pa.array(np.concatenate(x)) for x in zip(*found, strict=True)) if found else (pa.array([], pa.int64()),) * 2
+        return pa.table([*[c.take(i) for c in fields(one)], *[c.take(j) for c in fields(two)]], names=names)
+
+    hooks = JobHooks(map_item=lambda rows: rows, group_key=["__k"], order_key=[F.col("__k"), F.col("__rel")], reduce_runs=reduce_runs, reduce_schema=schema)
     return run_job(tagged, hooks, n_reduce)
 
 
@@ -62,7 +58,7 @@ def union(left: DataFrame, right: DataFrame) -> DataFrame:
 
 def distinct(df: DataFrame, keys: list[str], n_reduce: int = 8) -> DataFrame:
     schema = ", ".join(f"{k} {df.schema[k].dataType.simpleString()}" for k in keys)
-    hooks = JobHooks(map_item=[F.col(k) for k in keys], pre_reduce=lambda rows: rows.dropDuplicates(), group_key=keys, reduce_group=lambda rows: rows.slice(0, 1), reduce_schema=schema)
+    hooks = JobHooks(map_item=[F.col(k) for k in keys], pre_reduce=lambda rows: rows.dropDuplicates(), group_key=keys, reduce_runs=lambda rows: rows.select(keys).group_by(keys, use_threads=False).aggregate([]), reduce_schema=schema)
     return run_job(df, hooks, n_reduce)
 
 

@@ -10,11 +10,13 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 from dataclasses import dataclass, field, replace
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from ..functions.keys import key_value
+from ..functions.keys import compare
 from ..functions.ranges import KeyRange, union
 from ..layout import IndexedLayout
 from ..operators import colocate, index
@@ -34,23 +36,16 @@ class Predicate:
     op: str
     value: object = None
 
-    def sql(self) -> Column:
+    def sql(self, kind: T.DataType | None = None) -> Column:
+        """The condition on a column of type ``kind``."""
         c = F.col(self.column)
         match self.op:
-            case "=":
-                return c == F.lit(self.value)
-            case "<":
-                return c < F.lit(self.value)
-            case "<=":
-                return c <= F.lit(self.value)
-            case ">":
-                return c > F.lit(self.value)
-            case ">=":
-                return c >= F.lit(self.value)
+            case "=" | "<" | "<=" | ">" | ">=":
+                return compare(c, self.op, self.value, kind)
             case "between":
-                return c.between(F.lit(self.value[0]), F.lit(self.value[1]))
+                return compare(c, ">=", self.value[0], kind) & compare(c, "<=", self.value[1], kind)
             case "in":
-                return c.isin(list(self.value))
+                return reduce(lambda a, b: a | b, [compare(c, "=", v, kind) for v in self.value], F.lit(False))
             case "prefix":
                 return c.startswith(self.value)
             case "is null":
@@ -59,27 +54,37 @@ class Predicate:
                 return F.expr(self.value)
         raise ValueError(self.op)
 
-    def ranges(self, kind) -> list[KeyRange] | None:
-        """Key ranges of the same rows, or None if no index can serve it."""
-        k = lambda x: key_value(x, kind)
+    def ranges(self, kind: T.DataType) -> list[KeyRange] | None:
+        """Key ranges of the same rows, or None if no index can serve it.
+
+        Values between two keys are rounded so that no row is lost; null holds for no row.
+        """
+        v = self.value
         match self.op:
             case "=":
-                return [KeyRange.point(k(self.value))]
+                bounds = [(v, v, True, True)]
             case "<":
-                return [KeyRange(None, k(self.value))]
+                bounds = [(None, v, True, False)]
             case "<=":
-                return [KeyRange(None, k(self.value), True, True)]
+                bounds = [(None, v, True, True)]
             case ">":
-                return [KeyRange(k(self.value), None, False)]
+                bounds = [(v, None, False, False)]
             case ">=":
-                return [KeyRange(k(self.value), None)]
+                bounds = [(v, None, True, False)]
             case "between":
-                return [KeyRange(k(self.value[0]), k(self.value[1]), True, True)]
-            case "in" if len(self.value) <= 64:
-                return union([KeyRange.point(k(v)) for v in self.value])
+                bounds = [(*v, True, True)]
+            case "in" if len(v) <= 64:
+                bounds = [(x, x, True, True) for x in v if x is not None]
             case "prefix":
-                return [KeyRange.prefix(self.value)]
-        return None
+                return [KeyRange.prefix(v)] if isinstance(kind, T.StringType) else None
+            case _:
+                return None
+        if v is None or (self.op == "between" and None in v):
+            return []
+        if any(isinstance(x, float) and x != x for b in bounds for x in b[:2]):
+            return None
+        found = [KeyRange.between(*b, kind) for b in bounds]
+        return None if None in found else union(found)
 
 
 @dataclass(frozen=True)
@@ -152,13 +157,24 @@ def choose(catalog: Catalog, table: str, filters: Sequence[Predicate]) -> Access
             if p.column != key or (r := p.ranges(layout.schema[key].dataType)) is None or len(r) != 1:
                 continue
             entries = catalog.spark.read.parquet(f"{layout.path}/_secondary-{key}")
-            rows = entries.where(r[0].on(F.col("ikey"))).count()
+            most = layout.total_rows // POSITION_COST  # beyond that many positions a scan is cheaper
+            rows = entries.where(r[0].on(F.col("ikey"))).limit(most + 1).count()
+            if rows > most:
+                continue
             paths.append(AccessPath("secondary", rows, rows * POSITION_COST, f"{rows} positions by {key}", layout, key, tuple(r), p))
-    total = catalog.indexes[table][0].headers().agg(F.sum("n_rows")).first()[0] if catalog.indexes.get(table) else catalog.tables[table].count()
-    paths.append(AccessPath("scan", int(total), float(total), "full scan"))
+    total = _table_rows(catalog, table)
+    paths.append(AccessPath("scan", total, float(total), "full scan"))
     return min(paths, key=lambda p: p.est_cost)
 
 
+def _table_rows(catalog: Catalog, table: str) -> int:
+    """Rows of a table: by the headers of a layout, or from the planner's size of it. No data are read."""
+    if catalog.indexes.get(table):
+        return catalog.indexes[table][0].total_rows
+    stats = catalog.tables[table]._jdf.queryExecution().optimizedPlan().stats()
+    return int(str(stats.sizeInBytes())) // max(1, 8 * len(catalog.tables[table].columns))
+
+
 def _rows(catalog: Catalog, path: AccessPath, table: str) -> DataFrame:
     if path.kind == "index":
         return index.read(path.layout, list(path.ranges))
@@ -187,7 +203,7 @@ def _colocated(catalog: Catalog, job: JobSpec) -> CoLayout | None:
 
 def optimize(job: JobSpec, catalog: Catalog) -> DataFrame:
     """The job's rows by the best stored layouts."""
-    residual = lambda df: df.where(_all(job.filters)) if job.filters else df
+    residual = lambda df: df.where(_all(job.filters, df.schema)) if job.filters else df
     if job.join is None:
         return _finish(residual(_rows(catalog, choose(catalog, job.table, job.filters), job.table)), job)
     other, own_key, other_key = job.join
@@ -197,26 +213,17 @@ def optimize(job: JobSpec, catalog: Catalog) -> DataFrame:
         right = catalog.tables[other]
         return _finish(left.join(right, left[own_key] == right[other_key]), job)
     by = layout.clustered.get(job.table)
-    ranges: list[KeyRange] = []
+    ranges: list[KeyRange] | None = None
     for p in job.filters:
-        if p.column == by and (r := p.ranges(layout.schemas[job.table][by].dataType)):
-            ranges = r if not ranges else _intersect(ranges, r)
-    column = F.col("jk" if by == own_key else "ikey") if by else None
+        if p.column == by and (r := p.ranges(layout.schemas[job.table][by].dataType)) is not None:
+            ranges = r if ranges is None else _intersect(ranges, r)
+    if ranges is None:
+        return _finish(colocate.join(layout, job.table, other, where=residual), job)
+    return _finish(colocate.join_indexed(layout, job.table, other, ranges, where=residual), job)
 
-    def where(df: DataFrame) -> DataFrame:
-        hit = None
-        for r in ranges:
-            hit = r.on(column) if hit is None else hit | r.on(column)
-        return residual(df if hit is None else df.where(hit))
 
-    return _finish(colocate.join(layout, job.table, other, where=where), job)
-
-
-def _all(filters: Sequence[Predicate]) -> Column:
-    out = filters[0].sql()
-    for p in filters[1:]:
-        out = out & p.sql()
-    return out
+def _all(filters: Sequence[Predicate], schema: T.StructType) -> Column:
+    return reduce(lambda a, b: a & b, [p.sql(schema[p.column].dataType if p.column in schema.names else None) for p in filters])
 
 
 def plain(job: JobSpec, catalog: Catalog) -> DataFrame:

@@ -27,11 +27,13 @@ def build_session(master: str = "local[*]", **more: str) -> SparkSession:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir``; where it is unset (tests), a local folder set once."""
+    """``spark.checkpoint.dir``; where it is unset in local mode (tests), a local folder set once."""
     path = spark.conf.get("spark.checkpoint.dir", None)
     if not path:
         context = spark.sparkContext._jsc.sc()
         if context.getCheckpointDir().isEmpty():
+            if not spark.sparkContext.master.startswith("local"):
+                raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="splitforge-"))
         path = context.getCheckpointDir().get()
     return str(path).rstrip("/")

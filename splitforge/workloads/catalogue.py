@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from ..catalog import KEYS, table
 from ..registry import register
 from ..streaming import ingest
-from .joins import money
+from .joins import MONEY, money
 
 LINK = r'href="([^"]+)"'
 
@@ -47,16 +47,39 @@ _AGG_SQL = "SELECT l_suppkey, count(*) AS n, CAST(sum(CAST(l_extendedprice AS DE
 
 
 def agg_sort(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Grouping by sorting: a run ends where the sorted key changes."""
-    rows = table(spark, sf_dir, "lineitem").select("l_suppkey", money("l_extendedprice").alias("v")).repartition("l_suppkey")
-    by_key = Window.partitionBy("l_suppkey").orderBy("l_suppkey")
-    run = by_key.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    out = rows.select("l_suppkey", F.row_number().over(by_key).alias("k"), F.count("*").over(run).alias("n"), F.sum("v").over(run).cast("double").alias("revenue"))
-    return out.where("k = 1").drop("k")
+    """Grouping by sorting: rows are sorted by key, and a run ends where the key changes."""
+    import pyarrow as pa
+
+    from ..operators.pipeline import JobHooks, run_job
+
+    def reduce_runs(rows: pa.Table) -> pa.Table:
+        sums = rows.group_by("l_suppkey", use_threads=False).aggregate([([], "count_all"), ("cents", "sum")])
+        return sums.select(["l_suppkey", "count_all", "cents_sum"]).rename_columns(["l_suppkey", "n", "cents"])
+
+    cents = (money("l_extendedprice") * 100).cast("long").alias("cents")
+    hooks = JobHooks(map_item=[F.col("l_suppkey"), cents], group_key=["l_suppkey"], reduce_runs=reduce_runs, reduce_schema="l_suppkey long, n long, cents long")
+    return run_job(table(spark, sf_dir, "lineitem"), hooks).select("l_suppkey", "n", (F.col("cents").cast("decimal(18,2)") / 100).cast(MONEY).cast("double").alias("revenue"))
+
+
+def table_function_words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A table function of the user's: the words of each text, one a row, by how often they occur."""
+    from pyspark.sql.functions import udtf
+
+    @udtf(returnType="token: string")
+    class Words:
+        def eval(self, text: str):
+            for word in (text or "").split(" "):
+                if word:
+                    yield (word,)
+
+    spark.udtf.register("splitforge_words", Words)
+    table(spark, sf_dir, "documents").select("text").createOrReplaceTempView("splitforge_texts")
+    return spark.sql("SELECT w.token, count(*) AS n FROM splitforge_texts d, LATERAL splitforge_words(d.text) w GROUP BY w.token")
 
 
 register("q_agg_hash", agg_hash, _AGG_SQL)
 register("q_agg_sort", agg_sort, _AGG_SQL)
+register("q_udtf_words", table_function_words, "SELECT token, count(*) AS n FROM (SELECT unnest(string_split(text, ' ')) AS token FROM documents) t WHERE token <> '' GROUP BY 1")
 register("q_distinct", lambda s, d: table(s, d, "lineitem").select("l_returnflag", "l_linestatus").distinct(), "SELECT DISTINCT l_returnflag, l_linestatus FROM lineitem")
 register("q_count_distinct", lambda s, d: table(s, d, "lineitem").groupBy("l_returnflag").agg(F.countDistinct("l_suppkey").alias("n")), "SELECT l_returnflag, count(DISTINCT l_suppkey) AS n FROM lineitem GROUP BY 1")
 register("q_approx_distinct", lambda s, d: table(s, d, "lineitem").agg(F.approx_count_distinct("l_orderkey", 0.02).alias("n")))
@@ -205,7 +228,7 @@ def link_count(spark: SparkSession, sf_dir: str) -> DataFrame:
     return links.groupBy("target").agg(F.count("*").alias("n"))
 
 
-register("q_pattern_search", lambda s, d: table(s, d, "documents").where(F.col("text").contains("password=")).select("doc_id"), "SELECT doc_id FROM documents WHERE contains(text, 'password=')")
+register("q_pattern_search", lambda s, d: table(s, d, "documents").where(F.col("text").contains("token = ")).select("doc_id"), "SELECT doc_id FROM documents WHERE contains(text, 'token = ')")
 register("q_agg_large", agg_hash, _AGG_SQL)
 register(
     "q_agg_small",

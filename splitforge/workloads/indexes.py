@@ -14,7 +14,7 @@ from ..functions.ranges import KeyRange
 from ..layout import IndexedLayout
 from ..operators import index
 from ..registry import register
-from ..session import new_path
+from ..session import new_path, planned_with
 from ..sources import convert
 from ..sources.splits import IndexedSplitSource, InlineSplitSource, store_inline
 from . import stored
@@ -141,12 +141,10 @@ _CLASS_SQL = """CASE WHEN lo > hi OR (lo = hi AND NOT (lo_closed AND hi_closed))
 
 
 def footer_walk(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Starts of the splits, found backwards, with rows as sizes."""
-    from pyspark.sql import Window
-
-    heads = stored.by_order(spark, sf_dir).headers().select("split_id", F.col("n_rows").alias("size"))
-    back = F.sum("size").over(Window.orderBy(F.desc("split_id")).rowsBetween(Window.unboundedPreceding, 0))
-    return heads.select("split_id", "size", (F.sum("size").over(Window.partitionBy(F.lit(1))) - back).alias("start"))
+    """Each split found from the end of the footers backwards, and whether it starts where adding up forwards says."""
+    layout = stored.by_order(spark, sf_dir)
+    forwards = layout.footers().select("split_id", F.col("split_start").alias("forwards"))
+    return index.footer_walk(layout).join(forwards, "split_id").select("split_id", (F.col("split_start") == F.col("forwards")).alias("agrees"))
 
 
 def scan_plan(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -187,14 +185,35 @@ _SWEEP_SQL = f"""SELECT s.split_rows, ceil((SELECT count(*) FROM orders) / s.spl
 
 
 def tasks_by_split(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = [(size, _prices(spark, sf_dir, split_rows=size).headers().count()) for size in SPLIT_SIZES]
+    """Tasks of a scan of the layout for each split size, with a file a task."""
+    rows = []
+    with planned_with(spark, spark__sql__files__openCostInBytes=str(64 << 20), spark__sql__files__maxPartitionBytes=str(64 << 20)):
+        for size in SPLIT_SIZES:
+            rows.append((size, measures.tasks(_prices(spark, sf_dir, split_rows=size).rows())))
     return spark.createDataFrame(rows, "split_rows int, n_tasks long")
 
 
 def index_coverage(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of a range, splits opened for it, rows for each of them."""
     layout = stored.by_order(spark, sf_dir)
-    r = layout.range(450000.0, None, False)
-    return index.read(layout, r, ["o_orderkey"]).groupBy(F.floor(F.col("o_orderkey") / 2000).alias("split_id")).agg(F.count("*").alias("rows"))
+    return spark.createDataFrame([measures.coverage(layout, layout.range(450000.0, None, False))], "rows long, opened long, per_split double")
+
+
+#: Least prices of the selectivity sweep: none, nearly none, some, half, nearly all, all, and outside the prices.
+LEAST_PRICES = (1e9, 499900.0, 495000.0, 450000.0, 250000.0, 1500.0, 0.0, -5.0)
+
+
+def selectivity_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per least price: rows by the index, and by what the advisor takes instead where a scan is cheaper."""
+    layout = _prices(spark, sf_dir)
+    rows = []
+    for k, least in enumerate(LEAST_PRICES):
+        r = layout.range(least, None)
+        rows.append((k, index.read(layout, r, COLUMNS).count(), index.read(layout, r, COLUMNS, access="auto").count()))
+    return spark.createDataFrame(rows, "step int, by_index long, by_choice long")
+
+
+_SELECTIVITY_SQL = " UNION ALL ".join(f"SELECT {k} AS step, count(*) AS by_index, count(*) AS by_choice FROM orders WHERE o_totalprice >= {x}" for k, x in enumerate(LEAST_PRICES))
 
 
 def inverted_list(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -247,7 +266,7 @@ register("q_covering_agg", covering_agg, f"SELECT count(*) AS n, CAST(sum(CAST(l
 register("q_index_headers", headers, _HEADS_SQL)
 register("q_index_roundtrip", lambda spark, sf_dir: _prices(spark, sf_dir).rows(), "SELECT * FROM orders")
 register("q_overlap_classes", overlap_classes, f"SELECT split_id, range_id, {_CLASS_SQL} AS class FROM ({_HEADS_SQL}) h, (VALUES {_RANGE_VALUES}) r(range_id, lo, hi, lo_closed, hi_closed)")
-register("q_footer_walk", footer_walk, f"SELECT split_id, n_rows AS size, (sum(n_rows) OVER (ORDER BY split_id) - n_rows)::BIGINT AS start FROM ({_HEADS_SQL}) h")
+register("q_footer_walk", footer_walk, f"SELECT split_id, true AS agrees FROM ({_HEADS_SQL}) h")
 register(
     "q_scan_plan",
     scan_plan,
@@ -258,7 +277,8 @@ register("q_directory_lookup", directory_lookup, "SELECT k.key, (SELECT count(*)
 register("q_advisor_choice", advisor_choice)
 register("q_split_sweep", split_sweep, _SWEEP_SQL)
 register("q_tasks_by_split", tasks_by_split, _SWEEP_SQL.replace("AS n_splits", "AS n_tasks").replace(",\n  (SELECT count(*) FROM orders WHERE o_totalprice > 499000) AS selected", ""))
-register("q_index_coverage", index_coverage, "SELECT o_orderkey // 2000 AS split_id, count(*) AS rows FROM orders WHERE o_totalprice > 450000 GROUP BY 1")
+register("q_index_coverage", index_coverage, "SELECT count(*) AS rows, count(DISTINCT o_orderkey // 2000) AS opened, count(*) / count(DISTINCT o_orderkey // 2000) AS per_split FROM orders WHERE o_totalprice > 450000")
+register("q_sel_selectivities", selectivity_sweep, _SELECTIVITY_SQL)
 register(
     "q_inverted_list",
     inverted_list,

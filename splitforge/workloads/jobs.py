@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import datetime
+import decimal
+from functools import reduce
+
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
@@ -52,10 +56,36 @@ def multimap_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pipeline.run_job(table(spark, sf_dir, "documents"), hooks)
 
 
+def _flag_sums(on: bool):
+    """Counts and cents for each flag by a job whose reduce gets whole runs, with the pre-reduce on or off."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        schema = "l_returnflag string, n long, cents long"
+        hooks = JobHooks(
+            map_item=[F.col("l_returnflag"), F.lit(1).cast("long").alias("n"), (money("l_extendedprice") * 100).cast("long").alias("cents")],
+            pre_reduce=(lambda df: df.mapInArrow(pipeline.partial_sums(["l_returnflag"], {"n": "n", "cents": "cents"}), schema)) if on else None,
+            group_key=["l_returnflag"], reduce_runs=lambda rows: next(_added(rows, ["l_returnflag"], ["n", "cents"])), reduce_schema=schema,
+        )
+        return pipeline.run_job(table(spark, sf_dir, "lineitem"), hooks)
+
+    return run
+
+
+def _added(rows: pa.Table, keys: list[str], sums: list[str]):
+    out = rows.group_by(keys, use_threads=False).aggregate([(c, "sum") for c in sums])
+    yield out.select([*keys, *[f"{c}_sum" for c in sums]]).rename_columns([*keys, *sums])
+
+
 def combine_effect(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rows before and after a pre-reduce in each of eight fixed parts."""
-    rows = table(spark, sf_dir, "lineitem").select(F.pmod("l_orderkey", F.lit(8)).cast("int").alias("part"), "l_suppkey")
-    return rows.groupBy("part").agg(F.count("*").alias("before"), F.countDistinct("l_suppkey").alias("after"))
+    """Items that the maps gave and that reach the reducers after a pre-reduce, in each of eight fixed parts."""
+    hooks = JobHooks(
+        map_item=[F.pmod("l_orderkey", F.lit(8)).cast("int").alias("part"), F.col("l_suppkey"), F.lit(1).cast("long").alias("before")],
+        pre_reduce=lambda rows: rows.groupBy("part", "l_suppkey").agg(F.sum("before").alias("before")),
+        route_key=lambda n: F.pmod("part", F.lit(n)), order_key=[F.col("part")], group_key=["part"],
+        reduce_runs=lambda rows: next(_added(rows.append_column("after", pa.array([1] * len(rows), pa.int64())), ["part"], ["before", "after"])),
+        reduce_schema="part int, before long, after long",
+    )
+    return pipeline.run_job(table(spark, sf_dir, "lineitem"), hooks)
 
 
 def job_plan_ops(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -68,15 +98,19 @@ _PLAN_SQL = """SELECT subplan, op, n::BIGINT AS n FROM (VALUES ('load', 'cut', 1
 
 
 def block_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rows of blocks cut by order keys (blocks by row number depend on files)."""
-    return table(spark, sf_dir, "orders").groupBy(F.floor(F.col("o_orderkey") / 1000).alias("block_id")).agg(F.count("*").alias("rows"))
+    """Rows of the blocks that a file is cut in, 1,000 rows each."""
+    blocks = pipeline.cut_blocks(table(spark, sf_dir, "orders"), 1000)
+    return blocks.groupBy("block_id").agg(F.count("*").alias("rows"))
 
 
 def blocks_to_splits(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Blocks of 1,000 rows of a file, three to a split: all rows are in one split."""
-    blocks = pipeline.cut_blocks(table(spark, sf_dir, "orders"), 1000)
-    splits = pipeline.plan_splits(blocks, 3).groupBy("block_file", "split_id").agg(F.count("*").alias("rows"))
-    return splits.agg(F.sum("rows").alias("rows"))
+    """Blocks and rows of each split, three blocks to a split."""
+    splits = pipeline.plan_splits(pipeline.cut_blocks(table(spark, sf_dir, "orders"), 1000), 3)
+    return splits.groupBy("split_id").agg(F.count_distinct("block_id").alias("blocks"), F.count("*").alias("rows"))
+
+
+#: The tables are one file each, so a file's blocks are the table's.
+_BLOCKS_SQL = "SELECT b AS block_id, least(1000, n - b * 1000)::BIGINT AS rows FROM (SELECT count(*) AS n FROM orders), range(1000000) t(b) WHERE b * 1000 < n"
 
 
 def mod_route(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -94,9 +128,14 @@ def mod_route(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def route_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rows for each reducer under the default hash routing."""
-    route = pipeline.default_route(["o_orderkey"])(8)
-    return table(spark, sf_dir, "orders").groupBy(route.alias("reducer")).agg(F.count("*").alias("n"))
+    """Under the default hash routing: reducers that got rows, all rows, and rows that a reducer got of another's keys."""
+    route = pipeline.default_route(["o_orderkey"])
+    hooks = JobHooks(
+        map_item=[F.col("o_orderkey"), route(8).cast("int").alias("reducer")], group_key=["o_orderkey"],
+        reduce_runs=lambda rows: next(_added(rows.append_column("n", pa.array([1] * len(rows), pa.int64())), ["reducer"], ["n"])), reduce_schema="reducer int, n long",
+    )
+    got = pipeline.run_job(table(spark, sf_dir, "orders"), hooks, 8).withColumn("place", F.spark_partition_id())
+    return got.agg(F.count_distinct("reducer").alias("reducers"), F.sum("n").alias("rows"), F.sum(F.when(F.col("place") != F.col("reducer"), F.col("n")).otherwise(0)).alias("misplaced"))
 
 
 def ra_group(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -151,21 +190,53 @@ SELECT split_rows, splits, (done * per)::BIGINT AS finished_lost, least(n, (done
 
 
 def straggler(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Modelled finish times with one slow node: re-execution on a replica, and pushing work to it all the same."""
+    """Modelled finish times with one of ten nodes five times slower: work pushed to it all the same, and whether running its
+    last tasks again on a replica is faster."""
     n = table(spark, sf_dir, "lineitem").count()
-    rows = [("straggler", f"{policy}, {s} rows", "makespan", measures.makespan(s, n, 10, 5.0, policy), "rows") for s in SPLIT_SIZES for policy in ("replica", "push")]
-    return measures.as_rows(spark, rows)
+    spans = [(s, *[measures.makespan(s, n, 10, 5.0, policy) for policy in ("push", "replica")]) for s in SPLIT_SIZES]
+    return spark.createDataFrame([(s, float(push), replica < push) for s, push, replica in spans], "split_rows int, push double, replica_faster boolean")
+
+
+_STRAGGLER_SQL = f"""SELECT split_rows, (ceil(ceil((SELECT count(*) FROM lineitem) / split_rows) / 10) * split_rows * 5)::DOUBLE AS push, true AS replica_faster
+FROM (VALUES {", ".join(f"({s})" for s in SPLIT_SIZES)}) v(split_rows)"""
+
+#: Bounds that are no keys: (table, column, operator, value, the same in SQL).
+BOUNDS = [
+    ("lineitem", "l_partkey", "<", 5.5, "l_partkey < 5.5"), ("lineitem", "l_partkey", "=", 5.5, "l_partkey = 5.5"), ("lineitem", "l_partkey", ">=", 4.1, "l_partkey >= 4.1"),
+    ("lineitem", "l_partkey", "between", (2.5, 7.5), "l_partkey BETWEEN 2.5 AND 7.5"), ("lineitem", "l_partkey", "<", 1 << 70, "true"), ("lineitem", "l_partkey", ">", 1 << 70, "false"),
+    ("lineitem", "l_partkey", "in", (3, 4.5, 9), "l_partkey IN (3, 9)"), ("lineitem", "l_shipdate", "<", datetime.datetime(2000, 1, 15, 12), "l_shipdate < TIMESTAMP '2000-01-15 12:00:00'"),
+    ("lineitem", "l_shipdate", ">=", datetime.date(2000, 1, 15), "l_shipdate >= TIMESTAMP '2000-01-15'"), ("orders", "o_totalprice", ">", 400_000, "o_totalprice > 400000"),
+    ("orders", "o_totalprice", "<=", decimal.Decimal("20000.005"), "o_totalprice <= 20000.005"), ("orders", "o_totalprice", "between", (499000.0, None), "false"),
+]
+
+
+def rewrite_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of predicates whose bounds lie between keys, beyond them, or of other types, by the rewriter."""
+    tables = {t: table(spark, sf_dir, t) for t in ("orders", "lineitem")}
+    layouts = {"orders": [stored.indexed(spark, sf_dir, "orders", "o_totalprice", arrangement="arrival", split_rows=2000)],
+               "lineitem": [stored.indexed(spark, sf_dir, "lineitem", "l_partkey"), stored.indexed(spark, sf_dir, "lineitem", "l_shipdate")]}
+    stock = Catalog(spark, tables, layouts)
+    out = []
+    for k, (name, column, op, value, _) in enumerate(BOUNDS):
+        found = optimize(JobSpec(name, (Predicate(column, op, value),), aggregates=(F.count("*").alias("rows"),)), stock)
+        out.append(found.select(F.lit(k).alias("bound"), "rows"))
+    return reduce(DataFrame.unionByName, out)
+
+
+_BOUNDS_SQL = " UNION ALL ".join(f"SELECT {k} AS bound, count(*) AS rows FROM {t} WHERE {w}" for k, (t, *_, w) in enumerate(BOUNDS))
 
 
 register("q_job_group_sum", group_sum, "SELECT l_returnflag, count(*) AS n, CAST(sum(CAST(l_extendedprice AS DECIMAL(18,2))) * 100 AS BIGINT) AS cents FROM lineitem GROUP BY 1")
+for _name, _on in {"q_job_prereduce_on": True, "q_job_prereduce_off": False}.items():
+    register(_name, _flag_sums(_on), "SELECT l_returnflag, count(*) AS n, CAST(sum(CAST(l_extendedprice AS DECIMAL(18,2))) * 100 AS BIGINT) AS cents FROM lineitem GROUP BY 1")
 register("q_job_map_only", map_only, "SELECT l_orderkey, l_linenumber, l_quantity FROM lineitem WHERE l_quantity > 49")
 register("q_multimap_tokens", multimap_tokens, "SELECT token, count(*) AS n FROM (SELECT unnest(string_split(text, ' ')) AS token FROM documents) t WHERE token <> '' GROUP BY 1")
 register("q_combine_effect", combine_effect, "SELECT (l_orderkey % 8)::INT AS part, count(*) AS before, count(DISTINCT l_suppkey) AS after FROM lineitem GROUP BY 1")
 register("q_job_plan_ops", job_plan_ops, _PLAN_SQL)
-register("q_block_sizes", block_sizes, "SELECT o_orderkey // 1000 AS block_id, count(*) AS rows FROM orders GROUP BY 1")
-register("q_blocks_to_splits", blocks_to_splits, "SELECT count(*) AS rows FROM orders")
+register("q_block_sizes", block_sizes, _BLOCKS_SQL)
+register("q_blocks_to_splits", blocks_to_splits, f"SELECT block_id // 3 AS split_id, count(*) AS blocks, sum(rows)::BIGINT AS rows FROM ({_BLOCKS_SQL}) GROUP BY 1")
 register("q_mod_route", mod_route, "SELECT (o_orderkey % 5)::INT AS reducer, count(*) AS n FROM orders GROUP BY 1")
-register("q_route_histogram", route_histogram)
+register("q_route_histogram", route_histogram, "SELECT 8::BIGINT AS reducers, count(*) AS rows, 0::BIGINT AS misplaced FROM orders")
 register("q_ra_select", lambda s, d: relational.select(table(s, d, "part"), F.col("p_size") > 40), "SELECT * FROM part WHERE p_size > 40")
 register("q_ra_project", lambda s, d: relational.project(table(s, d, "part"), "p_partkey", "p_brand"), "SELECT p_partkey, p_brand FROM part")
 register("q_ra_group", ra_group, "SELECT l_returnflag, l_linestatus, count(*) AS n, sum(l_linenumber)::BIGINT AS total FROM lineitem GROUP BY 1, 2")
@@ -177,4 +248,5 @@ register("q_rewrite_selection", rewrite_selection, PRICE_SQL)
 register("q_rewrite_join", rewrite_join, _task_sql())
 register("q_slowdown", slowdown, "SELECT a::DOUBLE AS normal, b::DOUBLE AS failure, ((a - b) / a * 100)::DOUBLE AS slowdown_signed, ((b - a) / a * 100)::DOUBLE AS slowdown_pct FROM (VALUES " + ", ".join(f"({a}::DOUBLE, {b}::DOUBLE)" for a, b in _RUNS) + ") t(a, b)")
 register("q_recovery_rows", recovery_rows, _RECOVERY_SQL)
-register("q_straggler", straggler)
+register("q_straggler", straggler, _STRAGGLER_SQL)
+register("q_rewrite_bounds", rewrite_bounds, _BOUNDS_SQL)

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from .. import baselines, measures
 from ..catalog import table
-from ..functions.keys import key_value
+from ..functions.keys import key_value, order_key
 from ..functions.ranges import KeyRange
 from ..operators import colocate, related
 from ..registry import register
@@ -162,10 +162,39 @@ def join_three_way(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def copart_headers(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rows of each table in each of eight splits under modulo placement, from the stored tables."""
-    layout = stored.plain_pair(spark, sf_dir)
-    parts = [layout.stored(n).groupBy(F.pmod("jk", F.lit(8)).cast("int").alias("split_id"), F.lit(n).alias("rel")).agg(F.count("*").alias("n_rows")) for n in ("lineitem", "orders")]
-    return parts[0].unionByName(parts[1])
+    """What the stored headers of the eight splits say of each table."""
+    heads = stored.plain_pair(spark, sf_dir).headers().where("rel <> 'counts'").groupBy("rel")
+    return heads.agg(F.count_distinct("split_id").alias("splits"), F.sum("n_rows").alias("n_rows"), F.min("first_key").alias("first_key"), F.max("last_key").alias("last_key"))
+
+
+def join_split_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per number of splits: shuffles of the week's join before grouping, and its rows."""
+    rows = []
+    for n in (4, 8, 16):
+        joined = colocate.join_indexed(stored.visits_and_pages(spark, sf_dir, n), "lineitem", "orders", week_range())
+        rows.append((n, measures.exchanges(joined), joined.count()))
+    return spark.createDataFrame(rows, "n_splits int, exchanges int, rows long")
+
+
+def join_cogroup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The streaming join's twin by the engine's own co-grouping: both sides of a key meet in one call."""
+    import numpy as np
+    import pyarrow as pa
+
+    lines = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_extendedprice")
+    orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_orderpriority")
+
+    def pair(left: pa.Table, right: pa.Table) -> pa.Table:
+        i, j = np.repeat(np.arange(len(left)), len(right)), np.tile(np.arange(len(right)), len(left))
+        return pa.table({"o_orderpriority": right.column("o_orderpriority").take(pa.array(j)), "l_extendedprice": left.column("l_extendedprice").take(pa.array(i))})
+
+    return by_priority(lines.groupBy("l_orderkey").cogroup(orders.groupBy("o_orderkey")).applyInArrow(pair, "o_orderpriority string, l_extendedprice double"))
+
+
+def task_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The task by a database on each node: tables placed by key, each node's lines indexed by date, joined there."""
+    layout = stored.visits_and_pages(spark, sf_dir, 4)
+    return top_source(colocate.join(layout, "lineitem", "orders", strategy="merge", where=lambda df: df.where(week_range().on(F.col("ikey")))))
 
 
 def copart_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -216,8 +245,9 @@ def asof_floor(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Each order's latest earlier order date of the same customer."""
     from pyspark.sql import Window
 
-    earlier = Window.partitionBy("o_custkey").orderBy(F.col("o_orderdate").cast("timestamp").cast("long")).rangeBetween(Window.unboundedPreceding, -1)
-    return table(spark, sf_dir, "orders").select("o_orderkey", F.max("o_orderdate").over(earlier).alias("previous"))
+    rows = table(spark, sf_dir, "orders")
+    earlier = Window.partitionBy("o_custkey").orderBy(order_key(F.col("o_orderdate"), rows.schema["o_orderdate"].dataType)).rangeBetween(Window.unboundedPreceding, -1)  # microseconds
+    return rows.select("o_orderkey", F.max("o_orderdate").over(earlier).alias("previous"))
 
 
 def merge_phase(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -254,12 +284,12 @@ def ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 for _name, _query in {
     "q_join_stock": join_stock, "q_join_reshuffle": join_reshuffle, "q_join_colocated": join_colocated, "q_join_colocated_stream": join_colocated_stream,
-    "q_join_shuffled_hash": join_shuffled_hash, "q_join_broadcast": join_broadcast, "q_join_nodedb": join_nodes,
+    "q_join_shuffled_hash": join_shuffled_hash, "q_join_broadcast": join_broadcast, "q_join_nodedb": join_nodes, "q_join_cogroup": join_cogroup,
 }.items():
     register(_name, _query, BY_PRIORITY_SQL)
 for _name, _query in {
     "q_join_indexed": task_indexed(), "q_join_secondary": task_secondary, "q_join_task": task_indexed(), "q_join_task_stock": task_stock,
-    "q_join_task_small": task_indexed(16), "q_join_task_large": task_indexed(4),
+    "q_join_task_small": task_indexed(16), "q_join_task_large": task_indexed(4), "q_join_task_nodedb": task_nodes,
 }.items():
     register(_name, _query, _task_sql())
 register("q_join_task_halfopen", task_indexed(8, datetime.datetime(2000, 1, 22)), _task_sql(WEEK_SQL.replace("2000-01-23", "2000-01-22")))
@@ -279,6 +309,7 @@ register("q_asof_floor", asof_floor, "SELECT o.o_orderkey, (SELECT max(p.o_order
 register("q_merge_phase", merge_phase, "SELECT l_suppkey, CAST(sum(CAST(l_extendedprice AS DECIMAL(18,2))) AS DOUBLE) AS revenue, count(*) FILTER (WHERE l_quantity > 25) AS large FROM lineitem GROUP BY 1 HAVING count(*) FILTER (WHERE l_quantity > 25) > 0")
 register("q_one_round_multiway", one_round_multiway, "SELECT c_mktsegment, count(*) AS n FROM customer JOIN orders ON c_custkey = o_custkey JOIN lineitem ON l_orderkey = o_orderkey GROUP BY 1")
 register("q_ablation", ablation)
-register("q_copart_headers", copart_headers, "SELECT (l_orderkey % 8)::INT AS split_id, 'lineitem' AS rel, count(*) AS n_rows FROM lineitem GROUP BY 1 UNION ALL SELECT (o_orderkey % 8)::INT, 'orders', count(*) FROM orders GROUP BY 1")
+register("q_copart_headers", copart_headers, "SELECT 'lineitem' AS rel, 8::BIGINT AS splits, count(*) AS n_rows, min(l_orderkey) AS first_key, max(l_orderkey) AS last_key FROM lineitem UNION ALL SELECT 'orders', 8, count(*), min(o_orderkey), max(o_orderkey) FROM orders")
+register("q_join_split_sweep", join_split_sweep, f"SELECT s AS n_splits, 0 AS exchanges, (SELECT count(*) FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE {WEEK_SQL}) AS rows FROM (VALUES (4), (8), (16)) v(s)")
 register("q_copart_roundtrip", copart_roundtrip, "SELECT 'orders' AS rel, o_orderkey AS k, o_totalprice AS v FROM orders UNION ALL SELECT 'lineitem', l_orderkey, l_extendedprice FROM lineitem")
 register("q_copart_read_one_side", lambda spark, sf_dir: colocate.read_interleaved(stored.interleaved_pair(spark, sf_dir), "orders"), "SELECT * FROM orders")

@@ -100,3 +100,51 @@ def test_multiway_in_one_round(spark, sf):
     got = related.one_round_multiway(c, o, line, ("c_custkey", "o_custkey"), ("o_orderkey", "l_orderkey"), (2, 3))
     want = c.join(o, F.col("c_custkey") == F.col("o_custkey")).join(line, F.col("o_orderkey") == F.col("l_orderkey"))
     assert measures.same_rows(got.select("c_custkey", *COLUMNS), want.select("c_custkey", *COLUMNS))
+
+
+def test_directories_of_co_splits(spark, pair, stored):
+    """Every page's first key is stored; the rows they give for a week hold all of its lines, null dates or not."""
+    r = week_range()
+    trees = stored.directories("lineitem")
+    rows = spark.table(stored.tables["lineitem"]).select("pos", "ikey", F.regexp_extract(F.col("_metadata.file_name"), r"_(\d{5})(?:\.|-)", 1).cast("long").alias("split_id")).collect()
+    assert set(trees) == {x.split_id for x in rows}
+    for split, tree in trees.items():
+        first, end = tree.rows(r)
+        mine = [x for x in rows if x.split_id == split]
+        assert all(first <= x.pos < end for x in mine if r.holds(x.ikey))
+        assert end - first <= sum(r.holds(x.ikey) for x in mine) + 2 * colocate.PAGE_ROWS
+    nulls = pair["lineitem"][0].withColumn("l_shipdate", F.when(F.col("l_linenumber") > 1, F.col("l_shipdate")))
+    lay = colocate.build({"lineitem": (nulls, "l_orderkey"), "orders": pair["orders"]}, 3, {"lineitem": "l_shipdate"})
+    want = nulls.where("l_shipdate >= timestamp_ntz'2000-01-15' and l_shipdate < timestamp_ntz'2000-01-23'").count()
+    assert colocate.join_indexed(lay, "lineitem", "orders", r).count() == want > 0
+
+
+def test_stream_join_of_a_hot_key(spark):
+    """One key with many rows on both sides, over many batches: the product comes in pieces."""
+    t = spark.range(300).select(F.lit(7).cast("long").alias("k"), F.col("id").alias("a")).union(spark.range(20).select("id", F.col("id") + 1000))
+    s = spark.range(500).select(F.lit(7).cast("long").alias("k2"), F.col("id").alias("b")).union(spark.range(20).select("id", "id"))
+    lay = colocate.build_interleaved({"t": (t, "k"), "s": (s, "k2")}, 2)
+    got = colocate.join_stream(lay, 64)
+    assert measures.same_rows(got.select("k", "a", "b"), t.join(s, F.col("k") == F.col("k2")).select("k", "a", "b"))
+
+
+@pytest.mark.parametrize("at_once", [False, True])
+def test_runs_over_batch_edges(at_once):
+    import pyarrow as pa
+
+    from splitforge.operators.pipeline import group_runs
+
+    keys = [None, None, 1, 1, 1, 2, 3, 3, 3, 3, 3, 4]
+    for size in (1, 2, 3, 5, 12):
+        table = pa.table({"k": pa.array(keys, pa.int64()), "v": pa.array(range(12), pa.int64())})
+        seen = []
+
+        def take(rows):
+            seen.append(rows.column("k").to_pylist())
+            return rows
+
+        out = list(group_runs(["k"], take, at_once)(iter(table.to_batches(max_chunksize=size))))
+        assert [v for b in out for v in b.column(1).to_pylist()] == list(range(12))
+        if not at_once:
+            assert seen == [[None] * 2, [1] * 3, [2], [3] * 5, [4]]
+        assert sum(len(set(x)) for x in seen) == 5  # no key is cut
