@@ -97,6 +97,7 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, max_epochs: int = M
     within = within.withColumn("first", F.col("before") + upto - F.col("held")).where("first < most")
     edge = within.select("of", F.col("bucket").alias("edge"), "first")
     last = edge.groupBy("of").agg(F.max("edge").alias("edge"), F.max_by("first", "edge").alias("first"))
+    last = materialise(last, "edges")  # a row a source: the planner sees its size and sends it, not the documents
     rows = rows.join(last, F.col("source").eqNullSafe(F.col("of")), "left").drop("of")
     at_edge = F.col("bucket") == F.coalesce(F.col("edge"), F.lit(-1))
     upto = F.sum("size").over(Window.partitionBy("source", "bucket").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0))
