@@ -32,6 +32,8 @@ from .vectors import matrix, usable_vectors
 CONFIDENCE = 6.0
 #: Vectors of a block at most, blocks of a length at least (for as many vectors as that), and rows of a tile.
 BLOCK_ROWS, LEAST_BLOCKS, LEAST_ROWS, TILE_ROWS = 16_384, 8, 1024, 512
+#: Partitions of cells at most; further cells come one after another.
+MOST_PARTS = 20_000
 _SEED = 53
 
 
@@ -105,6 +107,9 @@ def link(table: DataFrame, threshold: float = 0.95, block_rows: int = BLOCK_ROWS
     reps = materialise(copies, "codes")
     some = F.least(F.lit(LEAST_BLOCKS), F.ceil(F.count("*") / F.lit(min(LEAST_ROWS, block_rows))))
     sizes = reps.groupBy("dims").agg(F.greatest(some, F.ceil(F.count("*") / F.lit(block_rows))).cast("long").alias("blocks"))  # a row for each length
+    sizes = materialise(sizes, "sizes")
+    # A cell is much work on few bytes: as many partitions as cells, which adaptive execution does not put together.
+    parts = sizes.agg(F.sum(F.col("blocks") * (F.col("blocks") + 1) / 2)).first()[0] or 1
     block = F.pmod(F.xxhash64("rep"), F.col("blocks"))
     cells = reps.join(sizes, "dims").select("dims", "rep", "copies", "vec", block.alias("own"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("other"))
     cells = cells.select("dims", "rep", "copies", "vec", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
@@ -133,6 +138,7 @@ def link(table: DataFrame, threshold: float = 0.95, block_rows: int = BLOCK_ROWS
         ends = np.concatenate([ids[some], *a]), np.concatenate([np.zeros(len(some), np.int64), *b]), np.concatenate([links[some], *[np.zeros(len(x), np.int64) for x in a]])
         return pa.table([pa.array(x, pa.int64()) for x in ends], names=["a", "b", "n"])
 
+    cells = cells.repartition(int(min(parts, MOST_PARTS)), "dims", "i", "j")
     found = materialise(cells.groupBy("dims", "i", "j").applyInArrow(compare, "a long, b long, n long"), "cells")
     counts = found.where("n > 0").groupBy(F.col("a").alias("rep")).agg(F.sum("n").alias("n"))
     labels = connected_components(found.where("n = 0").select("a", "b")).withColumnRenamed("node", "rep")
