@@ -82,6 +82,14 @@ register("q_agg_sort", agg_sort, _AGG_SQL)
 register("q_udtf_words", table_function_words, "SELECT token, count(*) AS n FROM (SELECT unnest(string_split(text, ' ')) AS token FROM documents) t WHERE token <> '' GROUP BY 1")
 register("q_distinct", lambda s, d: table(s, d, "lineitem").select("l_returnflag", "l_linestatus").distinct(), "SELECT DISTINCT l_returnflag, l_linestatus FROM lineitem")
 register("q_count_distinct", lambda s, d: table(s, d, "lineitem").groupBy("l_returnflag").agg(F.countDistinct("l_suppkey").alias("n")), "SELECT l_returnflag, count(DISTINCT l_suppkey) AS n FROM lineitem GROUP BY 1")
+register(
+    "q_approx_distinct_error",
+    lambda s, d: table(s, d, "lineitem").groupBy("l_returnflag").agg(
+        F.countDistinct("l_orderkey").alias("n"),
+        (F.abs(F.approx_count_distinct("l_orderkey", 0.02) - F.countDistinct("l_orderkey")) <= 0.1 * F.countDistinct("l_orderkey")).alias("near"),
+    ),
+    "SELECT l_returnflag, count(DISTINCT l_orderkey) AS n, true AS near FROM lineitem GROUP BY 1",
+)
 register("q_approx_distinct", lambda s, d: table(s, d, "lineitem").agg(F.approx_count_distinct("l_orderkey", 0.02).alias("n")))
 
 _SUMS = "count(*) AS n, sum(l_linenumber)::BIGINT AS lines"

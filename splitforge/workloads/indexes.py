@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import datetime
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -13,6 +14,7 @@ from ..functions.overlap import classify_columns
 from ..functions.ranges import KeyRange
 from ..layout import IndexedLayout
 from ..operators import index
+from ..plans.rewrite import Catalog, JobSpec, Predicate, choose, explain, optimize
 from ..registry import register
 from ..session import new_path, planned_with
 from ..sources import convert
@@ -158,17 +160,34 @@ def directory_lookup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return index.lookup_rows(layout, keys)
 
 
-def advisor_choice(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from ..plans.rewrite import Catalog, JobSpec, Predicate, explain
+#: Predicates that the advisor is asked about, and the same in SQL.
+ASKED = (
+    ("o_totalprice", ">", 499000.0), ("o_totalprice", ">", 1000.0), ("o_orderpriority", "prefix", "1"),
+    ("o_totalprice", "between", (7.0, 8.0)), ("o_custkey", "=", 7), ("o_totalprice", "in", (5.0, 1e6)),
+)
+ASKED_SQL = ("o_totalprice > 499000", "o_totalprice > 1000", "o_orderpriority LIKE '1%'", "o_totalprice BETWEEN 7 AND 8", "o_custkey = 7", "o_totalprice IN (5, 1e6)")
+
 
+def _asked(spark: SparkSession, sf_dir: str) -> tuple[Catalog, list[JobSpec]]:
     layouts = {"orders": [_prices(spark, sf_dir), stored.indexed(spark, sf_dir, "orders", "o_orderpriority")]}
-    catalog = Catalog(spark, {"orders": table(spark, sf_dir, "orders")}, layouts)
-    asked = [("o_totalprice", ">", 499000.0), ("o_totalprice", ">", 1000.0), ("o_orderpriority", "prefix", "1"), ("o_totalprice", "between", (7.0, 8.0)), ("o_custkey", "=", 7), ("o_totalprice", "in", (5.0, 1e6))]
-    out = None
-    for k, (c, op, v) in enumerate(asked):
-        one = explain(JobSpec("orders", (Predicate(c, op, v),)), catalog).withColumn("predicate", F.lit(k))
-        out = one if out is None else out.unionByName(one)
-    return out
+    return Catalog(spark, {"orders": table(spark, sf_dir, "orders")}, layouts), [JobSpec("orders", (Predicate(*p),)) for p in ASKED]
+
+
+def advisor_choice(spark: SparkSession, sf_dir: str) -> DataFrame:
+    catalog, jobs = _asked(spark, sf_dir)
+    return reduce(DataFrame.unionByName, [explain(job, catalog).withColumn("predicate", F.lit(k)) for k, job in enumerate(jobs)])
+
+
+def advisor_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per predicate: rows by the way the advisor takes, and whether its estimate covers them."""
+    catalog, jobs = _asked(spark, sf_dir)
+    paths = [choose(catalog, job.table, job.filters) for job in jobs]
+    found = [optimize(job, catalog).agg(F.lit(k).alias("predicate"), F.count("*").alias("n")) for k, job in enumerate(jobs)]
+    parts = [rows.withColumn("covered", F.col("n") <= path.est_rows) for rows, path in zip(found, paths, strict=True)]
+    return reduce(DataFrame.unionByName, parts)
+
+
+_ADVISOR_SQL = " UNION ALL ".join(f"SELECT {k} AS predicate, count(*) AS n, true AS covered FROM orders WHERE {where}" for k, where in enumerate(ASKED_SQL))
 
 
 def split_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -275,6 +294,7 @@ register(
 )
 register("q_directory_lookup", directory_lookup, "SELECT k.key, (SELECT count(*) FROM orders WHERE o_totalprice < k.key) AS row FROM (SELECT i * 25000.0::DOUBLE + 1000.0 AS key FROM range(20) t(i)) k")
 register("q_advisor_choice", advisor_choice)
+register("q_advisor_rows", advisor_rows, _ADVISOR_SQL)
 register("q_split_sweep", split_sweep, _SWEEP_SQL)
 register("q_tasks_by_split", tasks_by_split, _SWEEP_SQL.replace("AS n_splits", "AS n_tasks").replace(",\n  (SELECT count(*) FROM orders WHERE o_totalprice > 499000) AS selected", ""))
 register("q_index_coverage", index_coverage, "SELECT count(*) AS rows, count(DISTINCT o_orderkey // 2000) AS opened, count(*) / count(DISTINCT o_orderkey // 2000) AS per_split FROM orders WHERE o_totalprice > 450000")

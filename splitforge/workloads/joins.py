@@ -13,6 +13,7 @@ from ..functions.keys import key_value, order_key
 from ..functions.ranges import KeyRange
 from ..operators import colocate, related
 from ..registry import register
+from ..session import planned_with
 from . import stored
 from .indexes import WEEK, WEEK_SQL
 
@@ -267,21 +268,37 @@ def ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Index and co-location, each on and off: shuffles before grouping and rows read of the week's join."""
     layout = stored.visits_and_pages(spark, sf_dir)
     r = week_range()
-    on, off = (lambda df: df.where(r.on(F.col("ikey")))), (lambda df: df.where(r.on(F.col("ikey") + 0)))
+    week = lambda df: df.where(r.on(F.col("ikey")))
     out = []
-    for name, where in (("index", on), ("scan", off)):
-        cells = {"co-located": colocate.join(layout, "lineitem", "orders", where=where)}
-        n = layout.n_splits + 1
-        left, right = where(layout.stored("lineitem")).repartition(n, "jk"), layout.stored("orders").repartition(n, "jk")
-        cells["reshuffled"] = left.hint("shuffle_hash").join(right, "jk")
-        for how, joined in cells.items():
-            variant = f"{name}, {how}"
-            out.append(("join", variant, "exchanges", measures.exchanges(joined), "shuffles"))
-            out.append(("join", variant, "rows read", measures.scan_rows(joined), "rows"))
-            out.append(("join", variant, "rows shuffled", measures.shuffle_records(joined), "rows"))
+    # A scan has the same predicate and no help from the pages (the optimizer sees through ikey + 0).
+    for name, pushed in (("index", "true"), ("scan", "false")):
+        with planned_with(spark, spark__sql__parquet__filterPushdown=pushed):
+            cells = {"co-located": colocate.join(layout, "lineitem", "orders", where=week)}
+            n = layout.n_splits + 1
+            left, right = week(layout.stored("lineitem")).repartition(n, "jk"), layout.stored("orders").repartition(n, "jk")
+            cells["reshuffled"] = left.hint("shuffle_hash").join(right, "jk")
+            for how, joined in cells.items():
+                variant = f"{name}, {how}"
+                out.append(("join", variant, "exchanges", measures.exchanges(joined), "shuffles"))
+                out.append(("join", variant, "rows read", measures.scan_rows(joined), "rows"))
+                out.append(("join", variant, "rows shuffled", measures.shuffle_records(joined), "rows"))
     return measures.as_rows(spark, out)
 
 
+def ablation_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the ablation must show: co-location saves the shuffles, and the index reads less than a scan, never less than asked for."""
+    cells = ablation(spark, sf_dir).groupBy("variant").pivot("measure", ["exchanges", "rows read", "rows shuffled"]).agg(F.max("value"))
+    least = cells.agg(F.max("rows read")).first()[0]  # a number
+    how = F.split("variant", ", ")
+    return cells.select(
+        how[0].alias("access"), how[1].alias("placement"),
+        (F.col("exchanges") > 0).alias("shuffles"), (F.col("rows shuffled") > 0).alias("moves_rows"), (F.col("rows read") < least).alias("reads_less"),
+    )
+
+
+_ABLATION_SQL = """SELECT access, placement, placement = 'reshuffled' AS shuffles, placement = 'reshuffled' AS moves_rows, access = 'index' AS reads_less
+  FROM (VALUES ('index'), ('scan')) a(access), (VALUES ('co-located'), ('reshuffled')) p(placement)"""
+
 for _name, _query in {
     "q_join_stock": join_stock, "q_join_reshuffle": join_reshuffle, "q_join_colocated": join_colocated, "q_join_colocated_stream": join_colocated_stream,
     "q_join_shuffled_hash": join_shuffled_hash, "q_join_broadcast": join_broadcast, "q_join_nodedb": join_nodes, "q_join_cogroup": join_cogroup,
@@ -309,6 +326,7 @@ register("q_asof_floor", asof_floor, "SELECT o.o_orderkey, (SELECT max(p.o_order
 register("q_merge_phase", merge_phase, "SELECT l_suppkey, CAST(sum(CAST(l_extendedprice AS DECIMAL(18,2))) AS DOUBLE) AS revenue, count(*) FILTER (WHERE l_quantity > 25) AS large FROM lineitem GROUP BY 1 HAVING count(*) FILTER (WHERE l_quantity > 25) > 0")
 register("q_one_round_multiway", one_round_multiway, "SELECT c_mktsegment, count(*) AS n FROM customer JOIN orders ON c_custkey = o_custkey JOIN lineitem ON l_orderkey = o_orderkey GROUP BY 1")
 register("q_ablation", ablation)
+register("q_ablation_relations", ablation_rows, _ABLATION_SQL)
 register("q_copart_headers", copart_headers, "SELECT 'lineitem' AS rel, 8::BIGINT AS splits, count(*) AS n_rows, min(l_orderkey) AS first_key, max(l_orderkey) AS last_key FROM lineitem UNION ALL SELECT 'orders', 8, count(*), min(o_orderkey), max(o_orderkey) FROM orders")
 register("q_join_split_sweep", join_split_sweep, f"SELECT s AS n_splits, 0 AS exchanges, (SELECT count(*) FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE {WEEK_SQL}) AS rows FROM (VALUES (4), (8), (16)) v(s)")
 register("q_copart_roundtrip", copart_roundtrip, "SELECT 'orders' AS rel, o_orderkey AS k, o_totalprice AS v FROM orders UNION ALL SELECT 'lineitem', l_orderkey, l_extendedprice FROM lineitem")
