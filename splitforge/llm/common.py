@@ -3,6 +3,8 @@ fixed-size membership bitmaps."""
 
 from __future__ import annotations
 
+import contextlib
+import contextvars
 import ctypes
 import tempfile
 import uuid
@@ -40,9 +42,33 @@ def scratch_path(spark: SparkSession, name: str) -> str:
     jvm = spark.sparkContext._jvm
     target = jvm.org.apache.hadoop.fs.Path(path)
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(target)
+    made = _MADE.get()
+    if made is not None:
+        made.append(path)
     return path
 
 
+#: Scratch paths made inside the open :func:`scratch_scope` of this thread.
+_MADE: contextvars.ContextVar[list[str] | None] = contextvars.ContextVar("splitforge_scratch", default=None)
+
+
+@contextlib.contextmanager
+def scratch_scope(spark: SparkSession, *used: str) -> Iterator[list[str]]:
+    """Drop ``used`` and the scratch paths made inside when it ends, but for the one made last, which stays in the list given.
+
+    For a result that :func:`materialise` writes at the end: what it was made from is not read again.
+    """
+    made = list(used)
+    token = _MADE.set(made)
+    try:
+        yield made
+    finally:
+        _MADE.reset(token)
+        for path in made[:-1]:
+            drop_path(spark, path)
+        del made[:-1]
+
+
 def drop_path(spark: SparkSession, path: str) -> None:
     target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
@@ -109,6 +135,8 @@ _SPACE = np.zeros(256, bool)
 _SPACE[list(SPACE_BYTES)] = True
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """Bijective finaliser that spreads all 64 bits."""
     x = x ^ (x >> np.uint64(30))

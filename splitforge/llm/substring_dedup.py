@@ -1,11 +1,11 @@
-"""Substring dedup by relative Lempel-Ziv parsing.
+"""Substring dedup by known windows, given out as factors relative to the corpus.
 
 The reference is the corpus itself: for each window of ``size`` words, its first place in
-document order. Documents are parsed greedily against it: a factor starts at a
-window known to the reference and grows while the next window continues at
-the next place of the same reference document. Where a factor ends, the windows across its
-border have been looked up themselves, so a shared passage cut in factors is not
-lost. Factors of smaller documents than the parsed one become duplicate spans.
+document order. A window is removed if it starts in a smaller document too, which a join of
+windows with their first places tells. Known windows that follow each other here and at their
+first places are one factor of the output; factors describe what is removed and don't decide it.
+A greedy parse against reference blocks would have to look up the windows across each border of
+its factors to remove as much, so the join stands in its place.
 
 The reference is indexed in blocks of hash ranges. Only windows that may occur twice are
 sent there: each window has an anchor (the least hash among its shorter shingles), equal
