@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from splitforge.llm import langid, mixing, ngram_join, secret_scan, sp_codec
-from splitforge.llm.common import materialise
+from splitforge.llm.common import materialise, scratch_scope
 from splitforge.llm.queries import table, tokenizer_file
 
 
@@ -71,6 +71,8 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
+    used: list[str] = []
     for name, stage in STAGES[:-1]:
-        docs = materialise(stage(spark, docs, sf_dir), name)
+        with scratch_scope(spark, *used) as used:  # a stage's input and its own scratch go once its output is written
+            docs = materialise(stage(spark, docs, sf_dir), name)
     return STAGES[-1][1](spark, docs, sf_dir)
