@@ -369,3 +369,16 @@ def test_clashing_columns_change_nothing(spark, odd_docs):
         rows = out.collect()
         assert rows and all(r[c] == f"own {c}" for r in rows for c in CLASHES), name
         assert sorted(str(r[:5]) for r in rows) == sorted(str(tuple(r)) for r in stage(spark, odd_docs, SF).collect()), name
+
+
+def test_pipeline_leaves_one_stage_on_disk(spark):
+    import os
+
+    from splitforge.llm.common import shared_dir
+
+    folder = shared_dir(spark).removeprefix("file:")
+    before = set(os.listdir(folder))
+    got = corpus_pipeline.run(spark, "/root/testdata/sf0.001")
+    left = [p for p in set(os.listdir(folder)) - before if p.startswith("splitforge-")]
+    assert len(left) == 1 and "source_mix" in left[0]
+    assert got.count()
