@@ -1,6 +1,7 @@
 """Language, quality and secret models, mixing, and the pipeline."""
 
 import base64
+import itertools
 import string
 import zlib
 
@@ -408,3 +409,13 @@ def test_pipeline_secrets_use_the_whole_dictionary(spark, monkeypatch):
     monkeypatch.setattr(secret_scan, "trained", lambda words: used.append(words))
     corpus_pipeline.secrets(spark, docs.withColumn("n_chars", F.length("text").cast("long")), SF)
     assert used == [want]
+
+
+def test_pipeline_secrets_dictionary_is_not_cut(spark, monkeypatch):
+    want = {"".join(w) for w in itertools.product("abcdefgh", repeat=5)} | {"".join(w) for w in itertools.product("stuvwxyz", repeat=4)}
+    docs = spark.range(3).select(F.col("id").alias("doc_id"), F.lit(" ".join(sorted(want))).alias("text"), F.lit(0).cast("long").alias("n_chars"))
+    assert len(want) > 30_000 and secret_scan.dictionary(docs) == want
+    used = []
+    monkeypatch.setattr(secret_scan, "trained", lambda words: used.append(words))
+    corpus_pipeline.secrets(spark, docs, SF)
+    assert used == [want]
