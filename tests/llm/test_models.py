@@ -419,3 +419,27 @@ def test_pipeline_secrets_dictionary_is_not_cut(spark, monkeypatch):
     monkeypatch.setattr(secret_scan, "trained", lambda words: used.append(words))
     corpus_pipeline.secrets(spark, docs, SF)
     assert used == [want]
+
+
+def test_pipeline_language_model_counts_every_document(spark, monkeypatch):
+    """More documents than a sample held, against prototypes and bars counted plainly over all of them."""
+    n = 5000
+    words = F.concat_ws(" ", *[F.element_at(F.array(*map(F.lit, secret_scan._PIECES)), (F.pmod(F.xxhash64("doc_id", F.lit(k)), F.lit(60)) + 1).cast("int")) for k in range(48)])
+    docs = spark.range(n).withColumnRenamed("id", "doc_id").select("doc_id", words.alias("text"), F.when(F.col("doc_id") % 5 > 0, "en").otherwise("fr").alias("lang"))
+    used = []
+    monkeypatch.setattr(langid, "predict", lambda d, *model: used.append(model) or d.withColumn("of_language", F.lit(True)))
+    corpus_pipeline.language_id(spark, docs, SF)
+    (languages, units, bars), rows = used[0], docs.collect()
+    vectors, sizes = langid.Profiles().measured([r.text for r in rows])
+    want = np.full((2, langid.SIZES), np.nan)
+    for k, lang in enumerate(("en", "fr")):
+        own = np.array([r.lang == lang for r in rows])
+        total = vectors[own].sum(0)
+        assert np.allclose(units[k], total / np.linalg.norm(total), atol=1e-6)
+        others = total - vectors[own]
+        scores = (vectors[own] * others).sum(1) / np.linalg.norm(others, axis=1)
+        for size in np.unique(sizes[own]):
+            if (sizes[own] == size).sum() >= langid.BAR_DOCS:
+                want[k, size] = langid.BAR_SHARE * np.percentile(scores[sizes[own] == size], 100 * langid.BAR_QUANTILE)
+    assert languages == ["en", "fr"] and sum(r.lang == "en" for r in rows) > langid.LEARN_DOCS
+    assert (bars > 0).any() and np.allclose(bars, langid._filled(want, langid.DIMENSIONS), atol=1 / langid.BAR_STEPS)
